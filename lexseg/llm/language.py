@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .kernels import mixed
+
 BUCKETS = 1 << 15
 WORD = re.compile(r"[^\W\d_]+")
 #: First code point of each block of letters, and its script.
@@ -137,22 +139,25 @@ def best_labels(score: np.ndarray, penalty: float) -> np.ndarray:
     best = int(score.sum(axis=0).argmax())
     if score.shape[1] == 1:
         return np.zeros(len(score), dtype=int)
-    gain = np.delete(score, best, axis=1).max(axis=1) - score[:, best]
-    run = np.concatenate(([0], np.cumsum(gain, dtype=float)))
-    if (run - np.minimum.accumulate(run)).max() <= penalty:
+    other = score.copy()
+    other[:, best] = -np.inf
+    run = np.cumsum(other.max(axis=1) - score[:, best], dtype=float)
+    if (run - np.minimum(np.minimum.accumulate(np.concatenate(([0.0], run[:-1]))), run)).max() <= penalty:
         return np.full(len(score), best)
-    back, now = np.empty(score.shape, dtype=np.int32), score[0].astype(float)
-    stay = np.arange(score.shape[1])
-    for t in range(1, len(score)):
-        top = int(now.argmax())
-        move = now[top] - penalty > now
-        back[t] = np.where(move, top, stay)
-        now = np.where(move, now[top] - penalty, now) + score[t]
-    labels = np.empty(len(score), dtype=int)
-    labels[-1] = int(now.argmax())
-    for t in range(len(score) - 1, 0, -1):
-        labels[t - 1] = back[t, labels[t]]
-    return labels
+    came, now = [], score[0].tolist()
+    for row in score[1:].tolist():  # the best label before each word, and which labels are entered from it
+        high = max(now)
+        top = now.index(high)
+        high -= penalty
+        came.append((top, [x < high for x in now]))
+        now = [(x if x >= high else high) + s for x, s in zip(now, row)]
+    label = now.index(max(now))
+    labels = [label]
+    for top, entered in reversed(came):
+        if entered[label]:
+            label = top
+        labels.append(label)
+    return np.array(labels[::-1])
 
 
 def labelled(texts: list[str | None], scores: WordScores, penalty: float) -> Iterator[tuple[list[str], np.ndarray, np.ndarray] | None]:

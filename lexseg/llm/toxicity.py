@@ -97,7 +97,7 @@ def fit(rows: list[tuple[int, np.ndarray]], max_words: int, ridge: float, swap_w
 
 
 def train(
-    docs: DataFrame, labels: DataFrame, max_train: int = 20_000, max_words: int = 4_096, ridge: float = 0.05, swap_weight: float = 1.0
+    docs: DataFrame, labels: DataFrame, max_train: int = 20_000, max_words: int = 4_096, ridge: float = 0.2, swap_weight: float = 1.0
 ) -> dict:
     """labels: (doc_id, toxic). At most max_train labelled rows are used; nothing else of the corpus reaches the driver."""
     known = (
