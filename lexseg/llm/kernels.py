@@ -1,49 +1,112 @@
-"""Word and shingle hashing for Arrow batches: one dictionary probe a word, the rest in numpy."""
+"""Word and shingle hashing of whole Arrow text columns in numpy, without a Python object per word.
+
+A word's hash is the sum of its bytes' random values times powers of an odd base, modulo 2^64, from a running sum over
+the column; it doesn't depend on where the word stands. Memory is bounded by the segment (1 MB of text at a time) and
+the group of rows (a few MB), except that one text's own words are held together.
+"""
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
+import pyarrow as pa
 import xxhash
 
 SHINGLE = 5
-MAX_WORDS_KEPT = 600_000
-_STEP = np.uint64(0x9E3779B97F4A7C15)
-_MIX = np.uint64(0xD6E8FEB86659FD93)
-_SHIFT = np.uint64(32)
-#: ASCII letters in lower case, digits and all other bytes as they are; every other ASCII byte is a blank.
-WORD_BYTES = bytes(
-    b if b > 127 or chr(b).isdigit() or chr(b).islower() else b + 32 if chr(b).isupper() else 32 for b in range(256)
-)
-
-
-class Hashes(dict):
-    """word -> 64-bit hash, kept for short words up to a fixed number."""
-
-    def __missing__(self, word: bytes) -> int:
-        value = xxhash.xxh3_64_intdigest(word)
-        if len(word) <= 48:
-            self[word] = value
-        return value
-
-
-_hashes = Hashes()
-
-
-def blank_words(text: str) -> list[bytes]:
-    """A-Z in lower case, cut at ASCII white space."""
-    return text.encode("utf-8", "surrogatepass").lower().split()
-
-
-def plain_words(text: str) -> list[bytes]:
-    """Lower case, cut at every ASCII byte that is neither letter nor digit."""
-    return text.lower().encode("utf-8", "surrogatepass").translate(WORD_BYTES).split()
-
-
-def word_hashes(words: list[bytes]) -> np.ndarray:
-    out = np.fromiter(map(_hashes.__getitem__, words), dtype=np.uint64, count=len(words))
-    if len(_hashes) > MAX_WORDS_KEPT:
-        _hashes.clear()
-    return out
+SEGMENT, GROUP = 1 << 20, 1 << 21
+_BASE = 0x9E3779B97F4A7C17
+_STEP, _MIX, _SHIFT = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(32)
+_LOWER = np.array([b + 32 if 65 <= b <= 90 else b for b in range(256)], dtype=np.uint8)
+_VALUES = np.array([xxhash.xxh3_64_intdigest(bytes([b])) for b in range(256)], dtype=np.uint64)[_LOWER]
+#: Cut at ASCII white space.
+BLANK = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
+#: Cut at every ASCII byte that is neither letter nor digit.
+PLAIN = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
+_powers: list[np.ndarray] = []
+
+
+def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of the base and of its inverse."""
+    if not _powers or len(_powers[0]) < n:
+        size = max(n, SEGMENT + 4096)
+        _powers[:] = []
+        for base in (_BASE, pow(_BASE, -1, 1 << 64)):
+            out = np.empty(size, dtype=np.uint64)
+            out[0], have = 1, 1
+            while have < size:
+                more = min(have, size - have)
+                out[have : have + more] = out[:more] * np.uint64(pow(base, have, 1 << 64))
+                have += more
+            _powers.append(out)
+    return _powers[0], _powers[1]
+
+
+def segment_words(data: np.ndarray, breaks: np.ndarray, cut: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Start and hash of each word of data; no word crosses a position of breaks."""
+    inside = ~cut[data]
+    edge = np.zeros(len(data) + 1, dtype=bool)
+    edge[breaks] = True
+    edge[0] = edge[-1] = True
+    before = np.concatenate(([False], inside[:-1]))
+    after = np.concatenate((inside[1:], [False]))
+    starts = np.flatnonzero(inside & (edge[:-1] | ~before))
+    ends = np.flatnonzero(inside & (edge[1:] | ~after)) + 1
+    up, down = powers(len(data))
+    total = np.concatenate((np.zeros(1, dtype=np.uint64), np.cumsum(_VALUES[data] * up[: len(data)], dtype=np.uint64)))
+    return starts, (total[ends] - total[starts]) * down[starts]
+
+
+def unit_words(data: np.ndarray, offsets: np.ndarray, cut: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of all words of data, and where each unit's words begin (one entry more than units)."""
+    starts, hashes, at, end = [], [], int(offsets[0]), int(offsets[-1])
+    while at < end:
+        to = min(end, at + SEGMENT)
+        if to < end and to not in offsets[np.searchsorted(offsets, [to])]:
+            blank = np.flatnonzero(cut[data[at:to]])
+            first = int(np.searchsorted(offsets, at, "right"))
+            unit = int(offsets[np.searchsorted(offsets, to, "right") - 1])
+            if len(blank):
+                to = max(at + int(blank[-1]) + 1, unit)
+            elif unit > at:
+                to = unit
+            else:  # one word longer than a segment
+                after = np.flatnonzero(cut[data[to : int(offsets[first])]])
+                to = to + int(after[0]) if len(after) else int(offsets[first])
+        breaks = offsets[np.searchsorted(offsets, at) : np.searchsorted(offsets, to, "right")] - at
+        s, h = segment_words(data[at:to], breaks, cut)
+        starts.append(s + at)
+        hashes.append(h)
+        at = to
+    if not starts:
+        return np.zeros(0, dtype=np.uint64), np.zeros(len(offsets), dtype=np.int64)
+    return np.concatenate(hashes), np.searchsorted(np.concatenate(starts), offsets)
+
+
+def groups(column: pa.Array, lines: bool = False) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray]]:
+    """Row ranges of a text column of a few MB: (first row, bytes, unit offsets, first unit of each row).
+
+    Units are rows, or the lines of rows."""
+    n = len(column)
+    if not n:
+        return
+    kind = np.int64 if pa.types.is_large_string(column.type) else np.int32
+    offsets = np.frombuffer(column.buffers()[1], dtype=kind)[column.offset : column.offset + n + 1].astype(np.int64)
+    text = column.buffers()[2]
+    data = np.frombuffer(text, dtype=np.uint8) if text is not None and text.size else np.zeros(0, dtype=np.uint8)
+    row = 0
+    while row < n:
+        last = max(row + 1, int(np.searchsorted(offsets, offsets[row] + GROUP, "right")) - 1)
+        bytes_, rows = data[offsets[row] : offsets[last]], offsets[row : last + 1] - offsets[row]
+        if not lines:
+            yield row, bytes_, rows, np.arange(last - row + 1)
+        else:
+            after = np.flatnonzero(bytes_ == 10) + 1
+            owner = np.searchsorted(rows, after - 1, "right")  # 1-based row of each line end
+            units = np.insert(rows[:-1], owner, after)
+            extra = np.bincount(owner - 1, minlength=last - row) if len(after) else np.zeros(last - row, dtype=np.int64)
+            yield row, bytes_, np.append(units, rows[-1]), np.concatenate(([0], np.cumsum(extra + 1)))
+        row = last
 
 
 def mixed(x: np.ndarray) -> np.ndarray:
@@ -57,16 +120,23 @@ def grams(hashes: np.ndarray, n: int = SHINGLE) -> np.ndarray:
     if not len(hashes):
         return hashes
     n = min(n, len(hashes))
-    with np.errstate(over="ignore"):
-        out = hashes[: len(hashes) - n + 1] + np.uint64(n)
-        for k in range(1, n):
-            out = out * _STEP + hashes[k : len(hashes) - n + 1 + k]
-        return mixed(out)
+    hashes = mixed(hashes)
+    out = hashes[: len(hashes) - n + 1] + np.uint64(n)
+    for k in range(1, n):
+        out = out * _STEP + hashes[k : len(hashes) - n + 1 + k]
+    return mixed(out)
+
+
+def unit_grams(words: np.ndarray, at: np.ndarray, n: int = SHINGLE) -> Iterator[np.ndarray]:
+    """Shingles of each unit, in order and with repeats."""
+    every = grams(words, n) if len(words) >= n else words[:0]
+    for a, b in zip(at[:-1].tolist(), at[1:].tolist()):
+        yield every[a : b - n + 1] if b - a >= n else grams(words[a:b], n)
 
 
-def shingle_set(words: list[bytes], n: int = SHINGLE) -> np.ndarray:
-    """Sorted distinct shingle hashes."""
-    return np.unique(grams(word_hashes(words), n))
+def text_words(text: str, cut: np.ndarray = PLAIN) -> np.ndarray:
+    data = np.frombuffer(text.encode("utf-8", "surrogatepass"), dtype=np.uint8)
+    return unit_words(data, np.array([0, len(data)]), cut)[0]
 
 
 def set_key(values: np.ndarray) -> int:

@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import doc_texts
-from .kernels import plain_words
+from .words import plain_words
 
 #: Identity terms by group.
 IDENTITY_TERMS = {
