@@ -8,7 +8,7 @@ from lexseg import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language, toxicity
+from . import decontamination, language, ngram_join, substring_dedup, toxicity
 from .frames import table
 from .packing import pack_documents
 
@@ -26,12 +26,20 @@ def op2_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame
     return decontamination.contained_items(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op3_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.repeated_paragraphs(table(spark, sf_dir, "documents"))
+
+
 def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     model = language.train(docs.where(~held_out(4, 2)))
     return language.predictions(docs, model).select("doc_id", held_out(4, 2).alias("held_out"), "lang_pred", "score")
 
 
+def op7_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.doc_components(table(spark, sf_dir, "documents"))
+
+
 def toxicity_model(spark: SparkSession, sf_dir: str) -> dict:
     labels = table(spark, sf_dir, "labels").where(~held_out(5, 0))
     return toxicity.train(table(spark, sf_dir, "documents"), labels)
@@ -47,7 +55,9 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_best_fit_packing": op1_best_fit_packing,
     "op2_benchmark_decontamination": op2_benchmark_decontamination,
+    "op3_substring_dedup": op3_substring_dedup,
     "op5_language_id": op5_language_id,
+    "op7_ngram_jaccard_join": op7_ngram_jaccard_join,
     "op9_toxicity": op9_toxicity,
 }
 
