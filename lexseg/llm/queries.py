@@ -8,7 +8,7 @@ from lexseg import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language, ngram_join, substring_dedup, toxicity
+from . import decontamination, language, licenses, ngram_join, pii, substring_dedup, toxicity
 from .frames import table
 from .packing import pack_documents
 
@@ -36,10 +36,18 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.predictions(docs, model).select("doc_id", held_out(4, 2).alias("held_out"), "lang_pred", "score")
 
 
+def op6_license_scans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.license_digest(table(spark, sf_dir, "documents"))
+
+
 def op7_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.doc_components(table(spark, sf_dir, "documents"))
 
 
+def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.pii_spans(table(spark, sf_dir, "documents"))
+
+
 def toxicity_model(spark: SparkSession, sf_dir: str) -> dict:
     labels = table(spark, sf_dir, "labels").where(~held_out(5, 0))
     return toxicity.train(table(spark, sf_dir, "documents"), labels)
@@ -57,7 +65,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_benchmark_decontamination": op2_benchmark_decontamination,
     "op3_substring_dedup": op3_substring_dedup,
     "op5_language_id": op5_language_id,
+    "op6_license_scans": op6_license_scans,
     "op7_ngram_jaccard_join": op7_ngram_jaccard_join,
+    "op8_pii": op8_pii,
     "op9_toxicity": op9_toxicity,
 }
 
