@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 
+from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -28,8 +30,13 @@ def checkpointed(df: DataFrame) -> DataFrame:
         if not shared and not context.master.startswith("local["):
             raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         context.setCheckpointDir(shared or os.path.join(tempfile.gettempdir(), "checkpoints"))
-    return df.checkpoint(eager=True)
+    done = df.checkpoint(eager=True)
+    del df
+    release(context)
+    return done
 
 
-def with_defaults(spark: SparkSession, key: str, default: str) -> str:
-    return spark.conf.get(key, default) or default
+def release(context: SparkContext) -> None:
+    """Have Spark's cleaner delete shuffles and checkpoints that nothing refers to any more; it acts on the driver's garbage collections."""
+    gc.collect()
+    context._jvm.System.gc()

@@ -1,7 +1,7 @@
 """Word and shingle hashing of whole Arrow text columns in numpy, without a Python object per word.
 
 A word's hash is the sum of its bytes' random values times powers of an odd base, modulo 2^64, from a running sum over
-the column; it doesn't depend on where the word stands. Memory is bounded by the segment (1 MB of text at a time) and
+the column; it doesn't depend on where the word stands. Memory is bounded by the segment (256 KB of text at a time) and
 the group of rows (a few MB), except that one text's own words are held together.
 """
 
@@ -14,7 +14,7 @@ import pyarrow as pa
 import xxhash
 
 SHINGLE = 5
-SEGMENT, GROUP = 1 << 20, 1 << 21
+SEGMENT, GROUP = 1 << 18, 1 << 21
 _BASE = 0x9E3779B97F4A7C17
 _STEP, _MIX, _SHIFT = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(32)
 _LOWER = np.array([b + 32 if 65 <= b <= 90 else b for b in range(256)], dtype=np.uint8)
@@ -134,6 +134,19 @@ def unit_grams(words: np.ndarray, at: np.ndarray, n: int = SHINGLE) -> Iterator[
         yield every[a : b - n + 1] if b - a >= n else grams(words[a:b], n)
 
 
+def distinct(values: np.ndarray) -> np.ndarray:
+    """Sorted, without repeats."""
+    values = np.sort(values)
+    return values[np.concatenate(([True], values[1:] != values[:-1]))] if len(values) else values
+
+
+def counted(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values and how often each occurs."""
+    values = np.sort(values)
+    first = np.flatnonzero(np.concatenate(([True], values[1:] != values[:-1]))) if len(values) else np.zeros(0, dtype=np.int64)
+    return values[first], np.diff(np.append(first, len(values)))
+
+
 def text_words(text: str, cut: np.ndarray = PLAIN) -> np.ndarray:
     data = np.frombuffer(text.encode("utf-8", "surrogatepass"), dtype=np.uint8)
     return unit_words(data, np.array([0, len(data)]), cut)[0]

@@ -4,7 +4,8 @@ A class is a distinct set of shingles under its 64-bit key; copies are one class
 (a posting). The pairs of a key's list are tested in two rounds:
 
 1. every class with the smallest class of its lists (one pair a class), which joins most groups of near copies;
-2. in each list, members outside the list's largest component with all members of other components.
+2. in each list, members outside the list's largest component with all members of other components; only pairs that
+   meet in as many lists as linked sets must.
 
 A pair that no round tests has both ends in one component already, so components are exactly those of all pairs.
 Tests compare whole sets; sets travel only for classes in a pair (by a bitmap of fixed size that drops the others early).
@@ -97,30 +98,33 @@ def tested(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def linked_classes(
-    texts: DataFrame, postings: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], percent: int
+    lists: DataFrame, texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], percent: int, occurrences: int = 1
 ) -> DataFrame:
-    """postings (key, cls, n) -> (cls, component) of every class that is linked with another."""
+    """lists (key, cls, n), each row once -> (cls, component) of every class that is linked with another.
+
+    occurrences: how many keys two linked classes of enough elements share at least."""
     near = F.expr(f"100 * least(n, m) >= {percent} * greatest(n, m)")
-    pivots = postings.groupBy("key").agg(F.min(F.struct("cls", "n")).alias("low"), F.max("cls").alias("high"))
-    pivots = pivots.where("low.cls <> high").select("key", F.col("low.cls").alias("pivot"), F.col("low.n").alias("m"))
-    lists = checkpointed(postings.join(pivots, "key").select("key", "cls", "n", "pivot", "m").distinct())
-
-    star = lists.where(F.col("cls") != F.col("pivot")).where(near).groupBy("cls").agg(F.min("pivot").alias("b"))
-    star = checkpointed(star.select(F.col("cls").alias("a"), "b"))
-    wanted = star.select(F.col("a").alias("cls")).union(star.select("b"))
-    first = components(tested(star, class_sets(texts, sets, key, wanted), percent))
-    first = first.select(F.col("node").alias("cls"), "component")
-
-    members = lists.select("key", "cls", "n").join(first, "cls", "left")
-    members = checkpointed(members.withColumn("component", F.coalesce("component", "cls")))
+    enough = F.expr(f"n_keys >= least({occurrences}, n)")
+    shared_lists = checkpointed(lists)
+    often = shared_lists.groupBy("cls").agg(F.count("*").alias("n_keys"), F.max("n").alias("n")).where(enough)
+    known = checkpointed(class_sets(texts, sets, key, often.select("cls")))
+
+    pivots = shared_lists.groupBy("key").agg(F.min(F.struct("cls", "n")).alias("low"))
+    pivots = pivots.select("key", F.col("low.cls").alias("b"), F.col("low.n").alias("m"))
+    star = shared_lists.join(pivots, "key").where(F.col("cls") != F.col("b")).where(near)
+    star = star.groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
+    star = star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select("a", "most.b")
+    first = components(tested(star, known, percent)).select(F.col("node").alias("cls"), "component")
+
+    members = shared_lists.join(first, "cls", "left")
+    members = checkpointed(members.select("key", "cls", "n", F.coalesce("component", "cls").alias("component")))
     sizes = members.groupBy("key", "component").agg(F.count("*").alias("size"))
     largest = sizes.groupBy("key").agg(F.max(F.struct("size", "component")).alias("top"), F.count("*").alias("parts"))
     largest = largest.where("parts > 1").select("key", F.col("top.component").alias("top"))
-    fewer = members.join(largest, "key").where("component <> top")
-    fewer = fewer.select("key", F.col("cls").alias("x"), F.col("n").alias("m"), F.col("component").alias("other"))
-    cross = members.join(fewer, "key").where("component <> other").where(near)
-    cross = checkpointed(cross.select(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b")).distinct())
-    wanted = cross.select(F.col("a").alias("cls")).union(cross.select("b"))
-    second = tested(cross, class_sets(texts, sets, key, wanted), percent)
-    joined = second.union(first.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b")))
+    open_lists = members.join(largest, "key")
+    fewer = open_lists.where("component <> top").select("key", F.col("cls").alias("x"), F.col("n").alias("m"), F.col("component").alias("other"))
+    cross = open_lists.join(fewer, "key").where("component <> other and (component = top or cls < x)").where(near)
+    cross = cross.groupBy(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b"))
+    cross = cross.agg(F.count("*").alias("n_keys"), F.min(F.least("n", "m")).alias("n")).where(enough).select("a", "b")
+    joined = tested(cross, known, percent).union(first.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b")))
     return components(joined).select(F.col("node").alias("cls"), "component")

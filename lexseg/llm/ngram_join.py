@@ -1,12 +1,13 @@
 """N-gram Jaccard join by T-occurrence search in the manner of DivideSkip.
 
 A document of n distinct shingles can only link with one that holds T = ceil(t n) of them. Its lists are divided: of the
-n inverted lists, the T - 1 longest are never merged; the n - T + 1 shortest are, so that a partner is met in a short
-list at least once. Short lists are merged by Spark's sort-merge on the shingle; the long ones are skipped and replaced
-by binary probes of the shingles in the candidate's sorted set, which count the whole overlap exactly.
+n inverted lists, the T - 3 longest are never merged; the n - T + 3 shortest are, so that a partner is met in at least 3
+short ones (all orders being the same). Short lists are merged by Spark's sort on the shingle; the long ones are skipped
+and replaced by binary probes of the shingles in the candidate's sorted set, which count the whole overlap exactly.
 
 List lengths: document frequencies of all shingles are counted over all documents, in 32-bit hash classes, and the
-frequent ones graded in a table of fixed size; any grading gives right results, a good one keeps long lists out.
+frequent ones graded in a table of fixed size; any grading gives right results, a good one keeps long lists out. Lists of
+graded shingles are dealt out in parts by class, so that no task holds a whole long list.
 linking.py tests the pairs of the short lists without emitting all pairs of a list.
 
 Defined cases: null or empty text has no shingle and links with nothing, its component is its own id; fewer than 5 words
@@ -25,10 +26,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import checkpointed, doc_texts
-from .kernels import BLANK, groups, set_key, unit_grams, unit_words
+from .kernels import BLANK, counted, distinct, groups, set_key, unit_grams, unit_words
 from .linking import linked_classes
 
 GRADES, MOST_GRADED = 1 << 24, 1 << 20
+SHARED, PARTS = 3, 64
 
 
 def doc_sets(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray]]:
@@ -36,7 +38,7 @@ def doc_sets(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray]]:
         words, at = unit_words(data, units, BLANK)
         for i, values in enumerate(unit_grams(words, at)):
             if len(values):
-                yield row + i, 0, np.unique(values)
+                yield row + i, 0, distinct(values)
 
 
 def frequent(texts: DataFrame, least: int, buckets: int) -> DataFrame:
@@ -46,7 +48,7 @@ def frequent(texts: DataFrame, least: int, buckets: int) -> DataFrame:
         held, size = [], 0
 
         def packed() -> pa.RecordBatch:
-            values, n = np.unique(np.concatenate(held), return_counts=True) if held else (np.zeros(0, np.uint32), np.zeros(0, int))
+            values, n = counted(np.concatenate(held))
             ends = np.searchsorted(values, (np.arange(buckets + 1, dtype=np.uint64) << np.uint64(32)) // np.uint64(buckets))
             once, rows = n == 1, []
             for b in range(buckets):
@@ -70,14 +72,14 @@ def frequent(texts: DataFrame, least: int, buckets: int) -> DataFrame:
             return np.frombuffer(b"".join(part[name]), dtype="<u4")
 
         once, more = joined("once"), joined("more")
-        values, index = np.unique(np.concatenate((once, more)), return_inverse=True)
-        n = np.bincount(index, weights=np.concatenate((np.ones(len(once)), joined("times"))), minlength=len(values)).astype(np.int64)
+        values, n = counted(np.concatenate((once, more)))
+        np.add.at(n, np.searchsorted(values, more), joined("times").astype(np.int64) - 1)
         keep = np.flatnonzero(n >= least)
         keep = keep[np.argsort(-n[keep], kind="stable")][: MOST_GRADED // buckets + 1]
         return pd.DataFrame({"value": values[keep].astype(np.int64), "n": n[keep]})
 
-    counted = texts.mapInArrow(count, "bucket int, once binary, more binary, times binary")
-    return counted.groupBy("bucket").applyInPandas(merge, "value long, n long")
+    tallied = texts.mapInArrow(count, "bucket int, once binary, more binary, times binary")
+    return tallied.groupBy("bucket").applyInPandas(merge, "value long, n long")
 
 
 def graded(texts: DataFrame, least: int = 8) -> np.ndarray:
@@ -91,8 +93,9 @@ def graded(texts: DataFrame, least: int = 8) -> np.ndarray:
     return table
 
 
-def short_lists(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
-    """(key, cls, n): for each class its n - T + 1 least frequent shingles."""
+def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
+    """(key, cls, n, part): each class's short lists, part 0 or, for graded shingles, 1 to PARTS by class; and a row
+    (doc_id, cls, n, -1) for each document, cls null for an empty set."""
     places = np.flatnonzero(grades)
     sent = texts.sparkSession.sparkContext.broadcast((places.astype(np.uint32), grades[places]))
 
@@ -100,49 +103,82 @@ def short_lists(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame
         table, seen = np.zeros(GRADES, dtype=np.uint8), set()
         table[sent.value[0]] = sent.value[1]
         for batch in batches:
-            keys, classes, sizes = [], [], []
-            for _, _, values in doc_sets(batch.column(1)):
-                cls = set_key(values)
+            keys, parts, classes, sizes = [], [], [], []
+            own, counts = [None] * len(batch), np.zeros(len(batch), dtype=np.int32)
+            for row, _, values in doc_sets(batch.column(1)):
+                cls, n = set_key(values), len(values)
+                own[row], counts[row] = cls, n
                 if cls in seen:
                     continue
                 seen.add(cls)
                 if len(seen) > 500_000:
                     seen.clear()
-                n = len(values)
-                few = n - -(-percent * n // 100) + 1
+                need = -(-percent * n // 100)
+                few = n - need + min(SHARED, need)
                 grade = table[(values >> np.uint64(40)).astype(np.int64)]
-                keys.append(values[np.argsort(grade, kind="stable")[:few]] if grade.any() else values[:few])
+                short = np.argsort(grade, kind="stable")[:few]
+                keys.append(values[short])
+                parts.append(np.where(grade[short] > 0, 1 + cls % PARTS, 0).astype(np.int32))
                 classes.append(cls)
                 sizes.append(n)
             lengths = [len(k) for k in keys]
-            key = np.concatenate(keys).view(np.int64) if keys else np.zeros(0, dtype=np.int64)
-            columns = [pa.array(key), pa.array(np.repeat(np.array(classes, dtype=np.int64), lengths)), pa.array(np.repeat(np.array(sizes, dtype=np.int32), lengths))]
-            whole = pa.RecordBatch.from_arrays(columns, names=["key", "cls", "n"])
-            for at in range(0, max(1, len(key)), 200_000):
-                yield whole.slice(at, 200_000)
+            columns = [
+                pa.array(np.concatenate(keys).view(np.int64) if keys else np.zeros(0, dtype=np.int64)),
+                pa.array(np.repeat(np.array(classes, dtype=np.int64), lengths)),
+                pa.array(np.repeat(np.array(sizes, dtype=np.int32), lengths)),
+                pa.array(np.concatenate(parts) if parts else np.zeros(0, dtype=np.int32)),
+            ]
+            names = ["key", "cls", "n", "part"]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.int64()), pa.array(counts), pa.array(np.full(len(batch), -1, dtype=np.int32))], names=names)
+            whole = pa.RecordBatch.from_arrays(columns, names=names)
+            for at in range(0, whole.num_rows, 100_000):
+                yield whole.slice(at, 100_000)
 
-    return texts.mapInArrow(run, "key long, cls long, n int")
+    return texts.mapInArrow(run, "key long, cls long, n int, part int")
 
 
-def doc_classes(texts: DataFrame) -> DataFrame:
-    """(doc_id, cls, n) of every row; cls is null for an empty set."""
+def merged(rows: DataFrame) -> DataFrame:
+    """postings, without repeats and without the lists of one class; only whole lists (part 0) can be told to be such."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            classes, sizes = [None] * len(batch), np.zeros(len(batch), dtype=np.int64)
-            for row, _, values in doc_sets(batch.column(1)):
-                classes[row], sizes[row] = set_key(values), len(values)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(classes, pa.int64()), pa.array(sizes)], names=["doc_id", "cls", "n"])
+        held: pa.Table | None = None
+
+        def kept(table: pa.Table) -> pa.RecordBatch:
+            key, cls, part = (table.column(c).fill_null(0).to_numpy() for c in ("key", "cls", "part"))
+            begins = np.concatenate(([True], (key[1:] != key[:-1]) | (part[1:] != part[:-1])))
+            new = begins | np.concatenate(([True], cls[1:] != cls[:-1]))
+            group = np.cumsum(begins) - 1
+            keep = (part < 0) | (new & ((part > 0) | (np.bincount(group, weights=new)[group] > 1)))
+            return table.filter(pa.array(keep)).combine_chunks()
 
-    return texts.mapInArrow(run, "doc_id long, cls long, n long")
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            table = table if held is None else pa.concat_tables([held, table])
+            if not table.num_rows:
+                continue
+            key, part = (table.column(c).to_numpy() for c in ("key", "part"))
+            last = int(np.flatnonzero(np.concatenate(([True], (key[1:] != key[:-1]) | (part[1:] != part[:-1]))))[-1])
+            if part[-1] != 0:
+                last = table.num_rows  # parts and documents stream through
+            held = table.slice(last)
+            if last:
+                yield from kept(table.slice(0, last)).to_batches()
+        if held is not None and held.num_rows:
+            yield from kept(held).to_batches()
+
+    doc_id = F.when(F.col("part") < 0, F.xxhash64("key", "cls")).otherwise(F.lit(0))
+    dealt = rows.withColumn("spread", doc_id).repartition("key", "part", "spread").drop("spread")
+    return dealt.sortWithinPartitions("part", "key", "cls").mapInArrow(run, "key long, cls long, n int, part int")
 
 
 def doc_components(docs: DataFrame, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row; component_id is the smallest doc_id that links reach."""
     texts = doc_texts(docs)
-    grades = graded(texts)
-    linked = linked_classes(texts, short_lists(texts, grades, percent), doc_sets, set_key, percent)
-    classes = checkpointed(doc_classes(texts).join(linked, "cls", "left").withColumn("component", F.coalesce("component", "cls")))
+    found = checkpointed(merged(postings(texts, graded(texts), percent)))
+    lists = found.where("part >= 0").select("key", "cls", "n").distinct()
+    linked = linked_classes(lists, texts, doc_sets, set_key, percent, SHARED)
+    classes = found.where("part < 0").select(F.col("key").alias("doc_id"), "cls", F.col("n").cast("long").alias("n_shingles"))
+    classes = checkpointed(classes.join(linked, "cls", "left").withColumn("component", F.coalesce("component", "cls")))
     lowest = classes.where("component is not null").groupBy("component").agg(F.min("doc_id").alias("low"))
     out = classes.join(lowest, "component", "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("low", "doc_id").alias("component_id"))
+    return out.select("doc_id", "n_shingles", F.coalesce("low", "doc_id").alias("component_id"))

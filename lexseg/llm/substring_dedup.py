@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import checkpointed, doc_texts
-from .kernels import PLAIN, groups, mixed, set_key, unit_grams, unit_words
+from .kernels import PLAIN, distinct, groups, mixed, set_key, unit_grams, unit_words
 from .linking import linked_classes
 
 _SEEDS = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
@@ -45,7 +45,7 @@ def line_sets(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray]]:
         owner = np.repeat(np.arange(len(first) - 1), np.diff(first))
         for unit, values in enumerate(unit_grams(words, at)):
             if len(values):
-                yield row + int(owner[unit]), unit - int(first[owner[unit]]), np.unique(values)
+                yield row + int(owner[unit]), unit - int(first[owner[unit]]), distinct(values)
 
 
 def band_keys(values: np.ndarray, rows: int, bands: int) -> np.ndarray:
@@ -110,7 +110,7 @@ def line_classes(texts: DataFrame, least: int = 16) -> DataFrame:
                         continue
                     a, b = int(at[unit]), int(at[unit + 1])
                     who = int(owner[unit])
-                    found = [(0, b - a, set_key(np.unique(values)))]
+                    found = [(0, b - a, set_key(distinct(values)))]
                     if b - a > 2 * least:
                         cuts = a + 1 + np.flatnonzero(stops[a : b - 1])
                         if len(cuts):
@@ -134,7 +134,9 @@ def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.99
     piece 0 is the whole paragraph. cluster_id names the cluster; removed is false for its first member."""
     texts = doc_texts(docs).where("doc_id is not null")
     rows, bands = tune_bands(percent / 100, recall)
-    linked = linked_classes(texts, banded(texts, rows, bands), line_sets, set_key, percent)
+    keys = banded(texts, rows, bands)
+    several = keys.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
+    linked = linked_classes(keys.join(several, "key").distinct(), texts, line_sets, set_key, percent)
     found = line_classes(texts).join(linked, "cls", "left").withColumn("cluster_id", F.coalesce("component", "cls"))
     place = F.struct("doc_id", "paragraph", "piece")
     sizes = found.groupBy("cluster_id").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")
