@@ -1,9 +1,7 @@
-"""Connected components by alternating large-star and small-star joins, after a local contraction of each partition."""
+"""Connected components by alternating large-star and small-star joins."""
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,27 +9,30 @@ from pyspark.sql import functions as F
 from .frames import checkpointed
 
 
-def local_forest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Replace a partition's edges by (node, smallest node known to be linked with it)."""
-    parent: dict[int, int] = {}
+class Forest:
+    """Links seen so far by one task, as (node, smallest node known to be linked with it)."""
+
+    def __init__(self):
+        self.parent: dict[int, int] = {}
 
-    def root(x: int) -> int:
+    def root(self, x: int) -> int:
         top = x
-        while parent.setdefault(top, top) != top:
-            top = parent[top]
-        while parent[x] != top:
-            parent[x], x = top, parent[x]
+        while self.parent.setdefault(top, top) != top:
+            top = self.parent[top]
+        while self.parent[x] != top:
+            self.parent[x], x = top, self.parent[x]
         return top
 
-    for batch in batches:
-        for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
-            a, b = root(a), root(b)
-            if a != b:
-                parent[max(a, b)] = min(a, b)
-    nodes = [n for n in parent if root(n) != n]
-    yield pa.RecordBatch.from_arrays(
-        [pa.array(nodes, pa.int64()), pa.array([root(n) for n in nodes], pa.int64())], names=["a", "b"]
-    )
+    def link(self, a: int, b: int) -> None:
+        a, b = self.root(a), self.root(b)
+        if a != b:
+            self.parent[max(a, b)] = min(a, b)
+
+    def edges(self) -> pa.RecordBatch:
+        nodes = [n for n in self.parent if self.root(n) != n]
+        roots = [self.root(n) for n in nodes]
+        self.parent = {}
+        return pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(roots, pa.int64())], names=["a", "b"])
 
 
 def checksum(edges: DataFrame) -> tuple:
@@ -41,7 +42,7 @@ def checksum(edges: DataFrame) -> tuple:
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """edges (a, b) of longs -> (node, component), for every node with an edge; component is its smallest node."""
     now = edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a <> b")
-    now = checkpointed(now.mapInArrow(local_forest, "a long, b long").distinct())
+    now = checkpointed(now.distinct())
     known = checksum(now)
     for _ in range(max_rounds):
         if not known[0]:

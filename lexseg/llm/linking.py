@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import checkpointed
-from .graph import components
+from .graph import Forest, components
 from .kernels import shared
 
 BITS = 1 << 26
@@ -35,8 +35,14 @@ def bit_of(classes: np.ndarray) -> np.ndarray:
     return (classes.astype(np.int64).view(np.uint64) >> np.uint64(64 - 26)).astype(np.int64)
 
 
+def marked(bits: np.ndarray, cls: int) -> bool:
+    """Whether a packed bitmap has the bit of a class."""
+    at = (cls & 0xFFFFFFFFFFFFFFFF) >> (64 - 26)
+    return bool(bits[at >> 3] >> (7 - (at & 7)) & 1)
+
+
 def bitmap_of(classes: DataFrame) -> np.ndarray:
-    """classes (cls): a bit for the leading bits of each. At most BITS bits reach the driver, whatever the input."""
+    """classes (cls), packed: a bit for the leading bits of each. At most BITS bits reach the driver, whatever the input."""
 
     def segment(part: pd.DataFrame) -> pd.DataFrame:
         bits = np.zeros(SEGMENT_BITS, dtype=bool)
@@ -50,23 +56,23 @@ def bitmap_of(classes: DataFrame) -> np.ndarray:
     for row in parts.applyInPandas(segment, "segment long, bits binary").collect():
         at = row["segment"] * SEGMENT_BITS // 8
         out[at : at + SEGMENT_BITS // 8] = np.frombuffer(bytes(row["bits"]), dtype=np.uint8)
-    return np.unpackbits(out).view(bool)
+    return out
 
 
 def class_sets(texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], wanted: DataFrame) -> DataFrame:
     """(cls, hashes) of the wanted classes, one row each, from another scan of texts (doc_id, text)."""
-    bitmap = texts.sparkSession.sparkContext.broadcast(np.packbits(bitmap_of(wanted)))
+    bitmap = texts.sparkSession.sparkContext.broadcast(bitmap_of(wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, seen = np.unpackbits(bitmap.value).view(bool), set()
+        bits, seen = bitmap.value, set()
         for batch in batches:
             classes, blobs, size = [], [], 0
             for _, _, values in sets(batch.column(1)):
                 cls = key(values)
-                if cls in seen or not bits[bit_of(np.array([cls]))[0]]:
+                if cls in seen or not marked(bits, cls):
                     continue
                 seen.add(cls)
-                if len(seen) > 500_000:
+                if len(seen) > 200_000:
                     seen.clear()
                 classes.append(cls)
                 blobs.append(values.tobytes())
@@ -81,16 +87,19 @@ def class_sets(texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], w
 
 
 def tested(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Of pairs (a, b), those whose sets reach the similarity."""
+    """Of pairs (a, b), a forest of the links among those whose sets reach the similarity."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found = Forest()
         for batch in batches:
-            keep = []
-            for x, y in zip(batch.column(2), batch.column(3)):
+            for a, b, x, y in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2), batch.column(3)):
                 x, y = (np.frombuffer(v.as_buffer(), dtype=np.uint64) for v in (x, y))
                 both = shared(x, y)
-                keep.append(100 * both >= percent * (len(x) + len(y) - both))
-            yield batch.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
+                if 100 * both >= percent * (len(x) + len(y) - both):
+                    found.link(a, b)
+            if len(found.parent) > 200_000:
+                yield found.edges()
+        yield found.edges()
 
     a = sets.select(F.col("cls").alias("a"), F.col("hashes").alias("of_a"))
     b = sets.select(F.col("cls").alias("b"), F.col("hashes").alias("of_b"))

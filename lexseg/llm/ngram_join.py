@@ -111,7 +111,7 @@ def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
                 if cls in seen:
                     continue
                 seen.add(cls)
-                if len(seen) > 500_000:
+                if len(seen) > 200_000:
                     seen.clear()
                 need = -(-percent * n // 100)
                 few = n - need + min(SHARED, need)

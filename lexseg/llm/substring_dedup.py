@@ -79,7 +79,7 @@ def banded(texts: DataFrame, rows: int, bands: int) -> DataFrame:
                 if cls in seen:
                     continue
                 seen.add(cls)
-                if len(seen) > 500_000:
+                if len(seen) > 200_000:
                     seen.clear()
                 if len(values) < 4:  # too few to be similar without being equal
                     continue

@@ -34,6 +34,7 @@ from pyspark.sql import functions as F
 from .frames import checkpointed, doc_texts
 from .kernels import counted, groups, mixed
 from .linking import bitmap_of
+from .linking import marked as has_bit
 
 BITS = 1 << 26
 SEGMENT = 1 << 18
@@ -145,12 +146,13 @@ def surroundings(texts: DataFrame, bitmap, width: int, gram: int, keep_bytes: bo
     """Each sampled suffix whose token the bitmap has: (ctx, doc_id, text_key, pos), or (ctx, before, after)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, sent = np.unpackbits(bitmap.value).view(bool), {}
+        bits, sent = bitmap.value, {}
         for batch in batches:
             ids = batch.column(0).to_pylist()
             for row, data, units, _ in groups(batch.column(1)):
                 place, value = sampled(data, units, width, gram)
-                place = place[bits[(value >> np.uint64(38)).astype(np.int64)]]
+                at = (value >> np.uint64(38)).astype(np.int64)
+                place = place[(bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)]
                 owner = np.searchsorted(units, place, "right") - 1
                 raw, keys = data.tobytes(), {}
                 begin, end = units[owner].tolist(), units[owner + 1].tolist()
@@ -306,7 +308,7 @@ def without_repeats(docs: DataFrame, width: int = 200, gram: int = 32, most: int
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of every row, and kept (binary) if asked."""
     texts = doc_texts(docs)
     marks = checkpointed(repeated_intervals(texts, width, gram, most))
-    bitmap = texts.sparkSession.sparkContext.broadcast(np.packbits(bitmap_of(marks.select(F.col("text_key").alias("cls")))))
+    bitmap = texts.sparkSession.sparkContext.broadcast(bitmap_of(marks.select(F.col("text_key").alias("cls"))))
     schema = RESULT + (", kept binary" if keep_text else "")
 
     def result(rows: list[tuple]) -> pa.RecordBatch:
@@ -322,13 +324,12 @@ def without_repeats(docs: DataFrame, width: int = 200, gram: int = 32, most: int
 
     def split(marked: bool):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            bits = np.unpackbits(bitmap.value).view(bool)
             for batch in batches:
                 ids, keys, texts_, out = batch.column(0).to_pylist(), [], [], []
                 for doc_id, text in zip(ids, batch.column(1)):
                     data = text.as_buffer().to_pybytes()
                     key = text_key(data)
-                    if bool(bits[(key & 0xFFFFFFFFFFFFFFFF) >> 38]) is not marked:
+                    if has_bit(bitmap.value, key) is not marked:
                         continue
                     if marked:
                         keys.append((doc_id, key))
