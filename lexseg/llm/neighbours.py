@@ -37,7 +37,8 @@ def usable(rows: DataFrame, id_col: str, vector_col: str) -> DataFrame:
 
 
 def nodes_of(rows: DataFrame, keep: int) -> DataFrame:
-    """(node, vector, ids): one per distinct vector, node its smallest id, with its `keep` smallest ids."""
+    """(node, vector, ids, short): one per distinct vector, node its smallest id, with its `keep` smallest ids; short is the
+    unit vector in single precision, for finding only."""
     length = rows.groupBy(F.size("v").alias("n")).agg(F.count("*").alias("c")).orderBy(F.desc("c"), "n").first()
     if length is not None:
         rows = rows.where(F.size("v") == length["n"])
@@ -51,12 +52,19 @@ def nodes_of(rows: DataFrame, keep: int) -> DataFrame:
     flat = checkpointed(rows.mapInArrow(packed, "id long, vector binary").withColumn("part", F.pmod(F.xxhash64("id"), F.lit(64))))
     part = flat.groupBy("vector", "part").agg(F.slice(F.array_sort(F.collect_set("id")), 1, keep).alias("ids"))
     whole = part.groupBy("vector").agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))), 1, keep).alias("ids"))
-    return whole.select(F.col("ids")[0].alias("node"), "vector", "ids")
+    whole = whole.select(F.col("ids")[0].alias("node"), "vector", "ids")
+
+    def shortened(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            units = unit_rows(batch.column(1).to_pylist(), "<f8").astype("<f4") if len(batch) else []
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([v.tobytes() for v in units], pa.binary())], names=["node", "vector", "ids", "short"])
+
+    return whole.mapInArrow(shortened, NODE + ", short binary")
 
 
-def unit_rows(blobs) -> np.ndarray:
-    vectors = np.stack([np.frombuffer(b, dtype=np.float64) for b in blobs])
-    return vectors / np.linalg.norm(vectors, axis=1, keepdims=True)
+def unit_rows(blobs: list[bytes], kind: str = "<f4") -> np.ndarray:
+    vectors = np.frombuffer(b"".join(blobs), dtype=kind).reshape(len(blobs), -1)
+    return vectors / np.maximum(np.linalg.norm(vectors, axis=1, keepdims=True), np.finfo(kind).tiny)
 
 
 def best_edges(edges: DataFrame, degree: int) -> DataFrame:
@@ -76,30 +84,19 @@ def leaf_edges(nodes: DataFrame, total: int, trees: int, leaf: int, degree: int,
                 continue
             unit = unit_rows(batch.column(1).to_pylist())
             for tree in range(trees):
-                planes = np.random.default_rng(seed + tree).standard_normal((unit.shape[1], depth + 1))
-                side = unit @ planes
-                bits = (side[:, :depth] > 0) @ (1 << np.arange(depth, dtype=np.int64)) if depth else np.zeros(len(unit), dtype=np.int64)
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), batch.column(1), pa.array(np.full(len(unit), tree, dtype=np.int32)), pa.array(bits.astype(np.int64)), pa.array(side[:, depth])],
-                    names=["node", "vector", "tree", "cell", "along"],
-                )
-
-    cells = checkpointed(nodes.select("node", "vector").mapInArrow(code, "node long, vector binary, tree int, cell long, along double"))
-    sizes = cells.groupBy("tree", "cell").agg(F.count("*").alias("size"))
-    # a crowded cell is cut by rank ranges of one more projection: bounded parts, each node in one
-    parts = cells.join(sizes, ["tree", "cell"]).withColumn("parts", F.ceil(F.col("size") / (2 * leaf)).cast("int"))
-    slot = F.floor((F.atan("along") / F.lit(np.pi) + 0.5) * F.col("parts") * 4 % F.col("parts"))
-    parts = parts.withColumn("slot", F.when(F.col("parts") > 1, slot).otherwise(0))
+                planes = np.random.default_rng(seed + tree).standard_normal((unit.shape[1], max(1, depth)))
+                bits = (unit @ planes[:, :depth] > 0) @ (1 << np.arange(depth, dtype=np.int64)) + (tree << 48)
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(bits.astype(np.int64))], names=["node", "short", "cell"])
+
+    cells = checkpointed(nodes.select("node", "short").mapInArrow(code, "node long, short binary, cell long"))
+    sizes = cells.groupBy("cell").agg(F.ceil(F.count("*") / (2 * leaf)).alias("parts"))
+    parts = cells.join(sizes, "cell").withColumn("slot", F.pmod(F.xxhash64("node"), F.col("parts")))
 
     def pairs(part: pd.DataFrame) -> pd.DataFrame:
-        out, ids = [], part["node"].to_numpy()
-        for at in range(0, len(ids), 4 * leaf):
-            own = ids[at : at + 4 * leaf]
-            unit = unit_rows(part["vector"].iloc[at : at + 4 * leaf])
-            out.append(top_pairs(own, unit, own, unit, degree))
-        return pd.concat(out)
+        ids, unit = part["node"].to_numpy(), unit_rows(part["short"].tolist())
+        return top_pairs(ids, unit, ids, unit, degree)
 
-    return parts.groupBy("tree", "cell", "slot").applyInPandas(pairs, EDGE)
+    return parts.groupBy("cell", "slot").applyInPandas(pairs, EDGE)
 
 
 def top_pairs(a: np.ndarray, of_a: np.ndarray, b: np.ndarray, of_b: np.ndarray, degree: int) -> pd.DataFrame:
@@ -124,21 +121,50 @@ def descent_round(nodes: DataFrame, graph: DataFrame, degree: int) -> DataFrame:
     behind = behind.select("node", F.explode("some").alias("o")).select("node", F.col("o.other").alias("other"))
     around = ahead.union(behind).distinct()
     worst = graph.select(F.col("node").alias("other"), F.element_at("others", -1)["far"].alias("far"), (F.size("others") >= degree).alias("full"))
-    members = around.join(nodes.select(F.col("node").alias("other"), "vector"), "other").join(worst, "other", "left")
-
-    def local(part: pd.DataFrame) -> pd.DataFrame:
-        ids, unit = part["other"].to_numpy(), unit_rows(part["vector"])
-        score = unit @ unit.T
-        np.fill_diagonal(score, -np.inf)
-        bar = np.where(part["full"].fillna(False).to_numpy(dtype=bool), -part["far"].fillna(np.inf).to_numpy(), -np.inf)
-        a, b = np.nonzero(score > bar[:, None])
-        return pd.DataFrame({"node": ids[a], "other": ids[b], "score": score[a, b]})
-
-    found = members.groupBy("node").applyInPandas(local, EDGE).groupBy("node", "other").agg(F.max("score").alias("score"))
+    members = around.join(nodes.select(F.col("node").alias("other"), "short"), "other").join(worst, "other", "left")
+    members = members.select("node", "other", "short", F.when(F.col("full"), -F.col("far")).alias("bar"))
+    dealt = members.repartition("node").sortWithinPartitions("node")
+    found = dealt.mapInArrow(local_join, EDGE).groupBy("node", "other").agg(F.max("score").alias("score"))
     return found.union(forward.select("node", "other", (-F.col("far")).alias("score")))
 
 
-def build(nodes: DataFrame, total: int, degree: int = 16, trees: int = 4, leaf: int = 64, rounds: int = 3, seed: int = 7) -> DataFrame:
+def local_join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows (node, other, short, bar) sorted by node: edges between the others of a node that pass the first one's bar."""
+
+    def scored(table: pa.Table) -> pa.RecordBatch:
+        node, other = (table.column(c).to_numpy() for c in ("node", "other"))
+        bar = table.column("bar").fill_null(-np.inf).to_numpy()
+        unit = unit_rows(table.column("short").to_pylist())
+        begins = np.flatnonzero(np.concatenate(([True], node[1:] != node[:-1])))
+        sizes = np.diff(np.append(begins, len(node)))
+        out: tuple[list, ...] = ([], [], [])
+        for at in range(0, len(begins), 256):
+            size = sizes[at : at + 256]
+            place = begins[at : at + 256, None] + np.arange(size.max())
+            there = np.arange(size.max()) < size[:, None]
+            place = np.where(there, place, 0)
+            part = unit[place]
+            score = part @ part.transpose(0, 2, 1)
+            good = there[:, :, None] & there[:, None, :] & (score > bar[place][:, :, None]) & (place[:, :, None] != place[:, None, :])
+            g, a, b = np.nonzero(good)
+            for column, values in zip(out, (other[place[g, a]], other[place[g, b]], score[g, a, b].astype(np.float64))):
+                column.append(values)
+        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["node", "other", "score"])
+
+    held: pa.Table | None = None
+    for batch in batches:
+        table = pa.Table.from_batches([batch])
+        table = table if held is None else pa.concat_tables([held, table])
+        node = table.column("node").to_numpy()
+        last = int(np.searchsorted(node, node[-1])) if len(node) else 0
+        held = table.slice(last)
+        if last:
+            yield scored(table.slice(0, last).combine_chunks())
+    if held is not None and held.num_rows:
+        yield scored(held.combine_chunks())
+
+
+def build(nodes: DataFrame, total: int, degree: int = 24, trees: int = 4, leaf: int = 512, rounds: int = 3, seed: int = 7) -> DataFrame:
     """(node, others): the neighbour graph."""
     graph = checkpointed(best_edges(leaf_edges(nodes, total, trees, leaf, degree, seed), degree))
     for _ in range(rounds):
@@ -146,27 +172,27 @@ def build(nodes: DataFrame, total: int, degree: int = 16, trees: int = 4, leaf:
     return graph
 
 
-def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 32, rounds: int = 8, entries: int = 16) -> DataFrame:
-    """asked (query, vector, start: a node or null) -> (query, vector, node, score): the beam of each query."""
+def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 64, rounds: int = 8, entries: int = 16) -> DataFrame:
+    """asked (query, short, start: a node or null) -> (query, node, score): the beam of each query."""
     fixed = nodes.orderBy(F.xxhash64("node")).limit(entries).select(F.col("node").alias("entry"))
-    first = asked.where("start is not null").select("query", "vector", F.col("start").alias("node"))
-    rest = asked.where("start is null").select("query", "vector").join(F.broadcast(fixed.agg(F.collect_list("entry").alias("e"))), how="inner")
-    frontier = first.union(rest.select("query", "vector", F.explode("e").alias("node")))
+    first = asked.where("start is not null").select("query", F.col("start").alias("node"))
+    rest = asked.where("start is null").select("query").join(F.broadcast(fixed.agg(F.collect_list("entry").alias("e"))), how="inner")
+    frontier = first.union(rest.select("query", F.explode("e").alias("node")))
 
     def scored(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if len(batch):
                 a, b = unit_rows(batch.column(1).to_pylist()), unit_rows(batch.column(3).to_pylist())
-                score = pa.array(np.einsum("ij,ij->i", a, b))
+                score = pa.array(np.einsum("ij,ij->i", a, b).astype(np.float64))
             else:
                 score = pa.array([], pa.float64())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), score], names=["query", "node", "score"])
 
-    vectors = nodes.select("node", F.col("vector").alias("of_node"))
-    whole = asked.select("query", "vector")
+    vectors = nodes.select("node", F.col("short").alias("of_node"))
+    whole = asked.select("query", "short")
 
     def with_scores(pairs: DataFrame) -> DataFrame:
-        both = pairs.join(whole, "query").join(vectors, "node").select("query", "vector", "node", "of_node")
+        both = pairs.join(whole, "query").join(vectors, "node").select("query", "short", "node", "of_node")
         return both.mapInArrow(scored, "query long, node long, score double")
 
     state = checkpointed(with_scores(frontier.select("query", "node")).withColumn("done", F.lit(False)))
@@ -191,7 +217,7 @@ def nearest(rows: DataFrame, id_col: str = "vec_id", vector_col: str = "embeddin
     graph = build(nodes, total, **options)
     ids = fine.select("id").where(F.col("id") % every == 0).distinct()
     own = checkpointed(query_nodes(fine, nodes, every))
-    asked = own.select(F.col("node").alias("query"), "vector", F.col("node").alias("start")).distinct()
+    asked = own.select(F.col("node").alias("query"), "short", F.col("node").alias("start")).distinct()
     found = search(nodes, graph, asked)
     answer = found.join(nodes.select("node", "ids"), "node").select(F.col("query").alias("of"), F.explode("ids").alias("vec_id"), "node")
     pairs = own.select(F.col("id").alias("query_id"), F.col("node").alias("of"), "vector").join(answer, "of").where("query_id <> vec_id")
@@ -214,7 +240,7 @@ def nearest(rows: DataFrame, id_col: str = "vec_id", vector_col: str = "embeddin
 
 
 def query_nodes(fine: DataFrame, nodes: DataFrame, every: int) -> DataFrame:
-    """(id, node, vector) of the rows asked about."""
+    """(id, node, vector, short) of the rows asked about."""
 
     def packed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -222,4 +248,4 @@ def query_nodes(fine: DataFrame, nodes: DataFrame, every: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(blobs, pa.binary())], names=["id", "vector"])
 
     asked = fine.where(F.col("id") % every == 0).mapInArrow(packed, "id long, vector binary").distinct()
-    return asked.join(nodes.select("node", "vector"), "vector").select("id", "node", "vector")
+    return asked.join(nodes.select("node", "vector", "short"), "vector").select("id", "node", "vector", "short")

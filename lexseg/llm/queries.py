@@ -8,7 +8,7 @@ from lexseg import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontamination, language, licenses, ngram_join, pii, substring_dedup, suffix_dedup, toxicity
+from . import decontamination, language, licenses, neighbours, ngram_join, pii, substring_dedup, suffix_dedup, toxicity
 from .frames import table
 from .packing import pack_documents
 
@@ -64,6 +64,10 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op10_approximate_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.nearest(table(spark, sf_dir, "embeddings"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_best_fit_packing": op1_best_fit_packing,
     "op2_benchmark_decontamination": op2_benchmark_decontamination,
@@ -74,6 +78,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op7_ngram_jaccard_join": op7_ngram_jaccard_join,
     "op8_pii": op8_pii,
     "op9_toxicity": op9_toxicity,
+    "op10_approximate_nearest_neighbours": op10_approximate_nearest_neighbours,
 }
 
 ORACLES: dict[str, str] = {}
