@@ -94,7 +94,7 @@ def leaf_edges(nodes: DataFrame, total: int, trees: int, leaf: int, degree: int,
 
     def pairs(part: pd.DataFrame) -> pd.DataFrame:
         ids, unit = part["node"].to_numpy(), unit_rows(part["short"].tolist())
-        return top_pairs(ids, unit, ids, unit, degree)
+        return top_pairs(ids, unit, ids, unit, -(-degree // 2))
 
     return parts.groupBy("cell", "slot").applyInPandas(pairs, EDGE)
 
@@ -164,7 +164,7 @@ def local_join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield scored(held.combine_chunks())
 
 
-def build(nodes: DataFrame, total: int, degree: int = 24, trees: int = 4, leaf: int = 512, rounds: int = 3, seed: int = 7) -> DataFrame:
+def build(nodes: DataFrame, total: int, degree: int = 24, trees: int = 8, leaf: int = 1024, rounds: int = 3, seed: int = 7) -> DataFrame:
     """(node, others): the neighbour graph."""
     graph = checkpointed(best_edges(leaf_edges(nodes, total, trees, leaf, degree, seed), degree))
     for _ in range(rounds):
