@@ -129,7 +129,7 @@ def revealing_terms(docs: DataFrame, window: int = 160, support: int = 3, disclo
     if asked.limit(100_001).count() <= 100_000:
         asked = F.broadcast(asked)
     words = docs.select(F.explode(F.array_distinct(F.split(F.lower("text"), r"[^\p{L}\p{N}]+"))).alias("term"))
-    seen = words.join(asked, "term").groupBy("term").agg(F.count("*").alias("n_t"))
+    seen = words.groupBy("term").agg(F.count("*").alias("n_t")).join(asked, "term")
     total = docs.count()
     pmi = F.log2(F.col("c_et") * F.lit(float(total)) / (F.col("c_e") * F.greatest("n_t", "c_et")))
     own = F.log2(F.lit(float(total)) / F.col("c_e"))
