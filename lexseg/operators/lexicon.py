@@ -45,7 +45,9 @@ def width_variants(lexicon: DataFrame, mapping: str = "width", derived_freq: str
     if mapping == "width":
         copies = [F.translate("word", WIDE, NARROW)]
     else:
-        copies = [F.lower("word"), F.concat(F.upper(F.substring("word", 1, 1)), F.expr("substring(word, 2)"))]
+        first = F.upper(F.substring("word", 1, 1))
+        first = F.when(F.length(first) == 1, first).otherwise(F.substring("word", 1, 1))  # not for letters whose capital is two
+        copies = [F.lower("word"), F.concat(first, F.expr("substring(word, 2)"))]
     rows = lexicon.select(F.explode(F.array(*copies)).alias("word"), "n")
     new = rows.groupBy("word").agg(F.sum("n").alias("n")).join(lexicon.select("word"), "word", "left_anti")
     n = F.col("n") if derived_freq == "inherit" else F.lit(0).cast("long")
