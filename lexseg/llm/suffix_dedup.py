@@ -6,10 +6,10 @@ sampled suffixes that agree on their leading token, the `gram` bytes, and with t
 
 1. Leading tokens are counted over all documents; those met once leave. A bitmap of fixed size says which stay.
 2. The others travel with their surroundings (`width - gram` bytes before, `width` after); equal surroundings are
-   gathered before anything else, so copies cost one row each.
-3. Sampled splitters range-partition the distinct suffixes by leading token (repartitionByRange), which never parts
-   equal tokens, so that no comparison crosses a bucket's edge; buckets are sorted and their strings around each sampled suffix
-   compared, column by column. A token with more than `most` distinct surroundings is compared by a distributed
+   counted in each task before they travel, so copies cost a task one row.
+3. Sampled splitters range-partition the suffixes by leading token (repartitionByRange), which never parts equal
+   tokens, so that no comparison crosses a bucket's edge; buckets are sorted and their strings around each sampled
+   suffix compared, column by column. A token with more than `most` distinct surroundings is compared by a distributed
    aggregation of its strings instead.
 4. Each repeat gives an interval; a document's intervals are joined with its text and removed.
 
@@ -142,43 +142,69 @@ def text_key(text: bytes) -> int:
     return int(np.uint64(xxhash.xxh3_64_intdigest(text)).astype(np.int64))
 
 
-def surroundings(texts: DataFrame, bitmap, width: int, gram: int, keep_bytes: bool) -> DataFrame:
-    """Each sampled suffix whose token the bitmap has: (ctx, doc_id, text_key, pos), or (ctx, before, after)."""
+def sampled_rows(batches: Iterator[pa.RecordBatch], bits: np.ndarray, width: int, gram: int) -> Iterator[tuple]:
+    """(doc_id, bytes of a group of texts, start and end of the text, place of the suffix, ctx, before, after) where the bitmap has the token."""
+    for batch in batches:
+        ids = batch.column(0).to_pylist()
+        for row, data, units, _ in groups(batch.column(1)):
+            place, value = sampled(data, units, width, gram)
+            at = (value >> np.uint64(38)).astype(np.int64)
+            place = place[(bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)]
+            owner = np.searchsorted(units, place, "right") - 1
+            raw = data.tobytes()
+            for p, o, a, b in zip(place.tolist(), owner.tolist(), units[owner].tolist(), units[owner + 1].tolist()):
+                before, after = raw[max(a, p - width + gram) : p], raw[p : min(b, p + width)]
+                name = xxhash.xxh3_128_digest(bytes([len(before)]) + before + after)
+                yield ids[row + o], raw, a, b, p, name, before, after
+
+
+def surroundings(texts: DataFrame, bitmap, width: int, gram: int) -> DataFrame:
+    """(ctx, before, after, n): how often a task met each, in parts of bounded size."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits, sent = bitmap.value, {}
-        for batch in batches:
-            ids = batch.column(0).to_pylist()
-            for row, data, units, _ in groups(batch.column(1)):
-                place, value = sampled(data, units, width, gram)
-                at = (value >> np.uint64(38)).astype(np.int64)
-                place = place[(bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)]
-                owner = np.searchsorted(units, place, "right") - 1
-                raw, keys = data.tobytes(), {}
-                begin, end = units[owner].tolist(), units[owner + 1].tolist()
-                ctx, columns = [], ([], [], [])
-                for p, o, a, b in zip(place.tolist(), owner.tolist(), begin, end):
-                    before, after = raw[max(a, p - width + gram) : p], raw[p : min(b, p + width)]
-                    name = xxhash.xxh3_128_digest(bytes([len(before)]) + before + after)
-                    ctx.append(name)
-                    if keep_bytes:
-                        n = sent[name] = sent.get(name, 0) + 1
-                        first = n == 1
-                        columns[0].append(before if first else None)
-                        columns[1].append(after if first else None)
-                    else:
-                        if o not in keys:
-                            keys[o] = text_key(raw[a:b])
-                        for column, v in zip(columns, (ids[row + o], keys[o], p - a)):
-                            column.append(v)
-                if len(sent) > 200_000:
-                    sent = {}
-                types = (pa.binary(), pa.binary()) if keep_bytes else (pa.int64(), pa.int64(), pa.int64())
-                names = ["ctx", "before", "after"] if keep_bytes else ["ctx", "doc_id", "text_key", "pos"]
-                arrays = [pa.array(ctx, pa.binary())] + [pa.array(c, t) for c, t in zip(columns, types)]
-                yield pa.RecordBatch.from_arrays(arrays, names=names)
+        met: dict[bytes, list] = {}
+
+        def packed() -> Iterator[pa.RecordBatch]:
+            rows = list(met.items())
+            met.clear()
+            for at in range(0, len(rows), 10_000):
+                part = rows[at : at + 10_000]
+                arrays = [pa.array([k for k, _ in part], pa.binary())] + [pa.array([v[i] for _, v in part], t) for i, t in ((1, pa.binary()), (2, pa.binary()), (0, pa.int64()))]
+                yield pa.RecordBatch.from_arrays(arrays, names=["ctx", "before", "after", "n"])
+
+        for _, _, _, _, _, name, before, after in sampled_rows(batches, bitmap.value, width, gram):
+            if name in met:
+                met[name][0] += 1
+            else:
+                met[name] = [1, before, after]
+                if len(met) >= 100_000:
+                    yield from packed()
+        yield from packed()
+
+    return texts.mapInArrow(run, "ctx binary, before binary, after binary, n long")
+
+
+def occurrences(texts: DataFrame, bitmap, width: int, gram: int) -> DataFrame:
+    """(ctx, doc_id, text_key, pos)"""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows, last, key = [], None, 0
+
+        def packed() -> pa.RecordBatch:
+            columns = list(zip(*rows)) if rows else [()] * 4
+            rows.clear()
+            types = (pa.binary(), pa.int64(), pa.int64(), pa.int64())
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=["ctx", "doc_id", "text_key", "pos"])
+
+        for doc_id, raw, a, b, p, name, _, _ in sampled_rows(batches, bitmap.value, width, gram):
+            if last != (id(raw), a):
+                last, key, held = (id(raw), a), text_key(raw[a:b]), raw  # noqa: F841  held keeps the id from being used again
+            rows.append((name, doc_id, key, p - a))
+            if len(rows) >= 20_000:
+                yield packed()
+        yield packed()
 
-    return texts.mapInArrow(run, "ctx binary, before binary, after binary" if keep_bytes else OCCURRENCE)
+    return texts.mapInArrow(run, OCCURRENCE)
 
 
 def string_hashes(before: list[bytes], after: list[bytes], width: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
@@ -210,48 +236,66 @@ def repeats(hashes: np.ndarray, there: np.ndarray) -> np.ndarray:
     return out
 
 
-def extents(distinct: DataFrame, width: int, gram: int, most: int) -> DataFrame:
-    """distinct (ctx, before, after, n) -> (ctx, back, ahead): how far what repeats reaches to both sides of the suffix."""
-    token = F.substring("after", 1, gram)
-    crowded = checkpointed(distinct.groupBy(token.alias("token")).agg(F.count("*").alias("size")).where(F.col("size") > most))
-    if crowded.limit(1).count():
-        rest = distinct.join(crowded, token == crowded["token"], "left_anti")
-        return local_extents(rest, width, gram).union(spread_extents(distinct.join(crowded, token == crowded["token"], "left_semi"), width, gram))
-    return local_extents(distinct, width, gram)
+def extents(every: DataFrame, width: int, gram: int, most: int, chunk: int = 4096) -> DataFrame:
+    """every (ctx, before, after, n) -> (ctx, back, ahead): how far what repeats reaches to both sides of the suffix."""
+    found = checkpointed(local_extents(every, width, gram, most, chunk))
+    crowded = found.where("back is null")
+    out = found.where("back is not null").select("ctx", "back", "ahead")
+    if not crowded.limit(1).count():
+        return out
+    whole = crowded.groupBy("ctx").agg(F.first("before").alias("before"), F.first("after").alias("after"), F.sum("n").alias("n"))
+    return out.union(spread_extents(whole, width, gram))
 
 
-def local_extents(distinct: DataFrame, width: int, gram: int) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
-
-        def done(rows: list[tuple]) -> pa.RecordBatch:
-            if rows:
-                hashes, there = string_hashes([r[1] for r in rows], [r[2] for r in rows], width, gram)
-                again = repeats(hashes, there) | (there & (np.array([r[3] for r in rows]) > 1)[:, None])
-                some = np.flatnonzero(again.any(axis=1))
-                back = again.shape[1] - 1 - again[some, ::-1].argmax(axis=1)
-                ahead = width - again[some].argmax(axis=1)
-                columns = ([rows[i][0] for i in some.tolist()], back, ahead)
-            else:
-                columns = ([], [], [])
-            return pa.RecordBatch.from_arrays(
-                [pa.array(columns[0], pa.binary()), pa.array(columns[1], pa.int32()), pa.array(columns[2], pa.int32())], names=["ctx", "back", "ahead"]
-            )
+def local_extents(every: DataFrame, width: int, gram: int, most: int, chunk: int) -> DataFrame:
+    """(ctx, back, ahead, and null), or (ctx, null, null, before, after, n) of a token with more than `most` surroundings."""
+    names = ["ctx", "back", "ahead", "before", "after", "n"]
+    types = (pa.binary(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int64())
 
+    def batch_of(rows: list[tuple]) -> pa.RecordBatch:
+        columns = list(zip(*rows)) if rows else [()] * 6
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=names)
+
+    def compared(rows: list[list]) -> pa.RecordBatch:
+        if not rows:
+            return batch_of([])
+        hashes, there = string_hashes([r[1] for r in rows], [r[2] for r in rows], width, gram)
+        again = repeats(hashes, there) | (there & (np.array([r[3] for r in rows]) > 1)[:, None])
+        some = np.flatnonzero(again.any(axis=1))
+        back = again.shape[1] - 1 - again[some, ::-1].argmax(axis=1)
+        ahead = width - again[some].argmax(axis=1)
+        return batch_of([(rows[i][0], b, a, None, None, None) for i, b, a in zip(some.tolist(), back.tolist(), ahead.tolist())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[list] = []  # distinct surroundings, whole tokens but for the last
+        crowd = None
         for batch in batches:
-            held += zip(*(c.to_pylist() for c in batch.columns))
-            while len(held) >= 4096:
-                cut = len(held) - 1
-                while cut and held[cut][2][:gram] == held[cut - 1][2][:gram]:
+            for row in zip(*(c.to_pylist() for c in batch.columns)):
+                if held and row[0] == held[-1][0]:
+                    held[-1][3] += row[3]
+                else:
+                    held.append(list(row))
+            while len(held) >= chunk:
+                token, cut = held[-1][2][:gram], len(held) - 1
+                while cut and held[cut - 1][2][:gram] == token:
                     cut -= 1
-                if not cut:
-                    break  # one token's surroundings, no more than most
-                yield done(held[:cut])
-                held = held[cut:]
-        yield done(held)
-
-    rows = distinct.select("ctx", "before", "after", "n").repartitionByRange(F.substring("after", 1, gram))
-    return rows.sortWithinPartitions("after").mapInArrow(run, "ctx binary, back int, ahead int")
+                done, held = held[:cut], held[cut:]
+                if crowd is not None and done:
+                    own = [r for r in done if r[2][:gram] == crowd]
+                    yield batch_of([(r[0], None, None, *r[1:]) for r in own])
+                    done, crowd = done[len(own) :], None
+                yield compared(done)
+                if len(held) <= most and crowd is None:
+                    break
+                crowd, sent, held = token, held[:-1], held[-1:]  # the last may gain in number yet
+                yield batch_of([(r[0], None, None, *r[1:]) for r in sent])
+        own = [r for r in held if crowd is not None and r[2][:gram] == crowd]
+        yield batch_of([(r[0], None, None, *r[1:]) for r in own])
+        yield compared(held[len(own) :])
+
+    rows = every.select("ctx", "before", "after", "n").repartitionByRange(F.substring("after", 1, gram))
+    schema = "ctx binary, back int, ahead int, before binary, after binary, n long"
+    return rows.sortWithinPartitions("after", "ctx").mapInArrow(run, schema)
 
 
 def spread_extents(distinct: DataFrame, width: int, gram: int) -> DataFrame:
@@ -286,28 +330,24 @@ def kept_bytes(text: bytes, starts: np.ndarray, ends: np.ndarray) -> tuple[bytes
     return np.frombuffer(text, dtype=np.uint8)[~gone].tobytes(), int(gone.sum()), runs
 
 
-def repeated_intervals(texts: DataFrame, width: int, gram: int, most: int) -> DataFrame:
+def repeated_intervals(texts: DataFrame, width: int, gram: int, most: int, chunk: int) -> DataFrame:
     """(doc_id, text_key, starts, ends) of the texts with repeats: byte intervals, not merged."""
     size = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = 512
     while buckets < min(1 << 20, size // 1_000_000_000):
         buckets *= 2
     bitmap = texts.sparkSession.sparkContext.broadcast(repeated_tokens(texts, width, gram, buckets))
-    every = surroundings(texts, bitmap, width, gram, keep_bytes=True)
-    distinct = every.groupBy("ctx").agg(
-        F.first("before", ignorenulls=True).alias("before"), F.first("after", ignorenulls=True).alias("after"), F.count("*").alias("n")
-    )
-    found = checkpointed(extents(distinct, width, gram, most))
-    places = surroundings(texts, bitmap, width, gram, keep_bytes=False).join(found, "ctx")
+    found = checkpointed(extents(surroundings(texts, bitmap, width, gram), width, gram, most, chunk))
+    places = occurrences(texts, bitmap, width, gram).join(found, "ctx")
     interval = F.struct((F.col("pos") - F.col("back")).alias("a"), (F.col("pos") + F.col("ahead")).alias("b"))
     each = places.groupBy("doc_id", "text_key").agg(F.collect_set(interval).alias("intervals"))
     return each.select("doc_id", "text_key", F.col("intervals.a").alias("starts"), F.col("intervals.b").alias("ends"))
 
 
-def without_repeats(docs: DataFrame, width: int = 200, gram: int = 32, most: int = 50_000, keep_text: bool = False) -> DataFrame:
+def without_repeats(docs: DataFrame, width: int = 200, gram: int = 32, most: int = 50_000, chunk: int = 4096, keep_text: bool = False) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of every row, and kept (binary) if asked."""
     texts = doc_texts(docs)
-    marks = checkpointed(repeated_intervals(texts, width, gram, most))
+    marks = checkpointed(repeated_intervals(texts, width, gram, most, chunk))
     bitmap = texts.sparkSession.sparkContext.broadcast(bitmap_of(marks.select(F.col("text_key").alias("cls"))))
     schema = RESULT + (", kept binary" if keep_text else "")
 
