@@ -5,6 +5,8 @@ from __future__ import annotations
 import gc
 import os
 import tempfile
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
@@ -47,3 +49,15 @@ def release(context: SparkContext) -> None:
     """Have Spark's cleaner delete shuffles and checkpoints that nothing refers to any more; it acts on the driver's garbage collections."""
     gc.collect()
     context._jvm.System.gc()
+
+
+@contextmanager
+def arrow_batches(spark: SparkSession, rows: int) -> Iterator[None]:
+    """For jobs run inside, at most this many rows in an Arrow batch: bounds memory where rows are long."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)

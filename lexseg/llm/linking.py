@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import checkpointed
+from .frames import arrow_batches, checkpointed
 from .graph import Forest, components
 from .kernels import shared
 
@@ -123,7 +123,9 @@ def linked_classes(
     star = shared_lists.join(pivots, "key").where(F.col("cls") != F.col("b")).where(near)
     star = star.groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
     star = star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select("a", "most.b")
-    first = components(tested(star, known, percent)).select(F.col("node").alias("cls"), "component")
+    with arrow_batches(texts.sparkSession, 200):
+        star = checkpointed(tested(star, known, percent))
+    first = components(star).select(F.col("node").alias("cls"), "component")
 
     members = shared_lists.join(first, "cls", "left")
     members = checkpointed(members.select("key", "cls", "n", F.coalesce("component", "cls").alias("component")))
@@ -135,5 +137,7 @@ def linked_classes(
     cross = open_lists.join(fewer, "key").where("component <> other and (component = top or cls < x)").where(near)
     cross = cross.groupBy(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b"))
     cross = cross.agg(F.count("*").alias("n_keys"), F.min(F.least("n", "m")).alias("n")).where(enough).select("a", "b")
-    joined = tested(cross, known, percent).union(first.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b")))
+    with arrow_batches(texts.sparkSession, 200):
+        cross = checkpointed(tested(cross, known, percent))
+    joined = cross.union(first.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b")))
     return components(joined).select(F.col("node").alias("cls"), "component")

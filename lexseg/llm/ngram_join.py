@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import checkpointed, doc_texts
+from .frames import arrow_batches, checkpointed, doc_texts
 from .kernels import BLANK, counted, distinct, groups, set_key, unit_grams, unit_words
 from .linking import linked_classes
 
@@ -174,9 +174,10 @@ def merged(rows: DataFrame) -> DataFrame:
 def doc_components(docs: DataFrame, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row; component_id is the smallest doc_id that links reach."""
     texts = doc_texts(docs)
-    found = checkpointed(merged(postings(texts, graded(texts), percent)))
-    lists = found.where("part >= 0").select("key", "cls", "n").distinct()
-    linked = linked_classes(lists, texts, doc_sets, set_key, percent, SHARED)
+    with arrow_batches(docs.sparkSession, 1000):
+        found = checkpointed(merged(postings(texts, graded(texts), percent)))
+        lists = found.where("part >= 0").select("key", "cls", "n").distinct()
+        linked = linked_classes(lists, texts, doc_sets, set_key, percent, SHARED)
     classes = found.where("part < 0").select(F.col("key").alias("doc_id"), "cls", F.col("n").cast("long").alias("n_shingles"))
     classes = checkpointed(classes.join(linked, "cls", "left").withColumn("component", F.coalesce("component", "cls")))
     lowest = classes.where("component is not null").groupBy("component").agg(F.min("doc_id").alias("low"))

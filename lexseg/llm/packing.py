@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from .frames import doc_texts
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-MAX_CACHE, MAX_CHUNK = 1_000_000, 64  # about 250 MB a worker at most
+MAX_CACHE, MAX_CHUNK = 700_000, 64  # about 150 MB a worker at most
 _chunk_ids: dict[str, ChunkIds] = {}
 
 

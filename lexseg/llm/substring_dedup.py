@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import checkpointed, doc_texts
+from .frames import arrow_batches, doc_texts
 from .kernels import PLAIN, distinct, groups, mixed, set_key, unit_grams, unit_words
 from .linking import linked_classes
 
@@ -136,7 +136,8 @@ def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.99
     rows, bands = tune_bands(percent / 100, recall)
     keys = banded(texts, rows, bands)
     several = keys.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
-    linked = linked_classes(keys.join(several, "key").distinct(), texts, line_sets, set_key, percent)
+    with arrow_batches(docs.sparkSession, 1000):
+        linked = linked_classes(keys.join(several, "key").distinct(), texts, line_sets, set_key, percent)
     found = line_classes(texts).join(linked, "cls", "left").withColumn("cluster_id", F.coalesce("component", "cls"))
     place = F.struct("doc_id", "paragraph", "piece")
     sizes = found.groupBy("cluster_id").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")
