@@ -188,12 +188,13 @@ def doc_components(docs: DataFrame, percent: int = 80) -> DataFrame:
 def one_of_each(docs: DataFrame, percent: int = 80) -> DataFrame:
     """The rows of docs, with all their columns, without all but one of each group of linked documents.
 
-    The smallest doc_id stays, once if its row is repeated; rows without an id or without words always stay."""
+    The smallest doc_id stays, once if its text is repeated under it; rows without an id or without words always stay.
+    An id names one document: where one of its texts goes, all go."""
     found = checkpointed(doc_components(docs.select("doc_id", "text"), percent))
     gone = found.where("n_shingles > 0 and doc_id <> component_id").select("doc_id").distinct()
     again = found.where("n_shingles > 0 and doc_id = component_id").groupBy("doc_id").count().where("count > 1").select("doc_id")
     named = gone.select(F.col("doc_id").alias("named"), F.lit(True).alias("gone")).unionByName(again.select(F.col("doc_id").alias("named"), F.lit(False).alias("gone")))
     named = checkpointed(named)
     flags = docs.join(named, F.col("doc_id") == F.col("named"), "left").where("gone is null or not gone")
-    repeated = flags.where("named is not null").groupBy("named").agg(F.first(F.struct(*docs.columns)).alias("row")).select("row.*")
+    repeated = flags.where("named is not null").groupBy("named", "text").agg(F.first(F.struct(*docs.columns)).alias("row")).select("row.*")
     return flags.where("named is null").select(*docs.columns).unionByName(repeated)

@@ -28,15 +28,15 @@ from .linking import linked_classes
 _SEEDS = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
-def tune_bands(similarity: float = 0.8, recall: float = 0.999, most: int = 128) -> tuple[int, int]:
-    """(rows, bands): at least this recall at this similarity; fewest chance collisions at half of it for at most 40 bands."""
+def tune_bands(similarity: float = 0.8, recall: float = 0.999, chance: float = 0.1) -> tuple[int, int]:
+    """(rows, bands): the fewest bands with at least this recall at this similarity and at most this chance at a quarter of it."""
     found = []
-    for rows in range(1, 9):
+    for rows in range(1, 17):
         bands = math.ceil(math.log(1 - recall) / math.log(1 - similarity**rows))
-        if rows * bands <= most:
-            chance = 1 - (1 - (similarity / 2) ** rows) ** bands
-            found.append((bands * (1 + 4 * chance) + 0.05 * rows * bands, rows, bands))
-    return min(found)[1:]
+        if 1 - (1 - (similarity / 4) ** rows) ** bands <= chance:
+            found.append((bands, rows))
+    bands, rows = min(found)
+    return rows, bands
 
 
 def line_sets(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray]]:

@@ -150,7 +150,7 @@ def test_ngram_join(spark):
     assert ngram_join.doc_components(empty(spark)).count() == 0
     kept = ngram_join.one_of_each(docs_of(spark))
     assert kept.columns == docs_of(spark).columns
-    assert sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 1, 5, 6, 7, 9, 10, 11, 12, 12]
+    assert sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 1, 4, 5, 6, 7, 9, 10, 11, 12, 12]
 
 
 def test_components(spark):
@@ -161,7 +161,7 @@ def test_components(spark):
 
 
 def test_substring_dedup(spark):
-    assert substring_dedup.tune_bands(0.8, 0.999)[0] > 1
+    assert substring_dedup.tune_bands(0.8, 0.999) == (3, 10)
     got = substring_dedup.repeated_paragraphs(docs_of(spark)).toPandas()
     whole = got[got["piece"] == 0]
     groups = [set(map(int, g)) for _, g in whole.groupby("cluster_id")["doc_id"]]
