@@ -3,9 +3,9 @@
 Paragraphs are the lines of a text. `tune_bands` chooses rows and bands so that two paragraphs of the threshold's Jaccard
 similarity (5-word shingles) collide with at least the asked probability, for the fewest hash functions. Paragraphs that
 collide are joined and verified by exact Jaccard (linking.py), and classes of linked paragraphs are the clusters; in each
-cluster the first paragraph (smallest doc_id, then place) stays and the others are marked for removal. Long paragraphs
-are also cut at content-defined places (where a word pair's hash has trailing zeros), and pieces of 16 words or more that are equal
-elsewhere are reported too, so that a passage inside different paragraphs is found wherever it begins.
+cluster the first paragraph (smallest doc_id, then place) stays and the others are marked for removal. In paragraphs of
+`PASSAGE` words or more, sampled pieces that are equal elsewhere are reported, too, so that a passage inside different
+paragraphs is found wherever it begins.
 
 Defined cases: null and empty texts and lines without words give no rows; lines of fewer than 5 words are one shingle;
 repeated rows are copies of one another; empty tables give no rows; other columns are ignored.
@@ -22,9 +22,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import arrow_batches, doc_texts
-from .kernels import PLAIN, distinct, groups, mixed, set_key, unit_grams, unit_words
+from .kernels import PLAIN, distinct, grams, groups, mixed, set_key, unit_grams, unit_words
 from .linking import linked_classes
+from .suffix_dedup import window_low
 
+#: Words of a passage that is found inside other paragraphs.
+PASSAGE = 48
 _SEEDS = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
@@ -94,36 +97,44 @@ def banded(texts: DataFrame, rows: int, bands: int) -> DataFrame:
     return texts.mapInArrow(run, "key long, cls long, n int")
 
 
-def line_classes(texts: DataFrame, least: int = 16) -> DataFrame:
-    """(doc_id, paragraph, piece, n_words, cls): every line with words (piece 0), and the pieces of its content-defined cuts."""
+def line_classes(texts: DataFrame, passage: int = PASSAGE) -> DataFrame:
+    """(doc_id, paragraph, piece, n_words, cls): every line with words (piece 0), and sampled pieces of long lines.
+
+    A piece is half a passage long. Of each half passage of neighbouring pieces the one with the smallest hash is taken,
+    so that equal passages of `passage` words share one, whatever stands around them."""
+    half = passage // 2
+    low_bits = np.uint64((1 << 24) - 1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            ids = np.array([-1 if v is None else v for v in batch.column(0).to_pylist()], dtype=np.int64)
+            ids = batch.column(0).to_numpy()
             for row, data, units, first in groups(batch.column(1), lines=True):
                 words, at = unit_words(data, units, PLAIN)
                 owner = np.repeat(np.arange(len(first) - 1), np.diff(first))
-                out: tuple[list, ...] = ([], [], [], [], [])
-                stops = np.concatenate((mixed(words[:-1] * np.uint64(3) + words[1:]) % np.uint64(24) == 0, [True])) if len(words) else words > 0
+                size = np.diff(at)
+                long_grams = grams(words, half) if size.max(initial=0) >= passage else words[:0]
+                unit_of, piece, n_words, classes = [], [], [], []
                 for unit, values in enumerate(unit_grams(words, at)):
                     if not len(values):
                         continue
-                    a, b = int(at[unit]), int(at[unit + 1])
-                    who = int(owner[unit])
-                    found = [(0, b - a, set_key(distinct(values)))]
-                    if b - a > 2 * least:
-                        cuts = a + 1 + np.flatnonzero(stops[a : b - 1])
-                        if len(cuts):
-                            edges = np.concatenate(([a], cuts, [b]))
-                            for k in np.flatnonzero(np.diff(edges) >= least).tolist():
-                                part = words[edges[k] : edges[k + 1]]
-                                found.append((k + 1, len(part), set_key(mixed(part))))
-                    for piece, n, cls in found:
-                        for column, value in zip(out, (int(ids[row + who]), unit - int(first[who]), piece, n, cls)):
-                            column.append(value)
+                    unit_of.append(unit)
+                    piece.append(0)
+                    n_words.append(int(size[unit]))
+                    classes.append(set_key(distinct(values)))
+                    if size[unit] >= passage:
+                        own = long_grams[at[unit] : at[unit + 1] - half + 1]
+                        ranked = (own & ~low_bits) | (np.arange(len(own), dtype=np.uint64) & low_bits)
+                        place = (window_low(ranked, half) & low_bits).astype(np.int64)
+                        place = place[np.concatenate(([True], place[1:] != place[:-1]))]
+                        unit_of += [unit] * len(place)
+                        piece += (place + 1).tolist()
+                        n_words += [half] * len(place)
+                        classes += own[place].view(np.int64).tolist()
+                unit_of = np.array(unit_of, dtype=np.int64)
+                columns = (ids[row + owner[unit_of]], (unit_of - first[owner[unit_of]]).astype(np.int32), piece, n_words, classes)
                 types = (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64())
                 names = ["doc_id", "paragraph", "piece", "n_words", "cls"]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, types)], names)
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names)
 
     return texts.mapInArrow(run, "doc_id long, paragraph int, piece int, n_words int, cls long")
 

@@ -244,7 +244,7 @@ def test_licenses(spark):
         row = got[doc_id, len(words)]
         assert row["n_base"] == len(places) and row["base_labels"] == ",".join(sorted({x for _, x in places}))
         assert (row["first_word"], row["last_word"]) == ((min(places)[0], max(places)[0]) if places else (None, None))
-    assert got[50, 7]["labels"] == "cc-by,cc-by-nc" and "mit" in got[52, 95]["labels"] and got[53, 3]["labels"] == ""
+    assert got[50, 8]["labels"] == "cc-by,cc-by-nc" and "mit" in got[52, 95]["labels"] and got[53, 3]["labels"] == ""
     assert licenses.license_digest(empty(spark)).count() == 0
 
 
