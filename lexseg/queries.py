@@ -17,8 +17,6 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 LANG = "de"
-#: Fragments up to this length take the native decoders and recursive SQL; all take the Arrow decoder.
-SHORT = 200
 
 
 def query(name: str, sql: str | None = None):
@@ -175,20 +173,19 @@ def phrase_best(spark, d):
 
 FRAGS = rf"""
 frags AS (SELECT DISTINCT unnest(regexp_extract_all(array_to_string(words, ''), '\p{{L}}+|[0-9]+|[^\p{{L}}0-9]')) AS frag FROM sent WHERE doc_id % 10 >= 8),
-short AS (SELECT frag FROM frags WHERE length(frag) <= {SHORT}),
 longest AS (SELECT max(length(word)) AS m FROM cnt),
 lex AS (SELECT word, {COST} AS cost FROM cnt, tot),
 unk AS (SELECT CAST(round(1e6 * (ln(total) - ln(0.5))) AS BIGINT) AS cost FROM tot),
-starts AS (SELECT frag, unnest(range(0, length(frag))) AS s FROM short),
+starts AS (SELECT frag, unnest(range(0, length(frag))) AS s FROM frags),
 places AS (SELECT frag, s, unnest(range(1, least((SELECT m FROM longest), length(frag) - s) + 1)) AS k FROM starts),
 edge AS (SELECT frag, CAST(s AS INTEGER) AS s, CAST(s + k AS INTEGER) AS e, substr(frag, CAST(s + 1 AS BIGINT), k) AS word, coalesce(lex.cost, unk.cost) AS cost
   FROM places LEFT JOIN lex ON lex.word = substr(frag, CAST(s + 1 AS BIGINT), k), unk WHERE lex.cost IS NOT NULL OR k = 1)"""
 
 
-def short_edges(spark, d):
+def test_edges(spark, d):
     c = counts(spark, d).cache()
     total = lexicon.total_of(c)
-    frags = lattice.distinct_fragments(lattice.fragments(unspaced(corpus_lines(spark, d)[1]))).where(F.length("frag") <= SHORT)
+    frags = lattice.distinct_fragments(lattice.fragments(unspaced(corpus_lines(spark, d)[1])))
     unknown = total.select(F.round(1e6 * (F.ln("total") - F.ln(F.lit(0.5)))).cast("long").alias("cost"))
     longest = c.agg(F.max(F.length("word"))).first()[0] or 1
     return lattice.edges(frags, lexicon.with_cost(c, total), longest, unknown)
@@ -196,27 +193,22 @@ def short_edges(spark, d):
 
 @query("lattice_edges", f"WITH {TOK}, {FRAGS} SELECT frag, s, e, word, cost FROM edge")
 def lattice_edges(spark, d):
-    return short_edges(spark, d)
+    return test_edges(spark, d)
 
 
-WALK = """back AS (SELECT frag, length(frag) AS pos, state, []::VARCHAR[] AS words FROM full_state
-  UNION ALL SELECT frag, state[pos + 1] & 4095, state, list_prepend(substr(frag, CAST((state[pos + 1] & 4095) + 1 AS BIGINT), CAST(pos - (state[pos + 1] & 4095) AS BIGINT)), words) FROM back WHERE pos > 0)
-SELECT frag, array_to_string(words, ' ') AS words FROM back WHERE pos = 0"""
+def decoded(method: str):
+    """(frag, words) of every distinct fragment of the test lines."""
 
+    def run(spark, d):
+        train, test = corpus_lines(spark, d)
+        model = plans.learn(train, None, 1, width=False)
+        frags = lattice.distinct_fragments(lattice.fragments(unspaced(test)))
+        return decode.segmented_fragments(frags, model.lexicons["train"], model.unknown, method).select("frag", F.array_join("words", " ").alias("words"))
 
-@query(
-    "base_segment",
-    f"""WITH RECURSIVE {TOK}, {FRAGS},
-ends AS (SELECT frag, e, list({{'s': s, 'cost': cost}}) AS ways FROM edge GROUP BY frag, e),
-dp AS (SELECT frag, 0 AS pos, [0]::BIGINT[] AS state FROM short
-  UNION ALL SELECT dp.frag, dp.pos + 1, list_append(state, list_min(list_transform(ways, lambda w: (state[w.s + 1] - (state[w.s + 1] & 4095)) + w.cost * 16777216 + 4096 + w.s)))
-  FROM dp JOIN ends ON ends.frag = dp.frag AND ends.e = dp.pos + 1),
-full_state AS (SELECT frag, state FROM dp WHERE pos = length(frag)),
-{WALK}""",
-)
-def base_segment(spark, d):
-    """Native decoder, fragments of at most 200 characters in both engines."""
-    return decode.best_path(short_edges(spark, d)).select("frag", F.array_join("words", " ").alias("words"))
+    return run
+
+
+query("base_segment")(decoded("cheapest"))  # recursive SQL takes minutes; tests compare it with brute force
 
 
 @query("base_segment_arrow")
@@ -234,29 +226,29 @@ path AS (SELECT frag, e AS pos, word AS words, cost FROM tiny WHERE s = 0
 SELECT frag, words, cost FROM path WHERE pos = length(frag)""",
 )
 def all_paths_small(spark, d):
-    return decode.all_paths(short_edges(spark, d), 8).select("frag", F.array_join("words", " ").alias("words"), "cost")
+    return decode.all_paths(test_edges(spark, d), 8).select("frag", F.array_join("words", " ").alias("words"), "cost")
 
 
 @query(
     "longest_match",
     f"""WITH RECURSIVE {TOK}, {FRAGS}, jump AS (SELECT frag, s, max(e) AS e FROM edge GROUP BY frag, s),
-walk AS (SELECT frag, 0 AS pos, []::VARCHAR[] AS words FROM short
+walk AS (SELECT frag, 0 AS pos, []::VARCHAR[] AS words FROM frags
   UNION ALL SELECT w.frag, j.e, list_append(w.words, substr(w.frag, CAST(j.s + 1 AS BIGINT), CAST(j.e - j.s AS BIGINT))) FROM walk w JOIN jump j ON j.frag = w.frag AND j.s = w.pos)
 SELECT frag, array_to_string(words, ' ') AS words FROM walk WHERE pos = length(frag)""",
 )
 def longest_match(spark, d):
-    return decode.greedy_path(short_edges(spark, d)).select("frag", F.array_join("words", " ").alias("words"))
+    return decoded("forward")(spark, d)
 
 
 @query(
     "backward_match",
     f"""WITH RECURSIVE {TOK}, {FRAGS}, jump AS (SELECT frag, e, min(s) AS s FROM edge GROUP BY frag, e),
-walk AS (SELECT frag, CAST(length(frag) AS INTEGER) AS pos, []::VARCHAR[] AS words FROM short
+walk AS (SELECT frag, CAST(length(frag) AS INTEGER) AS pos, []::VARCHAR[] AS words FROM frags
   UNION ALL SELECT w.frag, j.s, list_prepend(substr(w.frag, CAST(j.s + 1 AS BIGINT), CAST(j.e - j.s AS BIGINT)), w.words) FROM walk w JOIN jump j ON j.frag = w.frag AND j.e = w.pos)
 SELECT frag, array_to_string(words, ' ') AS words FROM walk WHERE pos = 0""",
 )
 def backward_match(spark, d):
-    return decode.greedy_path(short_edges(spark, d), backward=True).select("frag", F.array_join("words", " ").alias("words"))
+    return decoded("backward")(spark, d)
 
 
 @query(
