@@ -107,15 +107,22 @@ def tested(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 
 def linked_classes(
-    lists: DataFrame, texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], percent: int, occurrences: int = 1
+    lists: DataFrame, texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], percent: int, occurrences: int = 0
 ) -> DataFrame:
     """lists (key, cls, n), each row once -> (cls, component) of every class that is linked with another.
 
-    occurrences: how many keys two linked classes of enough elements share at least."""
+    occurrences: keys are the n - T + occurrences first elements of a class of n in one order, T = ceil(percent n / 100); then
+    linked classes share more of them the more elements they need to have in common. 0: keys are of another kind."""
     near = F.expr(f"100 * least(n, m) >= {percent} * greatest(n, m)")
-    enough = F.expr(f"n_keys >= least({occurrences}, n)")
+    if occurrences:  # of what two classes have in common, no more than rest(larger size) lies beyond their keys
+        most, size = f"({percent} * {{0}} + 99) div 100", "greatest(n, m)"
+        rest = f"{most} - least({occurrences}, {most})".format(size)
+        in_common = f"({percent} * (n + m) + {99 + percent}) div {100 + percent}"
+        enough = F.expr(f"n_keys >= greatest(1, {in_common} - ({rest}))")
+    else:
+        enough = F.lit(True)
     shared_lists = checkpointed(lists)
-    often = shared_lists.groupBy("cls").agg(F.count("*").alias("n_keys"), F.max("n").alias("n")).where(enough)
+    often = shared_lists.groupBy("cls").agg(F.count("*").alias("n_keys"), F.max("n").alias("n")).where(F.expr(f"n_keys >= least({occurrences}, n)"))
     known = checkpointed(class_sets(texts, sets, key, often.select("cls")))
 
     pivots = shared_lists.groupBy("key").agg(F.min(F.struct("cls", "n")).alias("low"))
@@ -136,7 +143,7 @@ def linked_classes(
     fewer = open_lists.where("component <> top").select("key", F.col("cls").alias("x"), F.col("n").alias("m"), F.col("component").alias("other"))
     cross = open_lists.join(fewer, "key").where("component <> other and (component = top or cls < x)").where(near)
     cross = cross.groupBy(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b"))
-    cross = cross.agg(F.count("*").alias("n_keys"), F.min(F.least("n", "m")).alias("n")).where(enough).select("a", "b")
+    cross = cross.agg(F.count("*").alias("n_keys"), F.min(F.least("n", "m")).alias("n"), F.max(F.greatest("n", "m")).alias("m")).where(enough).select("a", "b")
     with arrow_batches(texts.sparkSession, 200):
         cross = checkpointed(tested(cross, known, percent))
     joined = cross.union(first.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b")))

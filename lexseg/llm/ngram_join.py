@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import arrow_batches, checkpointed, doc_texts
+from .frames import arrow_batches, checkpointed, doc_texts, release
 from .kernels import BLANK, counted, distinct, groups, set_key, unit_grams, unit_words
 from .linking import linked_classes
 
@@ -90,6 +90,7 @@ def graded(texts: DataFrame, least: int = 8) -> np.ndarray:
     rows = frequent(texts, least, buckets).toPandas()
     level = np.minimum(255, np.log2(rows["n"].to_numpy(dtype=float)) * 8).astype(np.uint8)
     np.maximum.at(table, rows["value"].to_numpy(dtype=np.int64) >> 8, level)
+    release(texts.sparkSession.sparkContext)
     return table
 
 
