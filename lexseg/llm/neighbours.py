@@ -164,7 +164,7 @@ def local_join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield scored(held.combine_chunks())
 
 
-def build(nodes: DataFrame, total: int, degree: int = 28, trees: int = 8, leaf: int = 1024, rounds: int = 6, seed: int = 7) -> DataFrame:
+def build(nodes: DataFrame, total: int, degree: int = 40, trees: int = 6, leaf: int = 1024, rounds: int = 5, seed: int = 7) -> DataFrame:
     """(node, others): the neighbour graph."""
     graph = checkpointed(best_edges(leaf_edges(nodes, total, trees, leaf, degree, seed), degree))
     for _ in range(rounds):
@@ -173,12 +173,12 @@ def build(nodes: DataFrame, total: int, degree: int = 28, trees: int = 8, leaf:
 
 
 def both_ways(graph: DataFrame, degree: int) -> DataFrame:
-    """graph with its edges in both directions, the best 2 * degree of a node."""
+    """graph with its edges in both directions, the best 1.5 * degree of a node."""
     forward = graph.select("node", F.explode("others").alias("o")).select("node", F.col("o.other").alias("other"), (-F.col("o.far")).alias("score"))
-    return best_edges(forward.union(forward.select("other", "node", "score")), 2 * degree)
+    return best_edges(forward.union(forward.select("other", "node", "score")), degree + degree // 2)
 
 
-def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 64, rounds: int = 8, entries: int = 16) -> DataFrame:
+def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 96, rounds: int = 8, entries: int = 16) -> DataFrame:
     """asked (query, short, start: a node or null) -> (query, node, score): the beam of each query."""
     fixed = nodes.orderBy(F.xxhash64("node")).limit(entries).select(F.col("node").alias("entry"))
     first = asked.where("start is not null").select("query", F.col("start").alias("node"))
@@ -221,7 +221,7 @@ def nearest(rows: DataFrame, id_col: str = "vec_id", vector_col: str = "embeddin
     nodes = checkpointed(nodes_of(fine, k + 1))
     total = nodes.count()
     graph = build(nodes, total, **options)
-    graph = checkpointed(both_ways(graph, options.get("degree", 28)))
+    graph = checkpointed(both_ways(graph, options.get("degree", 40)))
     ids = fine.select("id").where(F.col("id") % every == 0).distinct()
     own = checkpointed(query_nodes(fine, nodes, every))
     asked = own.select(F.col("node").alias("query"), "short", F.col("node").alias("start")).distinct()
