@@ -10,8 +10,8 @@ a parameter and a part of the plan, so nothing is shuffled but the counts of tem
 Base labels are phrases found word by word anywhere in the text.
 
 Defined cases: null and empty texts have no words and no labels; repeated rows give a row each; an empty table gives no
-rows; other columns are ignored; of several matching templates a block takes the one with the largest containment, then
-the most tokens, then the smallest label.
+rows; other columns are ignored; of several matching templates a block has a pair with each, and `matches` names the one
+with the largest containment, then the most tokens, then the smallest label.
 """
 
 from __future__ import annotations
@@ -60,8 +60,8 @@ def token_order(docs: DataFrame, templates: list[tuple[str, str]]) -> list[str]:
     return sorted(tokens, key=lambda w: (n.get(w, 0), w))
 
 
-def block_matches(line: Column, order: list[str], templates: list[tuple[str, str]], percent: int, block_words: int) -> Column:
-    """array<struct<share, size, label>>: the best template of each block of the line that has one."""
+def block_pairs(line: Column, order: list[str], templates: list[tuple[str, str]], percent: int, block_words: int) -> Column:
+    """array<array<struct<label, share, size>>>: every template over the threshold, by block of the line."""
     words = F.split(spaced(line), " ")
     half = block_words // 2
     blocks = F.when(F.size(words) <= block_words, F.array(words)).otherwise(
@@ -69,7 +69,7 @@ def block_matches(line: Column, order: list[str], templates: list[tuple[str, str
     )
     rank = {w: i for i, w in enumerate(order)}
 
-    def best(block: Column) -> Column:
+    def every(block: Column) -> Column:
         known = F.array_intersect(strings(order), block)  # in global order
         found = []
         for label, text in templates:
@@ -81,19 +81,25 @@ def block_matches(line: Column, order: list[str], templates: list[tuple[str, str
             room = 1 + F.least(F.lit(len(own)) - F.array_position(mine, first), F.size(known) - F.array_position(known, first))
             passes = F.arrays_overlap(known, strings(prefix)) & (F.size(known) >= need) & (room >= need)
             share = F.size(common) / F.lit(float(len(own)))
-            hit = F.struct(share.alias("share"), F.lit(len(own)).alias("size"), F.lit(label).alias("label"))
+            hit = F.struct(F.lit(label).alias("label"), share.alias("share"), F.lit(len(own)).alias("size"))
             found.append(F.when(passes & (F.size(common) >= need), hit))
-        every = F.array_compact(F.array(*found))
-        top = F.array_max(F.transform(every, lambda m: F.struct(m["share"], m["size"])))
-        return F.array_min(F.transform(F.filter(every, lambda m: F.struct(m["share"], m["size"]) == top), lambda m: F.struct(m["label"], m["share"], m["size"])))
+        return F.array_compact(F.array(*found))
 
-    return F.array_compact(F.transform(blocks, best))
+    return F.filter(F.transform(blocks, every), lambda pairs: F.size(pairs) > 0)
+
+
+def best(pairs: Column) -> Column:
+    """Of a block's pairs, the one with the largest (share, size), then the smallest label."""
+    top = F.array_max(F.transform(pairs, lambda m: F.struct(m["share"], m["size"])))
+    return F.array_min(F.filter(pairs, lambda m: F.struct(m["share"], m["size"]) == top))
 
 
 def scanned(
     docs: DataFrame, templates: list[tuple[str, str]] | None = None, percent: int = 80, block_words: int = 64
 ) -> DataFrame:
-    """Per row: doc_id, n_words, places of each phrase (n_base, first_word, last_word), base_labels, labels, score, matches."""
+    """Per row: doc_id, n_words, places of each phrase (n_base, first_word, last_word), base_labels, labels, score, pairs, matches.
+
+    pairs has every template of each block over the threshold, matches the best one of each block."""
     templates = TEMPLATES if templates is None else templates
     docs = doc_texts(docs).withColumn("body", spaced(F.col("text")))
     order = token_order(docs, templates)
@@ -115,8 +121,8 @@ def scanned(
         base.append(F.when(has, F.lit(label)))
     likely = F.rlike(body, F.lit("(?<![^ ])(?:" + "|".join(sorted(prefixes)) + ")(?![^ ])"))
     lines = F.split(F.col("text"), "\n")
-    found = F.flatten(F.transform(lines, lambda line: block_matches(line, order, templates, percent, block_words)))
-    empty = "array<struct<label:string,share:double,size:int>>"
+    found = F.flatten(F.transform(lines, lambda line: block_pairs(line, order, templates, percent, block_words)))
+    empty = "array<array<struct<label:string,share:double,size:int>>>"
     return docs.select(
         "doc_id",
         F.when(body == "", 0).otherwise(blanks(body) + 1).cast("long").alias("n_words"),
@@ -124,11 +130,11 @@ def scanned(
         F.least(*firsts).cast("long").alias("first_word"),
         F.greatest(*lasts).cast("long").alias("last_word"),
         F.array_sort(F.array_compact(F.array(*base))).alias("base_labels"),
-        F.when(likely, found).otherwise(F.array()).cast(empty).alias("matches"),
-    ).withColumns(
+        F.when(likely, found).otherwise(F.array()).cast(empty).alias("found"),
+    ).withColumns({"pairs": F.flatten("found"), "matches": F.transform("found", best)}).drop("found").withColumns(
         {
-            "labels": F.array_sort(F.array_union("base_labels", F.transform("matches", lambda m: m["label"]))),
-            "score": F.coalesce(F.array_max(F.transform("matches", lambda m: m["share"])), F.lit(0.0)),
+            "labels": F.array_sort(F.array_union("base_labels", F.transform("pairs", lambda m: m["label"]))),
+            "score": F.coalesce(F.array_max(F.transform("pairs", lambda m: m["share"])), F.lit(0.0)),
         }
     )
 

@@ -261,6 +261,23 @@ def test_license_join_is_exact(spark):
         assert got[doc_id] == ({min(f[2] for f in fits if f[:2] == top)} if fits else set())
 
 
+def test_license_join_returns_every_pair(spark):
+    rng = np.random.default_rng(4)
+    vocabulary = [f"t{k}" for k in range(12)]
+    templates = [(f"l{k}", " ".join(rng.choice(vocabulary, int(rng.integers(3, 8)), replace=False))) for k in range(6)]
+    rows = [(k, " ".join(rng.choice([*vocabulary, "x", "y"], int(rng.integers(1, 12))))) for k in range(120)]
+    got = {r["doc_id"]: r for r in licenses.scanned(docs_of(spark, rows), templates).collect()}
+    several = 0
+    for doc_id, text in rows:
+        shared = {label: (len(set(t.split()) & set(text.split())), len(t.split())) for label, t in templates}
+        want = {(label, n / size, size) for label, (n, size) in shared.items() if 100 * n >= 80 * size}
+        assert {tuple(m) for m in got[doc_id]["pairs"]} == want and set(got[doc_id]["labels"]) >= {w[0] for w in want}
+        several += len(want) > 1
+    assert several > 5
+    line = "Released under the MIT License or licensed under the Apache License, Version 2.0"
+    assert licenses.license_digest(docs_of(spark, [(1, line)])).first()["labels"] == "apache-2.0,mit"
+
+
 def test_pii(spark):
     text = "é a@b.cd_e@f.g 1.2.3.4.5.6.7.8 256.1.1.1 001.2.3.4 card 4111 1111 1111 1111, 4111-1111-1111-1112 call +1 (555) 123-4567 now"
     rows = [*ROWS, (60, text), (61, "x" * 20_000 + "@b.c"), (62, "1" * 20_000)]
