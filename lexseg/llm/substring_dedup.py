@@ -3,9 +3,9 @@
 Paragraphs are the lines of a text. `tune_bands` chooses rows and bands so that two paragraphs of the threshold's Jaccard
 similarity (5-word shingles) collide with at least the asked probability, for the fewest hash functions. Paragraphs that
 collide are joined and verified by exact Jaccard (linking.py), and classes of linked paragraphs are the clusters; in each
-cluster the first paragraph (smallest doc_id, then place) stays and the others are marked for removal. In paragraphs of
-`PASSAGE` words or more, sampled pieces that are equal elsewhere are reported, too, so that a passage inside different
-paragraphs is found wherever it begins.
+cluster the first paragraph (smallest doc_id, then place) stays and the others are marked for removal. Pieces sampled
+from the words of the whole text that are equal elsewhere are reported, too, so that a passage of `PASSAGE` words is found
+wherever it begins and wherever lines break; a piece has a row for each paragraph it touches.
 
 Defined cases: null and empty texts and lines without words give no rows; lines of fewer than 5 words are one shingle;
 repeated rows are copies of one another; empty tables give no rows; other columns are ignored.
@@ -97,13 +97,39 @@ def banded(texts: DataFrame, rows: int, bands: int) -> DataFrame:
     return texts.mapInArrow(run, "key long, cls long, n int")
 
 
+def sampled_pieces(words: np.ndarray, rows: np.ndarray, half: int) -> tuple[np.ndarray, np.ndarray]:
+    """Place and hash of pieces of `half` words: the lowest of each `half` neighbouring ones of a row, leftmost of equals.
+
+    rows has where each row's words begin, one entry more than rows."""
+    if len(words) < 2 * half - 1:
+        return np.zeros(0, dtype=np.int64), words[:0]
+    own = grams(words, half)
+    low_bits = np.uint64((1 << max(24, len(own).bit_length())) - 1)
+    low = window_low((own & ~low_bits) | np.arange(len(own), dtype=np.uint64), half)
+    end = np.repeat(rows[1:], np.diff(rows))[: len(low)]  # where the row of each window's first word ends
+    place = (low[np.arange(len(low)) + 2 * half - 1 <= end] & low_bits).astype(np.int64)
+    place = place[np.concatenate(([True], place[1:] != place[:-1]))] if len(place) else place
+    return place, own[place]
+
+
+def touched(place: np.ndarray, half: int, unit_of_word: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """First unit of each piece; for pieces over several units, these and the words in each; where each piece's begin."""
+    of = unit_of_word[place[:, None] + np.arange(half)]
+    new = np.ones(of.shape, dtype=bool)
+    new[:, 1:] = of[:, 1:] != of[:, :-1]
+    n, times = np.diff(np.append(np.flatnonzero(new), new.size)), new.sum(axis=1)
+    several = np.repeat(times > 1, times)
+    return of[:, 0], of[new][several], n[several], np.concatenate(([0], np.cumsum(np.where(times > 1, times, 0))))
+
+
 def line_classes(texts: DataFrame, passage: int = PASSAGE) -> DataFrame:
-    """(doc_id, paragraph, piece, n_words, cls): every line with words (piece 0), and sampled pieces of long lines.
+    """(doc_id, paragraph, piece, n_words, cls, parts): every line with words (piece 0), and sampled pieces of the texts.
 
     A piece is half a passage long. Of each half passage of neighbouring pieces the one with the smallest hash is taken,
-    so that equal passages of `passage` words share one, whatever stands around them."""
+    so that equal passages of `passage` words share one, whatever stands around them. Its number is the place of its
+    first word in the text, from 1; parts has the paragraphs and its words in each
+    if it touches several."""
     half = passage // 2
-    low_bits = np.uint64((1 << 24) - 1)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -112,37 +138,29 @@ def line_classes(texts: DataFrame, passage: int = PASSAGE) -> DataFrame:
                 words, at = unit_words(data, units, PLAIN)
                 owner = np.repeat(np.arange(len(first) - 1), np.diff(first))
                 size = np.diff(at)
-                long_grams = grams(words, half) if size.max(initial=0) >= passage else words[:0]
-                unit_of, piece, n_words, classes = [], [], [], []
-                for unit, values in enumerate(unit_grams(words, at)):
-                    if not len(values):
-                        continue
-                    unit_of.append(unit)
-                    piece.append(0)
-                    n_words.append(int(size[unit]))
-                    classes.append(set_key(distinct(values)))
-                    if size[unit] >= passage:
-                        own = long_grams[at[unit] : at[unit + 1] - half + 1]
-                        ranked = (own & ~low_bits) | (np.arange(len(own), dtype=np.uint64) & low_bits)
-                        place = (window_low(ranked, half) & low_bits).astype(np.int64)
-                        place = place[np.concatenate(([True], place[1:] != place[:-1]))]
-                        unit_of += [unit] * len(place)
-                        piece += (place + 1).tolist()
-                        n_words += [half] * len(place)
-                        classes += own[place].view(np.int64).tolist()
-                unit_of = np.array(unit_of, dtype=np.int64)
-                columns = (ids[row + owner[unit_of]], (unit_of - first[owner[unit_of]]).astype(np.int32), piece, n_words, classes)
+                whole = np.flatnonzero(size)
+                sets = [set_key(distinct(values)) for values in unit_grams(words, at) if len(values)]
+                place, hashes = sampled_pieces(words, at[first], half)
+                at_unit, unit, n, begin = touched(place, half, np.repeat(np.arange(len(size), dtype=np.int32), size))
+                unit_of = np.concatenate((whole, at_unit))
+                piece = np.concatenate((np.zeros(len(whole), dtype=np.int64), place - at[first][owner[at_unit]] + 1))
+                n_words = np.concatenate((size[whole], np.full(len(place), half)))
+                classes = np.concatenate((np.array(sets, dtype=np.int64), hashes.view(np.int64)))
+                parts = [pa.array((unit - first[owner[unit]]).astype(np.int32)), pa.array(n.astype(np.int32))]
+                offsets = np.concatenate((np.zeros(len(whole), dtype=np.int64), begin)).astype(np.int32)
+                parts = pa.ListArray.from_arrays(pa.array(offsets), pa.StructArray.from_arrays(parts, ["paragraph", "n_words"]))
+                columns = (ids[row + owner[unit_of]], unit_of - first[owner[unit_of]], piece, n_words, classes)
                 types = (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64())
-                names = ["doc_id", "paragraph", "piece", "n_words", "cls"]
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names)
+                names = ["doc_id", "paragraph", "piece", "n_words", "cls", "parts"]
+                yield pa.RecordBatch.from_arrays([*[pa.array(c).cast(t) for c, t in zip(columns, types)], parts], names)
 
-    return texts.mapInArrow(run, "doc_id long, paragraph int, piece int, n_words int, cls long")
+    return texts.mapInArrow(run, "doc_id long, paragraph int, piece int, n_words int, cls long, parts array<struct<paragraph: int, n_words: int>>")
 
 
 def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.999) -> DataFrame:
     """(doc_id, paragraph, piece, n_words, cluster_id, removed) of every paragraph or piece that has a like one elsewhere.
 
-    piece 0 is the whole paragraph. cluster_id names the cluster; removed is false for its first member."""
+    piece 0 is the whole paragraph; of others, n_words counts those in this paragraph. cluster_id names the cluster; removed is false for its first member."""
     texts = doc_texts(docs).where("doc_id is not null")
     rows, bands = tune_bands(percent / 100, recall)
     keys = banded(texts, rows, bands)
@@ -153,4 +171,6 @@ def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.99
     place = F.struct("doc_id", "paragraph", "piece")
     sizes = found.groupBy("cluster_id").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")
     out = found.join(sizes.select("cluster_id", "first"), "cluster_id")
-    return out.select("doc_id", "paragraph", "piece", "n_words", "cluster_id", (F.col("first") != place).alias("removed"))
+    one = F.array(F.struct("paragraph", "n_words"))
+    out = out.withColumns({"removed": F.col("first") != place, "part": F.explode(F.when(F.size("parts") > 0, F.col("parts")).otherwise(one))})
+    return out.select("doc_id", "part.paragraph", "piece", "part.n_words", "cluster_id", "removed")

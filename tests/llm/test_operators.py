@@ -175,6 +175,23 @@ def test_substring_dedup(spark):
     assert substring_dedup.repeated_paragraphs(empty(spark)).count() == 0
 
 
+def test_substring_dedup_across_lines(spark):
+    def broken(words, *at):
+        return "\n".join(" ".join(words[a:b]) for a, b in zip([0, *at], [*at, len(words)]))
+
+    passage = [f"p{k}" for k in range(50)]
+    rows = [(k, broken([f"a{k}x{n}" for n in range(30)] + passage + [f"b{k}x{n}" for n in range(30)], *at)) for k, at in enumerate([(43, 60), (37, 37, 53, 71), (20, 49, 66, 90)])]
+    rows.append((9, broken([f"c{n}" for n in range(200)], *range(7, 200, 7))))
+    got = substring_dedup.repeated_paragraphs(docs_of(spark, rows)).toPandas()
+    assert set(got["doc_id"]) == {0, 1, 2} and (got["piece"] > 0).all()
+    assert {g["n_words"].sum() for _, g in got.groupby(["doc_id", "piece"])} == {24}
+    for r in got.itertuples():
+        ends = np.cumsum([0, *[len(line.split()) for line in dict(rows)[r.doc_id].split("\n")]])
+        a, b = max(r.piece - 1, ends[r.paragraph]), min(r.piece + 23, ends[r.paragraph + 1])
+        assert r.n_words == b - a > 0 and r.piece > 30 and r.piece + 23 <= 80
+    assert set(got[~got["removed"]]["doc_id"]) == {0} and set(got[got["removed"]]["doc_id"]) == {1, 2}
+
+
 def suffix_brute(texts, width):
     seen = collections.Counter(t[i : i + width] for t in texts for i in range(len(t) - width + 1))
     out = []
