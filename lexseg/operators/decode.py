@@ -12,30 +12,34 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Bits of the packed state (cost, words, start); fragments of this decoder have under 4096 characters.
-STEP = 4096
-
 
 def best_path(edges: DataFrame) -> DataFrame:
-    """(frag, words), by higher-order functions over a fragment's edges; for fragments of a few hundred characters."""
+    """(frag, words), by higher-order functions over a fragment's edges; for fragments of any length.
+
+    The state of each prefix is (cost, words, start of the last word), compared in this order."""
     by_end = edges.groupBy("frag", "e").agg(F.collect_list(F.struct("s", "cost")).alias("into"))
     lists = by_end.groupBy("frag").agg(F.array_sort(F.collect_list(F.struct("e", "into"))).alias("ends"))
+    fields = "struct<cost:bigint,words:int,start:int>"
 
     def reach(state: Column, end: Column) -> Column:
-        ways = F.transform(end["into"], lambda w: (F.element_at(state, w["s"] + 1).bitwiseAND(F.lit(-STEP).cast("long")) + w["cost"] * STEP * STEP + STEP) + w["s"])
-        return F.concat(state, F.array(F.array_min(ways)))
+        def way(w: Column) -> Column:
+            before = F.element_at(state, w["s"] + 1)
+            return F.struct((before["cost"] + w["cost"]).alias("cost"), (before["words"] + 1).alias("words"), w["s"].alias("start")).cast(fields)
+
+        return F.concat(state, F.array(F.array_min(F.transform(end["into"], way))))
 
-    packed = lists.withColumn("state", F.aggregate("ends", F.array(F.lit(0).cast("long")), reach))
+    zero = F.struct(F.lit(0).alias("cost"), F.lit(0).alias("words"), F.lit(0).alias("start")).cast(fields)
+    reached = lists.withColumn("state", F.aggregate("ends", F.array(zero), reach))
 
     def back(done: Column, _: Column) -> Column:
         at = done["at"]
-        start = F.element_at("state", at + 1).bitwiseAND(F.lit(STEP - 1).cast("long")).cast("int")
+        start = F.element_at("state", at + 1)["start"]
         word = F.array(F.substring("frag", start + 1, at - start))
         return F.when(at > 0, F.struct(start.alias("at"), F.concat(word, done["words"]).alias("words"))).otherwise(done)
 
     first = F.struct(F.length("frag").alias("at"), F.array().cast("array<string>").alias("words"))
     words = F.aggregate(F.sequence(F.lit(1), F.length("frag")), first, back, lambda done: done["words"])
-    return packed.select("frag", words.alias("words"))
+    return reached.select("frag", words.alias("words"))
 
 
 def cheapest(frag: str, costs: dict[str, int], longest: int, unknown: int) -> list[str]:
@@ -93,11 +97,11 @@ def sent_lexicon(lexicon: DataFrame, most_words: int = 5_000_000):
     return lexicon.sparkSession.sparkContext.broadcast((costs, max(map(len, costs), default=1)))
 
 
-def segmented_fragments(frags: DataFrame, lexicon: DataFrame, unknown: int, method: str = "cheapest") -> DataFrame:
+def segmented_fragments(frags: DataFrame, lexicon: DataFrame, unknown: int, method: str = "cheapest", most_words: int = 5_000_000) -> DataFrame:
     """(frag, words) of distinct fragments of any length. method: cheapest, forward or backward.
 
-    A lexicon over the broadcast bound takes the join path (edges and best_path)."""
-    sent = sent_lexicon(lexicon)
+    A lexicon of more than `most_words` words takes the join path (edges and best_path)."""
+    sent = sent_lexicon(lexicon, most_words)
     if sent is None:
         from .lattice import edges
 

@@ -66,6 +66,18 @@ def test_cheapest_path_is_brute_force(text, counts):
         assert sum(costs.get(w, unknown) for w in way) >= best[0][0]
 
 
+def test_join_path_decodes_long_fragments(spark):
+    counts = {"a": 5, "ab": 3, "b": 2, "bab": 1, "c": 4}
+    costs = costs_of(counts, 20)
+    lex = spark.createDataFrame([(w, n, costs[w]) for w, n in counts.items()], "word string, n long, cost long")
+    texts = ["c" * 4100, "abbabc" * 720, "abcx"]
+    frags = spark.createDataFrame([(t,) for t in texts], "frag string")
+    for method in ("cheapest", "forward", "backward"):
+        sent = {r["frag"]: r["words"] for r in decode.segmented_fragments(frags, lex, 10**8, method).collect()}
+        joined = {r["frag"]: r["words"] for r in decode.segmented_fragments(frags, lex, 10**8, method, most_words=1).collect()}
+        assert joined == sent and joined["c" * 4100] == ["c"] * 4100
+
+
 def test_native_and_arrow_decoders_agree(spark):
     import random
 
