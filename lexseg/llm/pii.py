@@ -154,7 +154,9 @@ def with_spans(docs: DataFrame, window: int = 160, support: int = 3, disclosure:
     if some == 0:
         return docs.withColumn("term", none)
     docs = docs.join(F.broadcast(terms) if some <= 50_000 else terms, "doc_id", "left")
-    pattern = F.concat(F.lit(r"(?i)(?<![\p{L}\p{N}])(?:"), F.array_join("terms", "|"), F.lit(r")(?![\p{L}\p{N}])"))
+    # lower-casing makes two characters of İ only; (?iu) folds all others as single ones
+    folded = F.replace(F.array_join("terms", "|"), F.lit("i\u0307"), F.lit("(?:i\u0307|\u0130)"))
+    pattern = F.concat(F.lit(r"(?iu)(?<![\p{L}\p{N}])(?:"), folded, F.lit(r")(?![\p{L}\p{N}])"))
     return docs.withColumn("term", F.when(F.col("terms").isNotNull(), matches(F.col("text"), pattern)).otherwise(none)).drop("terms")
 
 

@@ -313,6 +313,20 @@ def test_pii(spark):
     assert pii.pii_spans(empty(spark)).count() == 0
 
 
+NAMES = ["Émilette", "Øystein", "Özilmann", "Иванова", "Γιώργος", "ZORBLATT"]
+
+
+def test_pii_terms_fold_all_letters(spark):
+    rows = [(k, f"unique{k} {name} wrote from zed{n}@corp.example about thing{k}") for n, name in enumerate(NAMES) for k in range(6 * n, 6 * n + 6)]
+    rows += [(100 + k, f"other{k} text that names nobody and goes on for row{k}") for k in range(60)]
+    got = {r["doc_id"]: r["spans"].split(",") for r in pii.pii_spans(docs_of(spark, rows)).collect()}
+    texts = {r["doc_id"]: r["text"] for r in pii.sanitised(docs_of(spark, rows)).collect()}
+    for n, name in enumerate(NAMES):
+        for k in range(6 * n, 6 * n + 6):
+            at = dict(rows)[k].index(name)
+            assert f"term:{at}:{at + len(name)}" in got[k] and name not in texts[k]
+
+
 def test_toxicity(spark):
     rng = np.random.default_rng(6)
     rows, labels = [], []
