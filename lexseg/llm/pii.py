@@ -1,21 +1,24 @@
 """Information-theoretic sanitisation of personal data, in DataFrame functions only.
 
-Protected entities are e-mail addresses, IPs, card and phone numbers. A term reveals an entity as far as it predicts it:
-over the corpus, PMI(term; entity) = log2(c(e,t) N / (c(e) n(t))), where c(e) counts the distinct contexts (`window`
-characters to each side) of the entity, c(e,t) those with the term, n(t) the documents with the term and N all documents.
-Its disclosure is PMI over the entity's own information log2(N / c(e)): 1 if the term never occurs without it. Terms over
-`disclosure` in at least `support` distinct contexts are spans of kind `term` in documents that name the entity.
-Sanitising generalises entities to their kind and removes such terms.
+Protected entities are e-mail addresses, IPs, card and phone numbers. Terms are runs of letters, marks and digits of any
+length. A term reveals an entity as far as it predicts it: over the corpus, PMI(term; entity) = log2(c(e,t) N / (c(e) n(t))),
+where c(e) counts the documents that name the entity, c(e,t) those that have the term outside the entity's mentions, n(t)
+the documents with the term and N all documents. Its disclosure is PMI over the entity's own information log2(N / c(e)):
+1 if the term never occurs without it. Terms over `disclosure` are spans of kind `term` in documents that name the entity
+if they share at least `support` documents of different texts with it, or `support` different surroundings of its
+mentions (`window` characters to each side). Sanitising generalises entities to their kind and removes such terms.
 
 Patterns are anchored so that a failed match isn't tried again inside the same run of characters, which keeps them
 linear; what they match is the same as without.
 
-Defined cases: null and empty texts have no spans; repeated rows are each scanned (and are one context); an empty table
+Defined cases: null and empty texts have no spans; repeated rows are each scanned and counted (and are one text of the support); an empty table
 gives no rows; other columns are ignored by `pii_spans` and returned by `sanitised`; spans of several kinds may overlap.
 """
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -31,7 +34,7 @@ PATTERNS = {
 }
 MARKS = {"email": "@", "phone": "+"}
 SPAN = "struct<start:bigint,end:bigint,value:string>"
-TERM = r"\p{L}{4,40}"
+TERM, NO_TERM = r"[\p{L}\p{M}\p{N}]+", r"[^\p{L}\p{M}\p{N}]+"
 
 
 def matches(text: Column, pattern: Column) -> Column:
@@ -103,37 +106,69 @@ def tagged(kind: str) -> Column:
     )
 
 
+def marked(docs: DataFrame) -> DataFrame:
+    """(doc_id, text, marks) of the documents with a protected match; marks: array<struct<entity, start, end>>."""
+    every = F.concat(*[tagged(kind) for kind in KINDS])
+    named = F.transform(every, lambda m: F.struct(identity(m["kind"], m["value"]).alias("entity"), m["start"].alias("start"), m["end"].alias("end")))
+    return with_entities(docs).select("doc_id", "text", named.alias("marks")).where(F.size("marks") > 0)
+
+
 def mentions(docs: DataFrame) -> DataFrame:
     """(doc_id, text, entity, start, end) of every protected match."""
-    every = F.concat(*[tagged(kind) for kind in KINDS])
-    found = with_entities(docs).select("doc_id", "text", F.explode(every).alias("m"))
-    return found.select("doc_id", "text", identity(F.col("m.kind"), F.col("m.value")).alias("entity"), "m.start", "m.end")
+    return marked(docs).select("doc_id", "text", F.explode("marks").alias("m")).select("doc_id", "text", "m.entity", "m.start", "m.end")
+
+
+def terms_of(text: Column) -> Column:
+    """The distinct terms of a lower-cased text."""
+    return F.array_distinct(F.regexp_extract_all(text, F.lit(TERM), F.lit(0)))
+
+
+def small_side(df: DataFrame, most: int = 100_000) -> DataFrame:
+    """df, broadcast if it has at most so many rows."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 
 
 def revealing_terms(docs: DataFrame, window: int = 160, support: int = 3, disclosure: float = 0.8) -> DataFrame:
-    """(entity, term, contexts, pmi, disclosure), lower-cased terms; counts are over all documents."""
+    """(entity, term, contexts, pmi, disclosure), lower-cased terms; counts are over all documents.
+
+    contexts: of the different texts and the different surroundings with both, the larger number."""
     docs = doc_texts(docs)
     left, right = F.greatest(F.col("start") - window, F.lit(0)), F.col("end") + window
-    around = F.concat(
+    around = F.lower(F.concat(
         F.substring("text", (left + 1).cast("int"), (F.col("start") - left).cast("int")), F.lit("\n"),
         F.substring("text", (F.col("end") + 1).cast("int"), (right - F.col("end")).cast("int")),
-    )
-    contexts = mentions(docs).select("entity", F.lower(around).alias("context")).distinct()
-    terms = F.array_distinct(F.regexp_extract_all("context", F.lit(rf"(?<![\p{{L}}\p{{N}}]){TERM}(?![\p{{L}}\p{{N}}])"), F.lit(0)))
-    contexts = checkpointed(contexts.select("entity", terms.alias("terms")))
-    both = contexts.select("entity", F.explode("terms").alias("term")).groupBy("entity", "term").agg(F.count("*").alias("c_et"))
-    both = both.where(F.col("c_et") >= support)
-    alone = contexts.groupBy("entity").agg(F.count("*").alias("c_e"))
-    pairs = checkpointed(both.join(alone, "entity"))
-    asked = pairs.select("term").distinct()
-    if asked.limit(100_001).count() <= 100_000:
-        asked = F.broadcast(asked)
-    words = docs.select(F.explode(F.array_distinct(F.split(F.lower("text"), r"[^\p{L}\p{N}]+"))).alias("term"))
+    ))
+    text_key = F.xxhash64(F.lower("text"))
+
+    # an entity in fewer texts and surroundings than the support has no term with enough
+    named = marked(docs).withColumn("text_key", text_key)
+    rows = named.select("text_key", F.explode(F.array_distinct(F.transform("marks", lambda m: m["entity"]))).alias("entity"))
+    texts = rows.groupBy("entity", "text_key").agg(F.count("*").alias("n"))
+    texts = texts.groupBy("entity").agg(F.sum("n").alias("c_e"), F.count("*").alias("texts"))
+    places = mentions(docs).select("entity", F.xxhash64(around).alias("near")).distinct().groupBy("entity").agg(F.count("*").alias("places"))
+    entities = checkpointed(texts.join(places, "entity").where(F.greatest("texts", "places") >= support).select("entity", "c_e"))
+    wanted = small_side(entities.select("entity"))
+
+    # the terms of whole texts, without the entity's own mentions
+    whole = named.select("text", "text_key", "marks", F.explode(F.array_distinct(F.transform("marks", lambda m: m["entity"]))).alias("entity")).join(wanted, "entity")
+    own = F.transform(F.filter("marks", lambda m: m["entity"] == F.col("entity")), lambda m: F.struct(m["start"], (-m["end"]).alias("back"), m["end"]))
+    rest = F.lower(redacted(F.col("text"), own, lambda _: F.lit("\n")))
+    both = whole.select("entity", "text_key", F.explode(terms_of(rest)).alias("term")).groupBy("entity", "term", "text_key").agg(F.count("*").alias("n"))
+    both = both.groupBy("entity", "term").agg(F.sum("n").alias("c_et"), F.count("*").alias("texts"))
+    # the terms near the mentions
+    near = mentions(docs).join(wanted, "entity").select("entity", around.alias("near")).distinct()
+    near = near.select("entity", F.explode(terms_of(F.col("near"))).alias("term")).groupBy("entity", "term").agg(F.count("*").alias("places"))
+    both = both.join(near.where(F.col("places") >= support), ["entity", "term"], "left")
+    both = both.withColumn("contexts", F.greatest("texts", "places")).where(F.col("contexts") >= support)
+    pairs = checkpointed(both.join(small_side(entities), "entity").select("entity", "term", "contexts", "c_et", "c_e"))
+
+    asked = small_side(pairs.select("term").distinct())
+    words = docs.select(F.explode(F.array_distinct(F.split(F.lower("text"), NO_TERM))).alias("term"))
     seen = words.groupBy("term").agg(F.count("*").alias("n_t")).join(asked, "term")
     total = docs.count()
     pmi = F.log2(F.col("c_et") * F.lit(float(total)) / (F.col("c_e") * F.greatest("n_t", "c_et")))
-    own = F.log2(F.lit(float(total)) / F.col("c_e"))
-    scored = pairs.join(seen, "term").select("entity", "term", F.col("c_et").alias("contexts"), pmi.alias("pmi"), (pmi / own).alias("disclosure"))
+    own_bits = F.log2(F.lit(float(total)) / F.col("c_e"))
+    scored = pairs.join(seen, "term").select("entity", "term", "contexts", pmi.alias("pmi"), (pmi / own_bits).alias("disclosure"))
     return scored.where(F.col("disclosure") >= disclosure)
 
 
@@ -156,7 +191,7 @@ def with_spans(docs: DataFrame, window: int = 160, support: int = 3, disclosure:
     docs = docs.join(F.broadcast(terms) if some <= 50_000 else terms, "doc_id", "left")
     # lower-casing makes two characters of İ only; (?iu) folds all others as single ones
     folded = F.replace(F.array_join("terms", "|"), F.lit("i\u0307"), F.lit("(?:i\u0307|\u0130)"))
-    pattern = F.concat(F.lit(r"(?iu)(?<![\p{L}\p{N}])(?:"), folded, F.lit(r")(?![\p{L}\p{N}])"))
+    pattern = F.concat(F.lit(r"(?iu)(?<![\p{L}\p{M}\p{N}])(?:"), folded, F.lit(r")(?![\p{L}\p{M}\p{N}])"))
     return docs.withColumn("term", F.when(F.col("terms").isNotNull(), matches(F.col("text"), pattern)).otherwise(none)).drop("terms")
 
 
@@ -174,14 +209,17 @@ def pii_spans(docs: DataFrame) -> DataFrame:
     )
 
 
-def redacted(text: Column, spans: Column) -> Column:
+def kind_label(m: Column) -> Column:
+    return F.when(m["kind"] == "term", "").otherwise(F.concat(F.lit("<"), m["kind"], F.lit(">")))
+
+
+def redacted(text: Column, spans: Column, label: Callable[[Column], Column] = kind_label) -> Column:
     """text with every span replaced by its label; of overlapping ones the first (then the longest) counts."""
     ordered = F.array_sort(spans)
     state = F.struct(F.lit(0).cast("bigint").alias("at"), F.lit("").alias("out"))
 
     def step(so_far: Column, m: Column) -> Column:
-        label = F.when(m["kind"] == "term", "").otherwise(F.concat(F.lit("<"), m["kind"], F.lit(">")))
-        new = F.concat(so_far["out"], F.substring(text, (so_far["at"] + 1).cast("int"), (m["start"] - so_far["at"]).cast("int")), label)
+        new = F.concat(so_far["out"], F.substring(text, (so_far["at"] + 1).cast("int"), (m["start"] - so_far["at"]).cast("int")), label(m))
         inside = m["start"] < so_far["at"]
         return F.struct(F.greatest(so_far["at"], m["end"]).alias("at"), F.when(inside, so_far["out"]).otherwise(new).alias("out"))
 

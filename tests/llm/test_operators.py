@@ -327,6 +327,20 @@ def test_pii_terms_fold_all_letters(spark):
             assert f"term:{at}:{at + len(name)}" in got[k] and name not in texts[k]
 
 
+def test_pii_terms_of_any_length_and_place(spark):
+    names = ["Kim", "Li", "李明", "सुनीता", "İnci", "A4711", "90210x"]
+    far = " ".join(f"the common word{n} goes on" for n in range(12))
+    assert len(far) > 200
+    rows = [(k, f"unique{k} {name} {far if n % 2 else 'wrote'} from zed{n}@corp.example row{k}") for n, name in enumerate(names) for k in range(6 * n, 6 * n + 6)]
+    rows += [(200 + k, f"somebody said Kims {'and li9 ' * (k % 2)}for row{k} {far}") for k in range(80)]
+    got = {r["doc_id"]: r for r in pii.pii_spans(docs_of(spark, rows)).collect()}
+    for n, name in enumerate(names):
+        for k in range(6 * n, 6 * n + 6):
+            at = dict(rows)[k].index(name)
+            assert f"term:{at}:{at + len(name)}" in got[k]["spans"].split(",") and got[k]["n_term"] == 1
+    assert all(got[200 + k]["spans"] == "" for k in range(80))
+
+
 def test_toxicity(spark):
     rng = np.random.default_rng(6)
     rows, labels = [], []
