@@ -4,8 +4,9 @@ Tokens are ordered globally by the number of documents that hold them, rarest fi
 tokens at containment t needs ceil(t k) of them in a block, so its k - ceil(t k) + 1 rarest tokens are its prefix: a
 block without one can't match (prefix filter). A block with fewer distinct words than needed can't (length filter); nor
 can one whose tokens after the first common one are too few (positional filter). What is left is counted exactly.
-Blocks are lines; a line of more than `block_words` words is read in windows of that many, half overlapping. Templates are
-a parameter and a part of the plan, so nothing is shuffled but the counts of template tokens.
+Blocks are lines, and windows over the words of a whole text of several lines, so that a notice may be wrapped. Windows,
+also those of longer lines, have `block_words` words, or twice those of the longest template if that is more, and overlap
+by half: a run of words up to half a window long, and one more, lies in one window. Templates are a parameter and a part of the plan, so nothing is shuffled but the counts of template tokens.
 
 Base labels are phrases found word by word anywhere in the text.
 
@@ -60,9 +61,8 @@ def token_order(docs: DataFrame, templates: list[tuple[str, str]]) -> list[str]:
     return sorted(tokens, key=lambda w: (n.get(w, 0), w))
 
 
-def block_pairs(line: Column, order: list[str], templates: list[tuple[str, str]], percent: int, block_words: int) -> Column:
-    """array<array<struct<label, share, size>>>: every template over the threshold, by block of the line."""
-    words = F.split(spaced(line), " ")
+def block_pairs(words: Column, order: list[str], templates: list[tuple[str, str]], percent: int, block_words: int) -> Column:
+    """array<array<struct<label, share, size>>>: every template over the threshold, by block of these words."""
     half = block_words // 2
     blocks = F.when(F.size(words) <= block_words, F.array(words)).otherwise(
         F.transform(F.sequence(F.lit(1), F.greatest(F.lit(1), F.size(words) - half), F.lit(half)), lambda at: F.slice(words, at, block_words))
@@ -120,8 +120,10 @@ def scanned(
         lasts.append(F.when(has, blanks(F.left(around, F.length(around) - back - len(phrase))) - 1))
         base.append(F.when(has, F.lit(label)))
     likely = F.rlike(body, F.lit("(?<![^ ])(?:" + "|".join(sorted(prefixes)) + ")(?![^ ])"))
-    lines = F.split(F.col("text"), "\n")
-    found = F.flatten(F.transform(lines, lambda line: block_pairs(line, order, templates, percent, block_words)))
+    block_words = max([block_words, *[2 * len(text.split()) for _, text in templates]])
+    lines = F.transform(F.split(F.col("text"), "\n"), lambda line: F.split(spaced(line), " "))
+    whole = F.when(F.contains(F.col("text"), F.lit("\n")), F.array(F.split(body, " "))).otherwise(F.array().cast("array<array<string>>"))
+    found = F.flatten(F.transform(F.concat(lines, whole), lambda words: block_pairs(words, order, templates, percent, block_words)))
     empty = "array<array<struct<label:string,share:double,size:int>>>"
     return docs.select(
         "doc_id",

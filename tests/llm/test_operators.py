@@ -313,6 +313,25 @@ def test_pii(spark):
     assert pii.pii_spans(empty(spark)).count() == 0
 
 
+def test_licenses_across_lines(spark):
+    notices = dict(licenses.TEMPLATES)
+
+    def wrapped(text, width):
+        words = text.split()
+        return "\n".join(" * " + " ".join(words[k : k + width]) for k in range(0, len(words), width))
+
+    rows, want = [], []
+    for n, label in enumerate(["mit-text", "bsd", "gpl-notice", "mpl-2.0"]):
+        rows += [(10 * n + at, f"// file {at}\n" + "code line\n" * 7 * at + wrapped(notices[label], 8) + "\nend" * 40) for at in range(6)]
+        want += [(10 * n + at, label) for at in range(6)]
+    rows += [(90, "x y\nreleased under the\nMIT license\nz"), (91, "released\n" + "w " * 80 + "\nunder the\nlicense")]
+    got = {r["doc_id"]: r["labels"].split(",") for r in licenses.license_digest(docs_of(spark, rows)).collect()}
+    assert all(label in got[k] for k, label in want) and got[90] == ["mit"] and got[91] == [""]
+    long = " ".join(f"t{k}" for k in range(100))
+    rows = [(k, "x " * at + long + " y" * 200) for k, at in enumerate((0, 31, 64, 99, 150))] + [(9, "x\n" * 45 + wrapped(long, 9))]
+    assert all(r["labels"] == ["long"] for r in licenses.scanned(docs_of(spark, rows), [("long", long)]).collect())
+
+
 NAMES = ["Émilette", "Øystein", "Özilmann", "Иванова", "Γιώργος", "ZORBLATT"]
 
 
