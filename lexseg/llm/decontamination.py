@@ -25,8 +25,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .frames import doc_texts
-from .kernels import shared
-from .words import SHINGLE, grams, plain_words, word_hashes
+from .kernels import SHINGLE, grams, shared
+from .words import plain_words, word_hashes
 
 PAIRS = "doc_id long, item_id long, item_shingles long, shared_shingles long, containment double, size_class int"
 

@@ -1,8 +1,9 @@
 """Word and shingle hashing of whole Arrow text columns in numpy, without a Python object per word.
 
-A word's hash is the sum of its bytes' random values times powers of an odd base, modulo 2^64, from a running sum over
-the column; it doesn't depend on where the word stands. Memory is bounded by the segment (256 KB of text at a time) and
-the group of rows (a few MB), except that one text's own words are held together.
+A word's hash is multilinear: the sum, modulo 2^64, of its bytes' random values times random odd factors of their places
+in the word. The sums come from one running sum over the column. Unlike powers of a base, independent factors have no
+structure that words can cancel. Memory is bounded by the segment (256 KB of text at a time) and the group of rows (a few
+MB), except that one text's own words are held together.
 """
 
 from __future__ import annotations
@@ -15,7 +16,6 @@ import xxhash
 
 SHINGLE = 5
 SEGMENT, GROUP = 1 << 18, 1 << 21
-_BASE = 0x9E3779B97F4A7C17
 _STEP, _MIX, _SHIFT = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93), np.uint64(32)
 _LOWER = np.array([b + 32 if 65 <= b <= 90 else b for b in range(256)], dtype=np.uint8)
 _VALUES = np.array([xxhash.xxh3_64_intdigest(bytes([b])) for b in range(256)], dtype=np.uint64)[_LOWER]
@@ -23,23 +23,15 @@ _VALUES = np.array([xxhash.xxh3_64_intdigest(bytes([b])) for b in range(256)], d
 BLANK = np.isin(np.arange(256), [32, 9, 10, 11, 12, 13])
 #: Cut at every ASCII byte that is neither letter nor digit.
 PLAIN = np.array([b < 128 and not chr(b).isalnum() for b in range(256)])
-_powers: list[np.ndarray] = []
+_factors: list[np.ndarray] = []
 
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the base and of its inverse."""
-    if not _powers or len(_powers[0]) < n:
-        size = max(n, SEGMENT + 4096)
-        _powers[:] = []
-        for base in (_BASE, pow(_BASE, -1, 1 << 64)):
-            out = np.empty(size, dtype=np.uint64)
-            out[0], have = 1, 1
-            while have < size:
-                more = min(have, size - have)
-                out[have : have + more] = out[:more] * np.uint64(pow(base, have, 1 << 64))
-                have += more
-            _powers.append(out)
-    return _powers[0], _powers[1]
+def factors(n: int) -> np.ndarray:
+    """Random odd factors of the first n places of a word."""
+    if not _factors or len(_factors[0]) < n:
+        places = np.arange(1, max(n, SEGMENT + 4096) + 1, dtype=np.uint64)
+        _factors[:] = [mixed(mixed(places * _STEP) + _MIX) | np.uint64(1)]
+    return _factors[0]
 
 
 def segment_words(data: np.ndarray, breaks: np.ndarray, cut: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -52,9 +44,13 @@ def segment_words(data: np.ndarray, breaks: np.ndarray, cut: np.ndarray) -> tupl
     after = np.concatenate((inside[1:], [False]))
     starts = np.flatnonzero(inside & (edge[:-1] | ~before))
     ends = np.flatnonzero(inside & (edge[1:] | ~after)) + 1
-    up, down = powers(len(data))
-    total = np.concatenate((np.zeros(1, dtype=np.uint64), np.cumsum(_VALUES[data] * up[: len(data)], dtype=np.uint64)))
-    return starts, (total[ends] - total[starts]) * down[starts]
+    if not len(starts):
+        return starts, np.zeros(0, dtype=np.uint64)
+    began = np.zeros(len(data), dtype=np.int64)
+    began[starts] = starts
+    place = np.arange(len(data)) - np.maximum.accumulate(began)
+    total = np.concatenate((np.zeros(1, dtype=np.uint64), np.cumsum(_VALUES[data] * factors(len(data))[place], dtype=np.uint64)))
+    return starts, total[ends] - total[starts]
 
 
 def unit_words(data: np.ndarray, offsets: np.ndarray, cut: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

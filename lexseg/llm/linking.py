@@ -1,14 +1,20 @@
-"""Links between sets that share a key, and the classes they form, without emitting all pairs of a group.
-
-A class is a distinct set of shingles under its 64-bit key; copies are one class. Sets that may be similar share a key
-(a posting). The pairs of a key's list are tested in two rounds:
-
-1. every class with the smallest class of its lists (one pair a class), which joins most groups of near copies;
-2. in each list, members outside the list's largest component with all members of other components; only pairs that
-   meet in as many lists as linked sets must.
-
-A pair that no round tests has both ends in one component already, so components are exactly those of all pairs.
-Tests compare whole sets; sets travel only for classes in a pair (by a bitmap of fixed size that drops the others early).
+"""Links between sets of hashes and the classes they form, without emitting all pairs of a group.
+
+A class is a distinct set under its 64-bit key; copies are one class. Two classes of n and m elements can only reach a
+Jaccard similarity of t if they share o = ceil(t (n + m) / (1 + t)) elements. In one global order of the elements, the
+first common one then stands among the first n - o + 1 of the one and the first m - o + 1 of the other class. A posting
+(key, cls, n, at) says that an element is the at-th (from 0) of its class; two postings of a key are a candidate pair
+only if both places fit the two sizes (`may_link`), so texts that are close to a common model but too far from each other
+rarely meet. `prefix_links` tests the candidates in two rounds:
+
+1. every class with one pivot: of the lists' most central members (those with the largest share of their postings in
+   lists of several classes) the one met most often. One pair a class; it joins most groups of near copies;
+2. in each list, members outside the list's largest component with members of other components.
+
+A candidate pair that no round tests has both ends in one component, so components are exactly those of all links.
+`bucket_links` does the same for lists of another kind (bands), where only small lists are paired and crowded ones are
+finished by `prefix_links`. Tests compare whole sets; sets travel only for classes in a candidate pair (a bitmap of fixed
+size drops the others early).
 """
 
 from __future__ import annotations
@@ -18,10 +24,11 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .frames import arrow_batches, checkpointed
+from .frames import arrow_batches, checkpointed, release
 from .graph import Forest, components
 from .kernels import shared
 
@@ -60,7 +67,7 @@ def bitmap_of(classes: DataFrame) -> np.ndarray:
 
 
 def class_sets(texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], wanted: DataFrame) -> DataFrame:
-    """(cls, hashes) of the wanted classes, one row each, from another scan of texts (doc_id, text)."""
+    """(cls, hashes) of the wanted classes and of few others, one row each, from another scan of texts (doc_id, text)."""
     bitmap = texts.sparkSession.sparkContext.broadcast(bitmap_of(wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -83,7 +90,7 @@ def class_sets(texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], w
             yield pa.RecordBatch.from_arrays([pa.array(classes, pa.int64()), pa.array(blobs, pa.binary())], names=["cls", "hashes"])
 
     found = texts.mapInArrow(run, "cls long, hashes binary")
-    return found.groupBy("cls").agg(F.first("hashes").alias("hashes"))
+    return checkpointed(found.groupBy("cls").agg(F.first("hashes").alias("hashes")))
 
 
 def tested(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -103,48 +110,121 @@ def tested(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     a = sets.select(F.col("cls").alias("a"), F.col("hashes").alias("of_a"))
     b = sets.select(F.col("cls").alias("b"), F.col("hashes").alias("of_b"))
-    return pairs.join(a, "a").join(b, "b").select("a", "b", "of_a", "of_b").mapInArrow(run, "a long, b long")
+    with arrow_batches(pairs.sparkSession, 200):
+        return checkpointed(pairs.join(a, "a").join(b, "b").select("a", "b", "of_a", "of_b").mapInArrow(run, "a long, b long"))
 
 
-def linked_classes(
-    lists: DataFrame, texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], percent: int, occurrences: int = 0
-) -> DataFrame:
-    """lists (key, cls, n), each row once -> (cls, component) of every class that is linked with another.
+def overlap(percent: int) -> str:
+    """SQL for the elements that classes of n and m must share."""
+    return f"(({percent} * (n + m) + {99 + percent}) div {100 + percent})"
 
-    occurrences: keys are the n - T + occurrences first elements of a class of n in one order, T = ceil(percent n / 100); then
-    linked classes share more of them the more elements they need to have in common. 0: keys are of another kind."""
-    near = F.expr(f"100 * least(n, m) >= {percent} * greatest(n, m)")
-    if occurrences:  # of what two classes have in common, no more than rest(larger size) lies beyond their keys
-        most, size = f"({percent} * {{0}} + 99) div 100", "greatest(n, m)"
-        rest = f"{most} - least({occurrences}, {most})".format(size)
-        in_common = f"({percent} * (n + m) + {99 + percent}) div {100 + percent}"
-        enough = F.expr(f"n_keys >= greatest(1, {in_common} - ({rest}))")
-    else:
-        enough = F.lit(True)
-    shared_lists = checkpointed(lists)
-    often = shared_lists.groupBy("cls").agg(F.count("*").alias("n_keys"), F.max("n").alias("n")).where(F.expr(f"n_keys >= least({occurrences}, n)"))
-    known = checkpointed(class_sets(texts, sets, key, often.select("cls")))
-
-    pivots = shared_lists.groupBy("key").agg(F.min(F.struct("cls", "n")).alias("low"))
-    pivots = pivots.select("key", F.col("low.cls").alias("b"), F.col("low.n").alias("m"))
-    star = shared_lists.join(pivots, "key").where(F.col("cls") != F.col("b")).where(near)
+
+def prefix_size(n: int, percent: int) -> int:
+    """How many first elements of a class of n can be the first one shared with some linked class."""
+    return n - -(-percent * n // 100) + 1
+
+
+def may_link(percent: int) -> Column:
+    """Whether postings (n, at) and (m, bt) of one key can be the first common element of linked classes."""
+    o = overlap(percent)
+    return F.expr(f"{o} <= least(n - at, m - bt)")
+
+
+def prefix_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
+    """lists (key, cls, n, at), each row once -> (cls, component) of every class that is linked with another.
+
+    at < prefix_size(n). fetch: (cls) -> (cls, hashes) of these classes, one row each."""
+    spark = lists.sparkSession
+    several = lists.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
+    lists = checkpointed(lists.join(several, "key"))
+    few = f"max(n) - ({percent} * max(n) + 99) div 100 + 1"
+    rank = lists.groupBy("cls").agg((F.count("*") / F.expr(few)).alias("rank"))
+    pivots = lists.join(rank, "cls").groupBy("key").agg(F.max(F.struct("rank", "cls", "n", "at")).alias("p"))
+    pivots = pivots.select("key", F.col("p.cls").alias("b"), F.col("p.n").alias("m"), F.col("p.at").alias("bt"))
+    star = lists.join(pivots, "key").where(F.col("cls") != F.col("b")).where(may_link(percent))
     star = star.groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
-    star = star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select("a", "most.b")
-    with arrow_batches(texts.sparkSession, 200):
-        star = checkpointed(tested(star, known, percent))
-    first = components(star).select(F.col("node").alias("cls"), "component")
+    star = checkpointed(star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select("a", "most.b"))
+    links = tested(star, fetch(ends(star)), percent)
+    first = components(links).select(F.col("node").alias("cls"), "component")
+
+    members = lists.join(first, "cls", "left").select("key", "cls", "n", "at", F.coalesce("component", "cls").alias("component"))
+    cross = checkpointed(open_pairs(members, may_link(percent)))
+    joined = tested(cross, fetch(ends(cross)), percent).union(links)
+    del members, lists
+    found = checkpointed(joined)
+    release(spark.sparkContext)
+    return components(found).select(F.col("node").alias("cls"), "component")
+
+
+def ends(pairs: DataFrame) -> DataFrame:
+    """The classes (cls) of pairs (a, b)."""
+    return pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
 
-    members = shared_lists.join(first, "cls", "left")
-    members = checkpointed(members.select("key", "cls", "n", F.coalesce("component", "cls").alias("component")))
+
+def open_pairs(members: DataFrame, fits: Column) -> DataFrame:
+    """members (key, cls, n, at, component) -> pairs (a, b) of a list in different components that fit, each once."""
+    members = checkpointed(members)
     sizes = members.groupBy("key", "component").agg(F.count("*").alias("size"))
     largest = sizes.groupBy("key").agg(F.max(F.struct("size", "component")).alias("top"), F.count("*").alias("parts"))
     largest = largest.where("parts > 1").select("key", F.col("top.component").alias("top"))
     open_lists = members.join(largest, "key")
-    fewer = open_lists.where("component <> top").select("key", F.col("cls").alias("x"), F.col("n").alias("m"), F.col("component").alias("other"))
-    cross = open_lists.join(fewer, "key").where("component <> other and (component = top or cls < x)").where(near)
-    cross = cross.groupBy(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b"))
-    cross = cross.agg(F.count("*").alias("n_keys"), F.min(F.least("n", "m")).alias("n"), F.max(F.greatest("n", "m")).alias("m")).where(enough).select("a", "b")
-    with arrow_batches(texts.sparkSession, 200):
-        cross = checkpointed(tested(cross, known, percent))
-    joined = cross.union(first.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b")))
+    fewer = open_lists.where("component <> top").select("key", F.col("cls").alias("x"), F.col("n").alias("m"), F.col("at").alias("bt"), F.col("component").alias("other"))
+    cross = open_lists.join(fewer, "key").where("component <> other and (component = top or cls < x)").where(fits)
+    return cross.select(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b")).distinct()
+
+
+def spelled(sets: DataFrame) -> DataFrame:
+    """(cls, hashes) -> (key, cls, n), a row for each element."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for cls, blob in zip(batch.column(0).to_pylist(), batch.column(1)):
+                keys = np.frombuffer(blob.as_buffer(), dtype=np.int64)
+                for at in range(0, len(keys), 100_000):
+                    part = keys[at : at + 100_000]
+                    columns = [pa.array(part), pa.array(np.full(len(part), cls, dtype=np.int64)), pa.array(np.full(len(part), len(keys), dtype=np.int32))]
+                    yield pa.RecordBatch.from_arrays(columns, names=["key", "cls", "n"])
+
+    return sets.select("cls", "hashes").mapInArrow(run, "key long, cls long, n int")
+
+
+def rarest_first(elements: DataFrame, percent: int) -> DataFrame:
+    """(key, cls, n) of all elements of some classes -> postings (key, cls, n, at) of their prefixes, rarest elements first."""
+    often = elements.groupBy("key").agg(F.count("*").alias("df")).where("df > 1")
+    graded = elements.join(often, "key", "left").withColumn("df", F.coalesce("df", F.lit(1)))
+    at = F.row_number().over(W.partitionBy("cls").orderBy("df", "key")) - 1
+    placed = graded.withColumn("at", at).where(F.expr(f"at <= n - ({percent} * n + 99) div 100"))
+    return placed.select("key", "cls", "n", F.col("at").cast("int").alias("at"))
+
+
+def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int, crowd: int = 16) -> DataFrame:
+    """lists (key, cls, n) of buckets, each row once -> (cls, component) of every class that is linked with another.
+
+    In buckets of up to `crowd` classes all pairs are tested that their sizes allow. In larger ones every class is tested
+    with one pivot, the bucket's member in most crowded buckets; classes of crowded buckets that still are in several
+    components are finished by an exact prefix join among themselves."""
+    spark = lists.sparkSession
+    near = F.expr(f"100 * least(n, m) >= {percent} * greatest(n, m)")
+    sizes = lists.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
+    lists = checkpointed(lists.join(sizes, "key").select("key", "cls", "n", (F.col("size") > crowd).alias("crowded")))
+    small, big = lists.where("not crowded"), lists.where("crowded").select("key", "cls", "n")
+    other = small.select("key", F.col("cls").alias("b"), F.col("n").alias("m"))
+    pairs = small.join(other, "key").where("cls < b").where(near).select(F.col("cls").alias("a"), "b").distinct()
+    rank = big.groupBy("cls").agg(F.count("*").alias("rank"))
+    pivots = big.join(rank, "cls").groupBy("key").agg(F.max(F.struct("rank", "cls", "n")).alias("p"))
+    pivots = pivots.select("key", F.col("p.cls").alias("b"), F.col("p.n").alias("m"))
+    star = big.join(pivots, "key").where(F.col("cls") != F.col("b")).where(near).groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
+    star = star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select(F.least("a", "most.b").alias("a"), F.greatest("a", "most.b").alias("b"))
+    pairs = checkpointed(pairs.union(star).distinct())
+    links = tested(pairs, fetch(ends(pairs)), percent)
+    first = components(links).select(F.col("node").alias("cls"), "component")
+
+    members = big.join(first, "cls", "left").select("key", "cls", F.coalesce("component", "cls").alias("component"))
+    split = members.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
+    rest = checkpointed(members.join(split, "key").select("cls").distinct())
+    sets = checkpointed(fetch(rest).join(rest, "cls"))
+    more = prefix_links(checkpointed(rarest_first(spelled(sets), percent)), lambda asked: sets.join(asked, "cls"), percent)
+    joined = checkpointed(links.union(more.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b"))))
+    del lists, small, big, members, sets
+    release(spark.sparkContext)
     return components(joined).select(F.col("node").alias("cls"), "component")

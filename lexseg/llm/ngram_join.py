@@ -1,9 +1,10 @@
 """N-gram Jaccard join by T-occurrence search in the manner of DivideSkip.
 
 A document of n distinct shingles can only link with one that holds T = ceil(t n) of them. Its lists are divided: of the
-n inverted lists, the T - 3 longest are never merged; the n - T + 3 shortest are, so that a partner is met in at least 3
-short ones (all orders being the same). Short lists are merged by Spark's sort on the shingle; the long ones are skipped
-and replaced by binary probes of the shingles in the candidate's sorted set, which count the whole overlap exactly.
+n inverted lists, the T - 1 longest are never merged; the n - T + 1 shortest are, so that a partner is met in one of them
+at least. Short lists are merged by Spark's sort on the shingle; the long ones are skipped and replaced by binary probes
+of the shingles in the candidate's sorted set, which count the whole overlap exactly. A short list carries the place of
+its shingle in the document's order, which rules out partners whose size asks for more shared shingles than are left.
 
 List lengths: document frequencies of all shingles are counted over all documents, in 32-bit hash classes, and the
 frequent ones graded in a table of fixed size; any grading gives right results, a good one keeps long lists out. Lists of
@@ -12,7 +13,7 @@ linking.py tests the pairs of the short lists without emitting all pairs of a li
 
 Defined cases: null or empty text has no shingle and links with nothing, its component is its own id; fewer than 5 words
 are one shingle; repeated texts (and rows) are one class; a repeated doc_id gives a row each time; an empty table gives
-no rows; other columns are ignored (`one_of_each` returns them). Sets are held as 64-bit hashes.
+no rows; other columns, of whatever name, are ignored (`one_of_each` returns them). Sets are held as 64-bit hashes.
 """
 
 from __future__ import annotations
@@ -27,10 +28,10 @@ from pyspark.sql import functions as F
 
 from .frames import arrow_batches, checkpointed, doc_texts, release
 from .kernels import BLANK, counted, distinct, groups, set_key, unit_grams, unit_words
-from .linking import linked_classes
+from .linking import class_sets, prefix_links, prefix_size
 
 GRADES, MOST_GRADED = 1 << 24, 1 << 20
-SHARED, PARTS = 3, 64
+PARTS = 64
 
 
 def doc_sets(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray]]:
@@ -95,8 +96,8 @@ def graded(texts: DataFrame, least: int = 8) -> np.ndarray:
 
 
 def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
-    """(key, cls, n, part): each class's short lists, part 0 or, for graded shingles, 1 to PARTS by class; and a row
-    (doc_id, cls, n, -1) for each document, cls null for an empty set."""
+    """(key, cls, n, at, part): each class's short lists, part 0 or, for graded shingles, 1 to PARTS by class; and a row
+    (doc_id, cls, n, 0, -1) for each document, cls null for an empty set."""
     places = np.flatnonzero(grades)
     sent = texts.sparkSession.sparkContext.broadcast((places.astype(np.uint32), grades[places]))
 
@@ -104,7 +105,7 @@ def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
         table, seen = np.zeros(GRADES, dtype=np.uint8), set()
         table[sent.value[0]] = sent.value[1]
         for batch in batches:
-            keys, parts, classes, sizes = [], [], [], []
+            keys, places, parts, classes, sizes = [], [], [], [], []
             own, counts = [None] * len(batch), np.zeros(len(batch), dtype=np.int32)
             for row, _, values in doc_sets(batch.column(1)):
                 cls, n = set_key(values), len(values)
@@ -114,11 +115,11 @@ def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
                 seen.add(cls)
                 if len(seen) > 200_000:
                     seen.clear()
-                need = -(-percent * n // 100)
-                few = n - need + min(SHARED, need)
+                few = prefix_size(n, percent)
                 grade = table[(values >> np.uint64(40)).astype(np.int64)]
                 short = np.argsort(grade, kind="stable")[:few]
                 keys.append(values[short])
+                places.append(np.arange(few, dtype=np.int32))
                 parts.append(np.where(grade[short] > 0, 1 + cls % PARTS, 0).astype(np.int32))
                 classes.append(cls)
                 sizes.append(n)
@@ -127,15 +128,15 @@ def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
                 pa.array(np.concatenate(keys).view(np.int64) if keys else np.zeros(0, dtype=np.int64)),
                 pa.array(np.repeat(np.array(classes, dtype=np.int64), lengths)),
                 pa.array(np.repeat(np.array(sizes, dtype=np.int32), lengths)),
-                pa.array(np.concatenate(parts) if parts else np.zeros(0, dtype=np.int32)),
+                *[pa.array(np.concatenate(c) if c else np.zeros(0, dtype=np.int32)) for c in (places, parts)],
             ]
-            names = ["key", "cls", "n", "part"]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.int64()), pa.array(counts), pa.array(np.full(len(batch), -1, dtype=np.int32))], names=names)
+            names, none = ["key", "cls", "n", "at", "part"], np.zeros(len(batch), dtype=np.int32)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(own, pa.int64()), pa.array(counts), pa.array(none), pa.array(none - 1)], names=names)
             whole = pa.RecordBatch.from_arrays(columns, names=names)
             for at in range(0, whole.num_rows, 100_000):
                 yield whole.slice(at, 100_000)
 
-    return texts.mapInArrow(run, "key long, cls long, n int, part int")
+    return texts.mapInArrow(run, "key long, cls long, n int, at int, part int")
 
 
 def merged(rows: DataFrame) -> DataFrame:
@@ -169,16 +170,16 @@ def merged(rows: DataFrame) -> DataFrame:
 
     doc_id = F.when(F.col("part") < 0, F.xxhash64("key", "cls")).otherwise(F.lit(0))
     dealt = rows.withColumn("spread", doc_id).repartition("key", "part", "spread").drop("spread")
-    return dealt.sortWithinPartitions("part", "key", "cls").mapInArrow(run, "key long, cls long, n int, part int")
+    return dealt.sortWithinPartitions("part", "key", "cls").mapInArrow(run, "key long, cls long, n int, at int, part int")
 
 
 def doc_components(docs: DataFrame, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row; component_id is the smallest doc_id that links reach."""
     texts = doc_texts(docs)
-    with arrow_batches(docs.sparkSession, 1000):
+    with arrow_batches(docs.sparkSession, 500):
         found = checkpointed(merged(postings(texts, graded(texts), percent)))
-        lists = found.where("part >= 0").select("key", "cls", "n").distinct()
-        linked = linked_classes(lists, texts, doc_sets, set_key, percent, SHARED)
+        lists = found.where("part >= 0").select("key", "cls", "n", "at").distinct()
+        linked = prefix_links(lists, lambda wanted: class_sets(texts, doc_sets, set_key, wanted), percent)
     classes = found.where("part < 0").select(F.col("key").alias("doc_id"), "cls", F.col("n").cast("long").alias("n_shingles"))
     classes = checkpointed(classes.join(linked, "cls", "left").withColumn("component", F.coalesce("component", "cls")))
     lowest = classes.where("component is not null").groupBy("component").agg(F.min("doc_id").alias("low"))
@@ -191,11 +192,12 @@ def one_of_each(docs: DataFrame, percent: int = 80) -> DataFrame:
 
     The smallest doc_id stays, once if its text is repeated under it; rows without an id or without words always stay.
     An id names one document: where one of its texts goes, all go."""
-    found = checkpointed(doc_components(docs.select("doc_id", "text"), percent))
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
+    docs = docs.select(row.alias("row"), F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    found = checkpointed(doc_components(docs, percent))
     gone = found.where("n_shingles > 0 and doc_id <> component_id").select("doc_id").distinct()
     again = found.where("n_shingles > 0 and doc_id = component_id").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    named = gone.select(F.col("doc_id").alias("named"), F.lit(True).alias("gone")).unionByName(again.select(F.col("doc_id").alias("named"), F.lit(False).alias("gone")))
-    named = checkpointed(named)
-    flags = docs.join(named, F.col("doc_id") == F.col("named"), "left").where("gone is null or not gone")
-    repeated = flags.where("named is not null").groupBy("named", "text").agg(F.first(F.struct(*docs.columns)).alias("row")).select("row.*")
-    return flags.where("named is null").select(*docs.columns).unionByName(repeated)
+    named = gone.select(F.col("doc_id").alias("named"), F.lit(True).alias("gone")).union(again.select("doc_id", F.lit(False)))
+    flags = docs.join(checkpointed(named), F.col("doc_id") == F.col("named"), "left").where("gone is null or not gone")
+    repeated = flags.where("named is not null").groupBy("named", "text").agg(F.first("row").alias("row"))
+    return flags.where("named is null").select("row.*").union(repeated.select("row.*"))

@@ -15,6 +15,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -23,12 +24,16 @@ from pyspark.sql import functions as F
 
 from .frames import arrow_batches, doc_texts
 from .kernels import PLAIN, distinct, grams, groups, mixed, set_key, unit_grams, unit_words
-from .linking import linked_classes
+from .linking import bucket_links, class_sets
 from .suffix_dedup import window_low
 
 #: Words of a passage that is found inside other paragraphs.
 PASSAGE = 48
-_SEEDS = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+
+
+@lru_cache
+def seeds(n: int) -> np.ndarray:
+    return mixed(np.arange(1, n + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
 
 def tune_bands(similarity: float = 0.8, recall: float = 0.999, chance: float = 0.1) -> tuple[int, int]:
@@ -55,7 +60,7 @@ def band_keys(values: np.ndarray, rows: int, bands: int) -> np.ndarray:
     """One key a band from the MinHash of a sorted set."""
     low = np.empty(rows * bands, dtype=np.uint64)
     for at in range(0, len(values), 4096):
-        part = (values[at : at + 4096, None] * _SEEDS[: rows * bands]) ^ (values[at : at + 4096, None] >> np.uint64(29))
+        part = (values[at : at + 4096, None] * seeds(rows * bands)) ^ (values[at : at + 4096, None] >> np.uint64(29))
         least = (part * np.uint64(0xD6E8FEB86659FD93)).min(axis=0)
         low = least if not at else np.minimum(low, least)
     out = np.arange(bands, dtype=np.uint64)
@@ -64,8 +69,9 @@ def band_keys(values: np.ndarray, rows: int, bands: int) -> np.ndarray:
     return out
 
 
-def banded(texts: DataFrame, rows: int, bands: int) -> DataFrame:
+def banded(texts: DataFrame, rows: int, bands: int, percent: int) -> DataFrame:
     """(key, cls, n) of the lines' classes; a task sends a class once while it remembers it."""
+    alike = next(n for n in range(1, 101) if 100 * n >= percent * (n + 1) or n == 100)  # the least that is like a set of one element more
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
@@ -84,7 +90,7 @@ def banded(texts: DataFrame, rows: int, bands: int) -> DataFrame:
                 seen.add(cls)
                 if len(seen) > 200_000:
                     seen.clear()
-                if len(values) < 4:  # too few to be similar without being equal
+                if len(values) < alike:  # too few to be similar without being equal
                     continue
                 keys.append(band_keys(values, rows, bands))
                 classes.append(cls)
@@ -163,10 +169,10 @@ def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.99
     piece 0 is the whole paragraph; of others, n_words counts those in this paragraph. cluster_id names the cluster; removed is false for its first member."""
     texts = doc_texts(docs).where("doc_id is not null")
     rows, bands = tune_bands(percent / 100, recall)
-    keys = banded(texts, rows, bands)
+    keys = banded(texts, rows, bands, percent)
     several = keys.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
     with arrow_batches(docs.sparkSession, 1000):
-        linked = linked_classes(keys.join(several, "key").distinct(), texts, line_sets, set_key, percent)
+        linked = bucket_links(keys.join(several, "key").distinct(), lambda wanted: class_sets(texts, line_sets, set_key, wanted), percent)
     found = line_classes(texts).join(linked, "cls", "left").withColumn("cluster_id", F.coalesce("component", "cls"))
     place = F.struct("doc_id", "paragraph", "piece")
     sizes = found.groupBy("cluster_id").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")

@@ -1,15 +1,11 @@
-"""Words of single texts, and their shingle hashes: one dictionary probe a word."""
+"""Words of single texts and their hashes: one dictionary probe a word."""
 
 from __future__ import annotations
 
 import numpy as np
 import xxhash
 
-SHINGLE = 5
 MAX_WORDS_KEPT = 600_000
-_STEP = np.uint64(0x9E3779B97F4A7C15)
-_MIX = np.uint64(0xD6E8FEB86659FD93)
-_SHIFT = np.uint64(32)
 #: ASCII letters in lower case, digits and all other bytes as they are; every other ASCII byte is a blank.
 WORD_BYTES = bytes(
     b if b > 127 or chr(b).isdigit() or chr(b).islower() else b + 32 if chr(b).isupper() else 32 for b in range(256)
@@ -44,21 +40,3 @@ def word_hashes(words: list[bytes]) -> np.ndarray:
     if len(_hashes) > MAX_WORDS_KEPT:
         _hashes.clear()
     return out
-
-
-def mixed(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> _SHIFT)) * _MIX
-    x = (x ^ (x >> _SHIFT)) * _MIX
-    return x ^ (x >> _SHIFT)
-
-
-def grams(hashes: np.ndarray, n: int = SHINGLE) -> np.ndarray:
-    """Hash of every run of n words; of the whole sequence, if it is shorter; nothing, if it is empty."""
-    if not len(hashes):
-        return hashes
-    n = min(n, len(hashes))
-    with np.errstate(over="ignore"):
-        out = hashes[: len(hashes) - n + 1] + np.uint64(n)
-        for k in range(1, n):
-            out = out * _STEP + hashes[k : len(hashes) - n + 1 + k]
-        return mixed(out)
