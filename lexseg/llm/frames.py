@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import gc
 import os
-import tempfile
+import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
 
@@ -25,13 +25,13 @@ def doc_texts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
 
 
 def checkpoint_folder(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir, shared by all machines; one is set here only where none is (tests)."""
+    """The folder of spark.checkpoint.dir, shared by all machines; one is set here only where none is and all run on one (tests)."""
     context = spark.sparkContext
     if context._jsc.sc().getCheckpointDir().isEmpty():
         shared = spark.conf.get("spark.checkpoint.dir", None)
         if not shared and not context.master.startswith("local["):
             raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
-        context.setCheckpointDir(shared or os.path.join(tempfile.gettempdir(), "checkpoints"))
+        context.setCheckpointDir(shared or os.path.join(spark.conf.get("spark.sql.warehouse.dir"), "checkpoints"))
     return context._jsc.sc().getCheckpointDir().get()
 
 
@@ -45,6 +45,24 @@ def checkpointed(df: DataFrame) -> DataFrame:
     return done
 
 
+@contextmanager
+def written(df: DataFrame) -> Iterator[DataFrame]:
+    """df as a compressed table in the shared checkpoint folder, deleted at the end of the block."""
+    spark = df.sparkSession
+    path = os.path.join(checkpoint_folder(spark), f"table-{uuid.uuid4().hex}")
+    df.write.option("compression", "zstd").parquet(path)
+    try:
+        yield spark.read.parquet(path)
+    finally:
+        deleted(spark, path)
+
+
+def deleted(spark: SparkSession, path: str) -> None:
+    context = spark.sparkContext
+    place = context._jvm.org.apache.hadoop.fs.Path(path)
+    place.getFileSystem(context._jsc.hadoopConfiguration()).delete(place, True)
+
+
 def release(context: SparkContext) -> None:
     """Have Spark's cleaner delete shuffles and checkpoints that nothing refers to any more; it acts on the driver's garbage collections."""
     gc.collect()

@@ -136,12 +136,12 @@ def prefix_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], perc
     at < prefix_size(n). fetch: (cls) -> (cls, hashes) of these classes, one row each."""
     spark = lists.sparkSession
     several = lists.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
-    lists = checkpointed(lists.join(several, "key"))
+    lists = checkpointed(lists.join(checkpointed(several), "key"))
     few = f"max(n) - ({percent} * max(n) + 99) div 100 + 1"
     rank = lists.groupBy("cls").agg((F.count("*") / F.expr(few)).alias("rank"))
     pivots = lists.join(rank, "cls").groupBy("key").agg(F.max(F.struct("rank", "cls", "n", "at")).alias("p"))
     pivots = pivots.select("key", F.col("p.cls").alias("b"), F.col("p.n").alias("m"), F.col("p.at").alias("bt"))
-    star = lists.join(pivots, "key").where(F.col("cls") != F.col("b")).where(may_link(percent))
+    star = lists.join(checkpointed(pivots), "key").where(F.col("cls") != F.col("b")).where(may_link(percent))
     star = star.groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
     star = checkpointed(star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select("a", "most.b"))
     links = tested(star, fetch(ends(star)), percent)
@@ -206,7 +206,7 @@ def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], perc
     spark = lists.sparkSession
     near = F.expr(f"100 * least(n, m) >= {percent} * greatest(n, m)")
     sizes = lists.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
-    lists = checkpointed(lists.join(sizes, "key").select("key", "cls", "n", (F.col("size") > crowd).alias("crowded")))
+    lists = checkpointed(lists.join(checkpointed(sizes), "key").select("key", "cls", "n", (F.col("size") > crowd).alias("crowded")))
     small, big = lists.where("not crowded"), lists.where("crowded").select("key", "cls", "n")
     other = small.select("key", F.col("cls").alias("b"), F.col("n").alias("m"))
     pairs = small.join(other, "key").where("cls < b").where(near).select(F.col("cls").alias("a"), "b").distinct()

@@ -183,7 +183,7 @@ def doc_components(docs: DataFrame, percent: int = 80) -> DataFrame:
     classes = found.where("part < 0").select(F.col("key").alias("doc_id"), "cls", F.col("n").cast("long").alias("n_shingles"))
     classes = checkpointed(classes.join(linked, "cls", "left").withColumn("component", F.coalesce("component", "cls")))
     lowest = classes.where("component is not null").groupBy("component").agg(F.min("doc_id").alias("low"))
-    out = classes.join(lowest, "component", "left")
+    out = classes.join(checkpointed(lowest), "component", "left")
     return out.select("doc_id", "n_shingles", F.coalesce("low", "doc_id").alias("component_id"))
 
 

@@ -1,14 +1,18 @@
 """Substring dedup of paragraphs by MinHash banding.
 
-Paragraphs are the lines of a text. `tune_bands` chooses rows and bands so that two paragraphs of the threshold's Jaccard
-similarity (5-word shingles) collide with at least the asked probability, for the fewest hash functions. Paragraphs that
-collide are joined and verified by exact Jaccard (linking.py), and classes of linked paragraphs are the clusters; in each
-cluster the first paragraph (smallest doc_id, then place) stays and the others are marked for removal. Pieces sampled
-from the words of the whole text that are equal elsewhere are reported, too, so that a passage of `PASSAGE` words is found
-wherever it begins and wherever lines break; a piece has a row for each paragraph it touches.
-
-Defined cases: null and empty texts and lines without words give no rows; lines of fewer than 5 words are one shingle;
-repeated rows are copies of one another; empty tables give no rows; other columns are ignored.
+Paragraphs are the lines of at least half a passage (`PASSAGE` words); a text shorter than a passage is one paragraph.
+`tune_bands` chooses rows and bands so that two paragraphs of the threshold's Jaccard similarity (5-word shingles) collide
+with at least the asked probability, for the fewest hash functions. Paragraphs that collide are joined and verified by
+exact Jaccard; crowded buckets, which hold texts near a common model, are finished by an exact prefix join instead of
+all their pairs (linking.py). Classes of linked paragraphs are the clusters; in each cluster the first paragraph
+(smallest doc_id, then place) stays and the others are marked for removal. Pieces sampled from the words of the whole
+text that are equal elsewhere are reported, too, so that a passage of `PASSAGE` words is found wherever it begins and
+wherever lines break; a piece has a row for each line it touches. Pieces are equal if the 64-bit hashes of their 24 words
+are; no further test is needed. Shorter lines (headings, notices) are no passages and are only reported as parts of pieces.
+
+Defined cases: null and empty texts and texts without words give no rows; paragraphs of fewer than 5 words are one
+shingle; repeated rows are copies of one another; a null doc_id is left out; empty tables give no rows; other columns,
+of whatever name, are ignored.
 """
 
 from __future__ import annotations
@@ -22,8 +26,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import arrow_batches, doc_texts
-from .kernels import PLAIN, distinct, grams, groups, mixed, set_key, unit_grams, unit_words
+from .frames import arrow_batches, checkpointed, doc_texts
+from .kernels import PLAIN, SHINGLE, distinct, grams, groups, mixed, set_key, unit_words
 from .linking import bucket_links, class_sets
 from .suffix_dedup import window_low
 
@@ -47,13 +51,29 @@ def tune_bands(similarity: float = 0.8, recall: float = 0.999, chance: float = 0
     return rows, bands
 
 
-def line_sets(column: pa.Array) -> Iterator[tuple[int, int, np.ndarray]]:
+def paragraphs(at: np.ndarray, first: np.ndarray, passage: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """First word, end, row and line of each paragraph. at: where each line's words begin; first: the first line of each row."""
+    begin, row_size, size = at[first], np.diff(at[first]), np.diff(at)
+    owner = np.repeat(np.arange(len(first) - 1), np.diff(first))
+    short = np.flatnonzero((row_size > 0) & (row_size < passage))
+    lines = np.flatnonzero((size >= passage // 2) & (row_size[owner] >= passage))
+    start, end = np.concatenate((begin[short], at[lines])), np.concatenate((begin[short + 1], at[lines + 1]))
+    row = np.concatenate((short, owner[lines]))
+    return start, end, row, np.concatenate((np.zeros(len(short), dtype=np.int64), lines - first[owner[lines]]))
+
+
+def shingle_sets(words: np.ndarray, start: np.ndarray, end: np.ndarray) -> Iterator[np.ndarray]:
+    every = grams(words) if len(words) >= SHINGLE else words[:0]
+    for a, b in zip(start.tolist(), end.tolist()):
+        yield distinct(every[a : b - SHINGLE + 1] if b - a >= SHINGLE else grams(words[a:b]))
+
+
+def line_sets(column: pa.Array, passage: int = PASSAGE) -> Iterator[tuple[int, int, np.ndarray]]:
     for row, data, units, first in groups(column, lines=True):
         words, at = unit_words(data, units, PLAIN)
-        owner = np.repeat(np.arange(len(first) - 1), np.diff(first))
-        for unit, values in enumerate(unit_grams(words, at)):
-            if len(values):
-                yield row + int(owner[unit]), unit - int(first[owner[unit]]), distinct(values)
+        start, end, own, line = paragraphs(at, first, passage)
+        for r, k, values in zip(own.tolist(), line.tolist(), shingle_sets(words, start, end)):
+            yield row + r, k, values
 
 
 def band_keys(values: np.ndarray, rows: int, bands: int) -> np.ndarray:
@@ -129,7 +149,7 @@ def touched(place: np.ndarray, half: int, unit_of_word: np.ndarray) -> tuple[np.
 
 
 def line_classes(texts: DataFrame, passage: int = PASSAGE) -> DataFrame:
-    """(doc_id, paragraph, piece, n_words, cls, parts): every line with words (piece 0), and sampled pieces of the texts.
+    """(doc_id, paragraph, piece, n_words, cls, parts): every paragraph (piece 0), and sampled pieces of the texts.
 
     A piece is half a passage long. Of each half passage of neighbouring pieces the one with the smallest hash is taken,
     so that equal passages of `passage` words share one, whatever stands around them. Its number is the place of its
@@ -143,19 +163,19 @@ def line_classes(texts: DataFrame, passage: int = PASSAGE) -> DataFrame:
             for row, data, units, first in groups(batch.column(1), lines=True):
                 words, at = unit_words(data, units, PLAIN)
                 owner = np.repeat(np.arange(len(first) - 1), np.diff(first))
-                size = np.diff(at)
-                whole = np.flatnonzero(size)
-                sets = [set_key(distinct(values)) for values in unit_grams(words, at) if len(values)]
+                start, end, own, line = paragraphs(at, first, passage)
+                sets = [set_key(values) for values in shingle_sets(words, start, end)]
                 place, hashes = sampled_pieces(words, at[first], half)
-                at_unit, unit, n, begin = touched(place, half, np.repeat(np.arange(len(size), dtype=np.int32), size))
-                unit_of = np.concatenate((whole, at_unit))
-                piece = np.concatenate((np.zeros(len(whole), dtype=np.int64), place - at[first][owner[at_unit]] + 1))
-                n_words = np.concatenate((size[whole], np.full(len(place), half)))
+                at_unit, unit, n, begin = touched(place, half, np.repeat(np.arange(len(owner), dtype=np.int32), np.diff(at)))
+                of = owner[at_unit]
+                row_of = np.concatenate((own, of))
+                piece = np.concatenate((np.zeros(len(start), dtype=np.int64), place - at[first][of] + 1))
+                n_words = np.concatenate((end - start, np.full(len(place), half)))
                 classes = np.concatenate((np.array(sets, dtype=np.int64), hashes.view(np.int64)))
                 parts = [pa.array((unit - first[owner[unit]]).astype(np.int32)), pa.array(n.astype(np.int32))]
-                offsets = np.concatenate((np.zeros(len(whole), dtype=np.int64), begin)).astype(np.int32)
+                offsets = np.concatenate((np.zeros(len(start), dtype=np.int64), begin)).astype(np.int32)
                 parts = pa.ListArray.from_arrays(pa.array(offsets), pa.StructArray.from_arrays(parts, ["paragraph", "n_words"]))
-                columns = (ids[row + owner[unit_of]], unit_of - first[owner[unit_of]], piece, n_words, classes)
+                columns = (ids[row + row_of], np.concatenate((line, at_unit - first[of])), piece, n_words, classes)
                 types = (pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64())
                 names = ["doc_id", "paragraph", "piece", "n_words", "cls", "parts"]
                 yield pa.RecordBatch.from_arrays([*[pa.array(c).cast(t) for c, t in zip(columns, types)], parts], names)
@@ -169,14 +189,17 @@ def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.99
     piece 0 is the whole paragraph; of others, n_words counts those in this paragraph. cluster_id names the cluster; removed is false for its first member."""
     texts = doc_texts(docs).where("doc_id is not null")
     rows, bands = tune_bands(percent / 100, recall)
-    keys = banded(texts, rows, bands, percent)
-    several = keys.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
     with arrow_batches(docs.sparkSession, 1000):
-        linked = bucket_links(keys.join(several, "key").distinct(), lambda wanted: class_sets(texts, line_sets, set_key, wanted), percent)
-    found = line_classes(texts).join(linked, "cls", "left").withColumn("cluster_id", F.coalesce("component", "cls"))
+        keys = checkpointed(banded(texts, rows, bands, percent))
+        several = checkpointed(keys.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key"))
+        lists = checkpointed(keys.join(several, "key").distinct())
+        del keys, several
+        linked = bucket_links(lists, lambda wanted: class_sets(texts, line_sets, set_key, wanted), percent)
+        found = checkpointed(line_classes(texts))
     place = F.struct("doc_id", "paragraph", "piece")
+    found = found.join(linked, "cls", "left").withColumn("cluster_id", F.coalesce("component", "cls"))
     sizes = found.groupBy("cluster_id").agg(F.min(place).alias("first"), F.max(place).alias("last")).where("first <> last")
-    out = found.join(sizes.select("cluster_id", "first"), "cluster_id")
+    out = found.join(checkpointed(sizes.select("cluster_id", "first")), "cluster_id")
     one = F.array(F.struct("paragraph", "n_words"))
     out = out.withColumns({"removed": F.col("first") != place, "part": F.explode(F.when(F.size("parts") > 0, F.col("parts")).otherwise(one))})
     return out.select("doc_id", "part.paragraph", "piece", "part.n_words", "cluster_id", "removed")

@@ -4,13 +4,15 @@ Every string of `width` bytes picks the same one of its suffixes wherever it sta
 lowest (leftmost of equals). Only those sampled suffixes, about one in 85, are sorted. Two equal strings then have
 sampled suffixes that agree on their leading token, the `gram` bytes, and with the bytes before them agree on the whole.
 
-1. Leading tokens are counted over all documents; those met once leave. A bitmap of fixed size says which stay.
+1. A string of `width` bytes around a sampled suffix holds all of one of its two sides: the (width + gram) / 2 bytes that
+   end with the leading token, or the as many that begin with it. Both sides of all sampled suffixes are counted over all
+   documents; suffixes of which neither side is met twice leave. A bitmap of bounded size says which stay.
 2. The others travel with their surroundings (`width - gram` bytes before, `width` after); equal surroundings are
-   counted in each task before they travel, so copies cost a task one row.
+   counted in each task before they travel, so copies cost a task one row. They are written once and read from there.
 3. Sampled splitters range-partition the suffixes by leading token (repartitionByRange), which never parts equal
    tokens, so that no comparison crosses a bucket's edge; buckets are sorted and their strings around each sampled
-   suffix compared, column by column. A token with more than `most` distinct surroundings is compared by a distributed
-   aggregation of its strings instead.
+   suffix compared, column by column. A token with more than `most` surroundings never meets in a task: its strings are
+   compared by a distributed aggregation instead.
 4. Each repeat gives an interval; a document's intervals are joined with its text and removed.
 
 Strings are compared by 64-bit polynomial hashes within a token of equal bytes, surroundings by 128-bit hashes.
@@ -31,12 +33,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .frames import checkpointed, doc_texts
+from .frames import checkpointed, doc_texts, release, written
 from .kernels import counted, groups, mixed
 from .linking import bitmap_of
 from .linking import marked as has_bit
 
-BITS = 1 << 26
 SEGMENT = 1 << 18
 _BYTES = mixed(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
 _BASE = np.uint64(0x9E3779B97F4A7C17)
@@ -93,9 +94,33 @@ def sampled(data: np.ndarray, units: np.ndarray, width: int, gram: int) -> tuple
     return place[new], value[new]
 
 
-def repeated_tokens(texts: DataFrame, width: int, gram: int, buckets: int) -> np.ndarray:
-    """Packed bitmap, over the leading 26 bits of token hashes, of those that occur more than once."""
-    shift, own_bits = np.uint64(65 - buckets.bit_length()), BITS // buckets
+def side_hashes(data: np.ndarray, units: np.ndarray, place: np.ndarray, width: int, gram: int) -> tuple[np.ndarray, np.ndarray]:
+    """Hashes of the two sides of the suffixes at these places, a column each, and whether a text has that side."""
+    half = (width - gram) // 2
+    owner = np.searchsorted(units, place, "right") - 1
+    hashes, there = np.zeros((len(place), 2), dtype=np.uint64), np.zeros((len(place), 2), dtype=bool)
+    for side, (begin, size) in enumerate(((place - half, half + gram), (place, width - half))):
+        there[:, side] = (begin >= units[owner]) & (begin + size <= units[owner + 1])
+        rows = np.flatnonzero(there[:, side])
+        for at in range(0, len(rows), 8192):
+            part = rows[at : at + 8192]
+            whole = np.zeros((len(part), -(-size // 8) * 8), dtype=np.uint8)
+            whole[:, :size] = np.lib.stride_tricks.sliding_window_view(data, size)[begin[part]]
+            words = whole.view("<u8").astype(np.uint64)
+            keys = np.arange(side * 1024 + 1, side * 1024 + 1 + words.shape[1], dtype=np.uint64) * _BASE
+            hashes[part, side] = mixed(mixed(words + mixed(keys)).sum(axis=1, dtype=np.uint64))
+    return hashes, there
+
+
+def has(bits: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """Whether a packed bitmap has the bits of these hashes' leading bits."""
+    at = (values >> np.uint64(64 - (8 * len(bits)).bit_length() + 1)).astype(np.int64)
+    return (bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)
+
+
+def repeated_sides(texts: DataFrame, width: int, gram: int, buckets: int, bits: int) -> np.ndarray:
+    """Packed bitmap, over the leading `bits` bits of side hashes, of those that occur more than once."""
+    shift, own_bits = np.uint64(65 - buckets.bit_length()), (1 << bits) // buckets
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
@@ -114,7 +139,9 @@ def repeated_tokens(texts: DataFrame, width: int, gram: int, buckets: int) -> np
 
         for batch in batches:
             for _, data, units, _ in groups(batch.column(1)):
-                held.append(sampled(data, units, width, gram)[1])
+                place, _ = sampled(data, units, width, gram)
+                hashes, there = side_hashes(data, units, place, width, gram)
+                held.append(hashes[there])
                 size += len(held[-1])
                 if size > 2_000_000:
                     yield packed()
@@ -126,15 +153,16 @@ def repeated_tokens(texts: DataFrame, width: int, gram: int, buckets: int) -> np
         once = np.frombuffer(b"".join(part["once"]), dtype="<u8")
         more = np.frombuffer(b"".join(part["more"]), dtype="<u8")
         values, n = counted(np.concatenate((once, more, more)))
-        bits = np.zeros(own_bits, dtype=bool)
-        bits[((values[n > 1] >> np.uint64(38)) % np.uint64(own_bits)).astype(np.int64)] = True
-        return pd.DataFrame({"bucket": part["bucket"].iloc[:1], "bits": [np.packbits(bits).tobytes()]})
+        marks = np.zeros(own_bits, dtype=bool)
+        marks[((values[n > 1] >> np.uint64(64 - bits)) % np.uint64(own_bits)).astype(np.int64)] = True
+        return pd.DataFrame({"bucket": part["bucket"].iloc[:1], "bits": [np.packbits(marks).tobytes()]})
 
     tallied = texts.mapInArrow(count, "bucket int, once binary, more binary").groupBy("bucket").applyInPandas(merge, "bucket int, bits binary")
-    out = np.zeros(BITS // 8, dtype=np.uint8)
-    for row in tallied.collect():
+    out = np.zeros((1 << bits) // 8, dtype=np.uint8)
+    for row in tallied.toLocalIterator():
         at = row["bucket"] * own_bits // 8
         out[at : at + own_bits // 8] = np.frombuffer(bytes(row["bits"]), dtype=np.uint8)
+    release(texts.sparkSession.sparkContext)
     return out
 
 
@@ -143,13 +171,13 @@ def text_key(text: bytes) -> int:
 
 
 def sampled_rows(batches: Iterator[pa.RecordBatch], bits: np.ndarray, width: int, gram: int) -> Iterator[tuple]:
-    """(doc_id, bytes of a group of texts, start and end of the text, place of the suffix, ctx, before, after) where the bitmap has the token."""
+    """(doc_id, bytes of a group of texts, start and end of the text, place of the suffix, ctx, before, after) where the bitmap has one of its sides."""
     for batch in batches:
         ids = batch.column(0).to_pylist()
         for row, data, units, _ in groups(batch.column(1)):
-            place, value = sampled(data, units, width, gram)
-            at = (value >> np.uint64(38)).astype(np.int64)
-            place = place[(bits[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)]
+            place, _ = sampled(data, units, width, gram)
+            hashes, there = side_hashes(data, units, place, width, gram)
+            place = place[(has(bits, hashes) & there).any(axis=1)]
             owner = np.searchsorted(units, place, "right") - 1
             raw = data.tobytes()
             for p, o, a, b in zip(place.tolist(), owner.tolist(), units[owner].tolist(), units[owner + 1].tolist()):
@@ -238,64 +266,44 @@ def repeats(hashes: np.ndarray, there: np.ndarray) -> np.ndarray:
 
 def extents(every: DataFrame, width: int, gram: int, most: int, chunk: int = 4096) -> DataFrame:
     """every (ctx, before, after, n) -> (ctx, back, ahead): how far what repeats reaches to both sides of the suffix."""
-    found = checkpointed(local_extents(every, width, gram, most, chunk))
-    crowded = found.where("back is null")
-    out = found.where("back is not null").select("ctx", "back", "ahead")
-    if not crowded.limit(1).count():
-        return out
-    whole = crowded.groupBy("ctx").agg(F.first("before").alias("before"), F.first("after").alias("after"), F.sum("n").alias("n"))
-    return out.union(spread_extents(whole, width, gram))
+    token = F.xxhash64(F.substring("after", 1, gram))
+    met = every.groupBy(token.alias("token")).agg(F.count("*").alias("rows")).where(F.col("rows") > most).select("token")
+    crowds = [r["token"] for r in met.collect()]  # at most 1 / most of the rows
+    if not crowds:
+        return local_extents(every, width, gram, most, chunk)
+    crowded = token.isin(crowds)
+    whole = every.where(crowded).groupBy("ctx").agg(F.first("before").alias("before"), F.first("after").alias("after"), F.sum("n").alias("n"))
+    return local_extents(every.where(~crowded), width, gram, most, chunk).union(spread_extents(whole, width, gram))
 
 
 def local_extents(every: DataFrame, width: int, gram: int, most: int, chunk: int) -> DataFrame:
-    """(ctx, back, ahead, and null), or (ctx, null, null, before, after, n) of a token with more than `most` surroundings."""
-    names = ["ctx", "back", "ahead", "before", "after", "n"]
-    types = (pa.binary(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.int64())
-
-    def batch_of(rows: list[tuple]) -> pa.RecordBatch:
-        columns = list(zip(*rows)) if rows else [()] * 6
-        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=names)
+    """(ctx, back, ahead) where no token has more than `most` rows: buckets by leading token, sorted, compared token by token."""
 
     def compared(rows: list[list]) -> pa.RecordBatch:
-        if not rows:
-            return batch_of([])
         hashes, there = string_hashes([r[1] for r in rows], [r[2] for r in rows], width, gram)
         again = repeats(hashes, there) | (there & (np.array([r[3] for r in rows]) > 1)[:, None])
         some = np.flatnonzero(again.any(axis=1))
         back = again.shape[1] - 1 - again[some, ::-1].argmax(axis=1)
         ahead = width - again[some].argmax(axis=1)
-        return batch_of([(rows[i][0], b, a, None, None, None) for i, b, a in zip(some.tolist(), back.tolist(), ahead.tolist())])
+        columns = [pa.array([rows[i][0] for i in some.tolist()], pa.binary()), pa.array(back.astype(np.int32)), pa.array(ahead.astype(np.int32))]
+        return pa.RecordBatch.from_arrays(columns, names=["ctx", "back", "ahead"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[list] = []  # distinct surroundings, whole tokens but for the last
-        crowd = None
+        held: list[list] = []  # distinct surroundings: whole tokens but for the last
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns)):
                 if held and row[0] == held[-1][0]:
                     held[-1][3] += row[3]
-                else:
-                    held.append(list(row))
-            while len(held) >= chunk:
-                token, cut = held[-1][2][:gram], len(held) - 1
-                while cut and held[cut - 1][2][:gram] == token:
-                    cut -= 1
-                done, held = held[:cut], held[cut:]
-                if crowd is not None and done:
-                    own = [r for r in done if r[2][:gram] == crowd]
-                    yield batch_of([(r[0], None, None, *r[1:]) for r in own])
-                    done, crowd = done[len(own) :], None
-                yield compared(done)
-                if len(held) <= most and crowd is None:
-                    break
-                crowd, sent, held = token, held[:-1], held[-1:]  # the last may gain in number yet
-                yield batch_of([(r[0], None, None, *r[1:]) for r in sent])
-        own = [r for r in held if crowd is not None and r[2][:gram] == crowd]
-        yield batch_of([(r[0], None, None, *r[1:]) for r in own])
-        yield compared(held[len(own) :])
+                    continue
+                if len(held) >= chunk and row[2][:gram] != held[-1][2][:gram]:
+                    yield compared(held)
+                    held = []
+                held.append(list(row))
+        if held:
+            yield compared(held)
 
     rows = every.select("ctx", "before", "after", "n").repartitionByRange(F.substring("after", 1, gram))
-    schema = "ctx binary, back int, ahead int, before binary, after binary, n long"
-    return rows.sortWithinPartitions("after", "ctx").mapInArrow(run, schema)
+    return rows.sortWithinPartitions("after", "ctx").mapInArrow(run, "ctx binary, back int, ahead int")
 
 
 def spread_extents(distinct: DataFrame, width: int, gram: int) -> DataFrame:
@@ -336,8 +344,10 @@ def repeated_intervals(texts: DataFrame, width: int, gram: int, most: int, chunk
     buckets = 512
     while buckets < min(1 << 20, size // 1_000_000_000):
         buckets *= 2
-    bitmap = texts.sparkSession.sparkContext.broadcast(repeated_tokens(texts, width, gram, buckets))
-    found = checkpointed(extents(surroundings(texts, bitmap, width, gram), width, gram, most, chunk))
+    bits = min(29, max(26, (size // 16).bit_length()))  # 8 to 64 MB
+    bitmap = texts.sparkSession.sparkContext.broadcast(repeated_sides(texts, width, gram, buckets, bits))
+    with written(surroundings(texts, bitmap, width, gram)) as every:
+        found = checkpointed(extents(every, width, gram, most, chunk))
     places = occurrences(texts, bitmap, width, gram).join(found, "ctx")
     interval = F.struct((F.col("pos") - F.col("back")).alias("a"), (F.col("pos") + F.col("ahead")).alias("b"))
     each = places.groupBy("doc_id", "text_key").agg(F.collect_set(interval).alias("intervals"))
