@@ -1,17 +1,19 @@
 """Benchmark decontamination by size-partitioned MinHash containment search.
 
-Items are partitioned by their number q of distinct 5-word shingles. Within a partition an item is sketched by its
-q - ceil(0.8 q) + 1 smallest MinHash values (bottom-k): a document that holds 80 % of the item's shingles lacks fewer
-of them than the sketch has, so it must hold one of the sketch; recall is exact whatever the document's length, where
-symmetric MinHash bands would need thousands of functions (a Jaccard of 0.002 between an item and a long document).
-Candidates are verified by exact shingle containment over the whole document.
+Items are partitioned by their number q of distinct 5-word shingles, in powers of two. Each partition has its own sketch
+size and its own index: an item's sketch is its s smallest MinHash values (bottom-k), where s = h - ceil(0.8 h) + 1 for
+the partition's largest size h. A document that holds 80 % of an item's shingles lacks fewer of them than the sketch has,
+so it must hold one of the sketch; recall is exact whatever the document's length, where symmetric MinHash bands would
+need thousands of functions (a Jaccard of 0.002 between an item and a long document). A document probes only partitions
+whose smallest item it is large enough to hold. Candidates are verified by exact shingle containment over the whole document.
 
 Items go to the executors in blocks of a checked size (`block_chars` characters); a larger benchmark takes more blocks,
 each one scan. Documents are never shuffled.
 
 Defined cases: null or empty texts and items match nothing; an item of fewer than 5 words is one shingle, matched where
-its words stand consecutively; repeated rows give repeated pairs; empty tables give no rows; other columns are ignored
-(`clean_documents` returns them).
+its words stand consecutively; an item or a document without an id is matched like any other and has a null in its place;
+repeated rows give repeated pairs; empty tables give no rows; other columns of either table, of whatever name, are
+ignored (`clean_documents` returns those of the documents).
 """
 
 from __future__ import annotations
@@ -31,27 +33,43 @@ from .words import plain_words, word_hashes
 PAIRS = "doc_id long, item_id long, item_shingles long, shared_shingles long, containment double, size_class int"
 
 
+class Partition:
+    """Sketches of the items of one size class: of low to high distinct shingles."""
+
+    def __init__(self, size_class: int, percent: int):
+        self.size_class, low, high = size_class, 1 << size_class, (2 << size_class) - 1
+        self.need = -(-percent * low // 100)
+        self.size = high - -(-percent * high // 100) + 1
+        self.sketch: dict[int, list[int]] = defaultdict(list)
+
+    def add(self, place: int, values: np.ndarray) -> None:
+        for value in values[: self.size].tolist():
+            self.sketch[value].append(place)
+
+
 class ItemIndex:
-    """Sketches of one block of items; probed with whole documents."""
+    """One block of items, by partitions of their sizes; probed with whole documents."""
 
-    def __init__(self, items: list[tuple[int, str]], percent: int):
+    def __init__(self, items: list[tuple[int | None, str]], percent: int):
         self.percent, self.sets, self.lengths = percent, [], set()
-        self.sketch: dict[int, list[int]] = defaultdict(list)
+        self.partitions: dict[int, Partition] = {}
         for item_id, text in items:
             words = plain_words(text)
             values = np.unique(grams(word_hashes(words)))
             if not len(values):
                 continue
             self.lengths.add(min(SHINGLE, len(words)))
-            size = len(values) - -(-percent * len(values) // 100) + 1
-            for value in values[:size].tolist():
-                self.sketch[value].append(len(self.sets))
-            self.sets.append((item_id, values, len(values).bit_length() - 1))
+            size_class = len(values).bit_length() - 1
+            if size_class not in self.partitions:
+                self.partitions[size_class] = Partition(size_class, percent)
+            self.partitions[size_class].add(len(self.sets), values)
+            self.sets.append((item_id, values, size_class))
         self.seen = np.zeros(1 << 20, dtype=bool)
-        for value in self.sketch:
-            self.seen[value >> 44] = True
+        for partition in self.partitions.values():
+            for value in partition.sketch:
+                self.seen[value >> 44] = True
 
-    def matches(self, text: str) -> list[tuple[int, int, int, float, int]]:
+    def matches(self, text: str) -> list[tuple[int | None, int, int, float, int]]:
         hashes = word_hashes(plain_words(text))
         if not len(hashes) or not self.sets:
             return []
@@ -60,10 +78,10 @@ class ItemIndex:
             return []
         values = np.concatenate(found) if len(found) > 1 else found[0]
         near = values[self.seen[values >> np.uint64(44)]].tolist()
-        candidates = {i for v in near for i in self.sketch.get(v, ())}
-        if not candidates:
+        if not near:
             return []
         values, out = np.unique(values), []
+        candidates = {i for p in self.partitions.values() if len(values) >= p.need for v in near for i in p.sketch.get(v, ())}
         for i in sorted(candidates):
             item_id, own, size_class = self.sets[i]
             n = shared(own, values)
@@ -73,9 +91,7 @@ class ItemIndex:
 
 
 def item_blocks(items: DataFrame, percent: int, block_chars: int) -> Iterator[ItemIndex]:
-    texts = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where(
-        "text is not null and item_id is not null"
-    )
+    texts = items.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null")
     chars = texts.agg(F.sum(F.length("text") + 64)).first()[0] or 0
     blocks = -(-chars // block_chars)
     for b in range(blocks):

@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from .kernels import mixed
 
 BUCKETS = 1 << 15
-WORD = re.compile(r"[^\W\d_]+")
+ALNUM = re.compile(r"[^\W\d_]+")
 #: First code point of each block of letters, and its script.
 SCRIPT_STARTS = [
     (0x0, "latin"), (0x370, "greek"), (0x400, "cyrillic"), (0x530, "armenian"), (0x590, "hebrew"), (0x600, "arabic"),
@@ -40,6 +40,14 @@ SCRIPT_STARTS = [
 _STARTS = [start for start, _ in SCRIPT_STARTS]
 
 
+def letter_words(text: str) -> list[str]:
+    """Maximal runs of letters; the pattern also takes number signs such as ½, which the rare second step cuts out."""
+    words = ALNUM.findall(text.lower())
+    if all(map(str.isalpha, words)):
+        return words
+    return [w for word in words for w in "".join([c if c.isalpha() else " " for c in word]).split()]
+
+
 def script_of(word: str) -> str:
     return SCRIPT_STARTS[bisect_right(_STARTS, ord(word[0])) - 1][1]
 
@@ -68,7 +76,7 @@ def training_counts(rows: DataFrame) -> DataFrame:
         for batch in batches:
             words: dict[str, Counter] = defaultdict(Counter)
             for text, lang in zip(batch.column(0), batch.column(1).to_pylist()):
-                words[lang].update(WORD.findall(text.as_py().lower()))
+                words[lang].update(letter_words(text.as_py()))
             for lang, seen in words.items():
                 if seen:
                     buckets, owners = gram_buckets(list(seen))
@@ -163,7 +171,7 @@ def best_labels(score: np.ndarray, penalty: float) -> np.ndarray:
 def labelled(texts: list[str | None], scores: WordScores, penalty: float) -> Iterator[tuple[list[str], np.ndarray, np.ndarray] | None]:
     """(words, scores, labels) of each text, None where there is nothing to label."""
     for start in range(0, len(texts), 256):
-        found = [WORD.findall((t or "").lower()) for t in texts[start : start + 256]]
+        found = [letter_words(t or "") for t in texts[start : start + 256]]
         if scores.size:
             scores.learn(found)
         for words in found:

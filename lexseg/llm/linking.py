@@ -197,7 +197,7 @@ def rarest_first(elements: DataFrame, percent: int) -> DataFrame:
     return placed.select("key", "cls", "n", F.col("at").cast("int").alias("at"))
 
 
-def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int, crowd: int = 16) -> DataFrame:
+def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int, crowd: int = 4) -> DataFrame:
     """lists (key, cls, n) of buckets, each row once -> (cls, component) of every class that is linked with another.
 
     In buckets of up to `crowd` classes all pairs are tested that their sizes allow. In larger ones every class is tested

@@ -16,6 +16,7 @@ candidate; ties go to the smaller id; an empty table gives no rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import partial
 
 import numpy as np
 import pandas as pd
@@ -48,10 +49,14 @@ def nodes_of(rows: DataFrame, keep: int) -> DataFrame:
             vectors = np.stack([np.asarray(v, dtype=np.float64) for v in batch.column(1).to_pylist()]) + 0.0 if len(batch) else []
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([v.tobytes() for v in vectors], pa.binary())], names=["id", "vector"])
 
-    # smallest ids by repeated minimum: partial sums only, however many copies a vector has
-    flat = checkpointed(rows.mapInArrow(packed, "id long, vector binary").withColumn("part", F.pmod(F.xxhash64("id"), F.lit(64))))
-    part = flat.groupBy("vector", "part").agg(F.slice(F.array_sort(F.collect_set("id")), 1, keep).alias("ids"))
-    whole = part.groupBy("vector").agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))), 1, keep).alias("ids"))
+    # smallest ids level by level: no group holds more than some thousand ids, however many copies a vector has
+    parts = max(1, -(-(rows.count()) // 1024))
+    flat = checkpointed(rows.mapInArrow(packed, "id long, vector binary").withColumn("part", F.pmod(F.xxhash64("id"), F.lit(parts))))
+    whole = flat.groupBy("vector", "part").agg(F.slice(F.array_sort(F.collect_set("id")), 1, keep).alias("ids"))
+    while parts > 1:
+        parts = -(-parts // 64)
+        merged = whole.groupBy("vector", F.pmod("part", F.lit(parts)).alias("part"))
+        whole = merged.agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))), 1, keep).alias("ids"))
     whole = whole.select(F.col("ids")[0].alias("node"), "vector", "ids")
 
     def shortened(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -124,12 +129,26 @@ def descent_round(nodes: DataFrame, graph: DataFrame, degree: int) -> DataFrame:
     members = around.join(nodes.select(F.col("node").alias("other"), "short"), "other").join(worst, "other", "left")
     members = members.select("node", "other", "short", F.when(F.col("full"), -F.col("far")).alias("bar"))
     dealt = members.repartition("node").sortWithinPartitions("node")
-    found = dealt.mapInArrow(local_join, EDGE).groupBy("node", "other").agg(F.max("score").alias("score"))
+    found = dealt.mapInArrow(partial(local_join, degree=degree), EDGE).groupBy("node", "other").agg(F.max("score").alias("score"))
     return found.union(forward.select("node", "other", (-F.col("far")).alias("score")))
 
 
-def local_join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows (node, other, short, bar) sorted by node: edges between the others of a node that pass the first one's bar."""
+def trimmed(node: np.ndarray, other: np.ndarray, score: np.ndarray, degree: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of edges, the best `degree` of each node, each once: a hub leaves a task with no more."""
+    order = np.lexsort((other, -score, node))
+    node, other, score = node[order], other[order], score[order]
+    if not len(node):
+        return node, other, score
+    same = (node[1:] == node[:-1]) & (other[1:] == other[:-1])  # equal pairs have equal scores, so they are neighbours
+    once = np.concatenate(([True], ~same))
+    node, other, score = node[once], other[once], score[once]
+    begins = np.flatnonzero(np.concatenate(([True], node[1:] != node[:-1])))
+    rank = np.arange(len(node)) - np.repeat(begins, np.diff(np.append(begins, len(node))))
+    return node[rank < degree], other[rank < degree], score[rank < degree]
+
+
+def local_join(batches: Iterator[pa.RecordBatch], degree: int) -> Iterator[pa.RecordBatch]:
+    """Rows (node, other, short, bar) sorted by node: the best edges between the others of a node that pass the first one's bar."""
 
     def scored(table: pa.Table) -> pa.RecordBatch:
         node, other = (table.column(c).to_numpy() for c in ("node", "other"))
@@ -147,9 +166,10 @@ def local_join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             score = part @ part.transpose(0, 2, 1)
             good = there[:, :, None] & there[:, None, :] & (score > bar[place][:, :, None]) & (place[:, :, None] != place[:, None, :])
             g, a, b = np.nonzero(good)
-            for column, values in zip(out, (other[place[g, a]], other[place[g, b]], score[g, a, b].astype(np.float64))):
+            for column, values in zip(out, trimmed(other[place[g, a]], other[place[g, b]], score[g, a, b].astype(np.float64), degree)):
                 column.append(values)
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in out], names=["node", "other", "score"])
+        kept = trimmed(*[np.concatenate(c) for c in out], degree)
+        return pa.RecordBatch.from_arrays([pa.array(c) for c in kept], names=["node", "other", "score"])
 
     held: pa.Table | None = None
     for batch in batches:
@@ -175,11 +195,14 @@ def build(nodes: DataFrame, total: int, degree: int = 40, trees: int = 6, leaf:
 def both_ways(graph: DataFrame, degree: int) -> DataFrame:
     """graph with its edges in both directions, the best 1.5 * degree of a node."""
     forward = graph.select("node", F.explode("others").alias("o")).select("node", F.col("o.other").alias("other"), (-F.col("o.far")).alias("score"))
-    return best_edges(forward.union(forward.select("other", "node", "score")), degree + degree // 2)
+    every = forward.union(forward.select("other", "node", "score")).withColumn("part", F.pmod(F.xxhash64("other"), F.lit(64)))
+    entry, keep = F.struct((-F.col("score")).alias("far"), "other"), degree + degree // 2
+    some = every.groupBy("node", "part").agg(F.slice(F.array_sort(F.collect_set(entry)), 1, keep).alias("some"))
+    return some.groupBy("node").agg(F.slice(F.array_sort(F.flatten(F.collect_list("some"))), 1, keep).alias("others"))
 
 
-def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 96, rounds: int = 8, entries: int = 16) -> DataFrame:
-    """asked (query, short, start: a node or null) -> (query, node, score): the beam of each query."""
+def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 96, entries: int = 16) -> DataFrame:
+    """asked (query, short, start: a node or null) -> (query, node, score): the beam of each query, every node of it expanded."""
     fixed = nodes.orderBy(F.xxhash64("node")).limit(entries).select(F.col("node").alias("entry"))
     first = asked.where("start is not null").select("query", F.col("start").alias("node"))
     rest = asked.where("start is null").select("query").join(F.broadcast(fixed.agg(F.collect_list("entry").alias("e"))), how="inner")
@@ -202,7 +225,7 @@ def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 96,
         return both.mapInArrow(scored, "query long, node long, score double")
 
     state = checkpointed(with_scores(frontier.select("query", "node")).withColumn("done", F.lit(False)))
-    for _ in range(rounds):
+    while state.where("not done").limit(1).count():  # each round expands new nodes, so it ends
         nexts = state.where("not done").select("query", "node").join(graph, "node").select("query", F.explode("others.other").alias("node")).distinct()
         fresh = nexts.join(state.select("query", "node"), ["query", "node"], "left_anti")
         fresh = with_scores(fresh).withColumn("done", F.lit(False))
@@ -210,8 +233,6 @@ def search(nodes: DataFrame, graph: DataFrame, asked: DataFrame, beam: int = 96,
         seen = state.withColumn("done", F.lit(True)).union(fresh)
         kept = seen.groupBy("query").agg(F.slice(F.array_sort(F.collect_list(entry)), 1, beam).alias("b")).select("query", F.explode("b").alias("o"))
         state = checkpointed(kept.select("query", F.col("o.node").alias("node"), (-F.col("o.far")).alias("score"), F.col("o.done").alias("done")))
-        if not state.where("not done").limit(1).count():
-            break
     return state.select("query", "node", "score")
 
 

@@ -37,10 +37,15 @@ SPAN = "struct<start:bigint,end:bigint,value:string>"
 TERM, NO_TERM = r"[\p{L}\p{M}\p{N}]+", r"[^\p{L}\p{M}\p{N}]+"
 
 
+def chunks_of(items: Column, chunk: int = 128) -> Column:
+    last = F.floor((F.greatest(F.size(items), F.lit(1)) - 1) / chunk).cast("int")
+    return F.transform(F.sequence(F.lit(0), last), lambda k: F.slice(items, k * chunk + 1, chunk))
+
+
 def matches(text: Column, pattern: Column) -> Column:
-    """array<struct<start, end, value>> of all matches, in code points."""
+    """array<struct<start, end, value>> of all matches, in code points; built chunk by chunk, so that appending stays cheap."""
     pieces, values = F.split(text, pattern, -1), F.regexp_extract_all(text, pattern, 0)
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(f"array<{SPAN}>").alias("out"))
+    none = F.array().cast(f"array<{SPAN}>")
 
     def step(so_far: Column, pair: Column) -> Column:
         begin = so_far["at"] + F.length(pair["piece"])
@@ -48,8 +53,13 @@ def matches(text: Column, pattern: Column) -> Column:
         span = F.struct(begin.alias("start"), end.alias("end"), pair["value"].alias("value"))
         return F.struct(end.alias("at"), F.concat(so_far["out"], F.array(span)).alias("out"))
 
+    def chunk_step(so_far: Column, chunk: Column) -> Column:
+        start = F.struct(so_far["at"].alias("at"), none.alias("out"))
+        return F.aggregate(chunk, start, step, lambda done: F.struct(done["at"].alias("at"), F.concat(so_far["outs"], F.array(done["out"])).alias("outs")))
+
     pairs = F.zip_with(F.slice(pieces, 1, F.size(values)), values, lambda p, v: F.struct(p.alias("piece"), v.alias("value")))
-    return F.aggregate(pairs, start, step, lambda done: done["out"])
+    first = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(f"array<array<{SPAN}>>").alias("outs"))
+    return F.aggregate(chunks_of(pairs), first, chunk_step, lambda done: F.flatten(done["outs"]))
 
 
 def digits(value: Column) -> Column:
@@ -172,27 +182,27 @@ def revealing_terms(docs: DataFrame, window: int = 160, support: int = 3, disclo
     return scored.where(F.col("disclosure") >= disclosure)
 
 
-def terms_by_document(docs: DataFrame, revealing: DataFrame) -> DataFrame:
-    """(doc_id, terms) of the documents that name an entity with revealing terms."""
-    named = mentions(docs).select("doc_id", "entity").distinct().join(revealing.select("entity", "term"), "entity")
-    return named.groupBy("doc_id").agg(F.array_sort(F.collect_set("term")).alias("terms"))
+def terms_by_text(docs: DataFrame, revealing: DataFrame) -> DataFrame:
+    """(text_key, terms) of the texts that name an entity with revealing terms."""
+    named = mentions(docs).select(F.xxhash64("text").alias("text_key"), "entity").distinct().join(revealing.select("entity", "term"), "entity")
+    return named.groupBy("text_key").agg(F.array_sort(F.collect_set("term")).alias("terms"))
 
 
 def with_spans(docs: DataFrame, window: int = 160, support: int = 3, disclosure: float = 0.8) -> DataFrame:
     """docs (doc_id, text and others) with columns email, ip, card, phone and term, arrays of spans."""
     texts = doc_texts(docs)
     revealing = checkpointed(revealing_terms(texts, window, support, disclosure))
-    terms = checkpointed(terms_by_document(texts, revealing))
+    terms = checkpointed(terms_by_text(texts, revealing))
     some = terms.limit(50_001).count()
     none = F.array().cast(f"array<{SPAN}>")
     docs = with_entities(docs)
     if some == 0:
         return docs.withColumn("term", none)
-    docs = docs.join(F.broadcast(terms) if some <= 50_000 else terms, "doc_id", "left")
+    docs = docs.withColumn("text_key", F.xxhash64("text")).join(F.broadcast(terms) if some <= 50_000 else terms, "text_key", "left")
     # lower-casing makes two characters of İ only; (?iu) folds all others as single ones
     folded = F.replace(F.array_join("terms", "|"), F.lit("i\u0307"), F.lit("(?:i\u0307|\u0130)"))
     pattern = F.concat(F.lit(r"(?iu)(?<![\p{L}\p{M}\p{N}])(?:"), folded, F.lit(r")(?![\p{L}\p{M}\p{N}])"))
-    return docs.withColumn("term", F.when(F.col("terms").isNotNull(), matches(F.col("text"), pattern)).otherwise(none)).drop("terms")
+    return docs.withColumn("term", F.when(F.col("terms").isNotNull(), matches(F.col("text"), pattern)).otherwise(none)).drop("terms", "text_key")
 
 
 def written(kind: str) -> Column:
@@ -215,25 +225,37 @@ def kind_label(m: Column) -> Column:
 
 def redacted(text: Column, spans: Column, label: Callable[[Column], Column] = kind_label) -> Column:
     """text with every span replaced by its label; of overlapping ones the first (then the longest) counts."""
-    ordered = F.array_sort(spans)
-    state = F.struct(F.lit(0).cast("bigint").alias("at"), F.lit("").alias("out"))
+    none = F.array().cast("array<string>")
+
+    def chunk_step(so_far: Column, chunk: Column) -> Column:
+        base = so_far["at"]
+        stop = F.greatest(base, F.array_max(F.transform(chunk, lambda m: m["end"])))
+
+        def within(own: Column) -> Column:  # the text from base to the chunk's last end
+            def step(done: Column, m: Column) -> Column:
+                piece = F.substring(own, (done["at"] - base + 1).cast("int"), (m["start"] - done["at"]).cast("int"))
+                inside = m["start"] < done["at"]
+                out = F.when(inside, done["out"]).otherwise(F.concat(done["out"], F.array(piece, label(m))))
+                return F.struct(F.greatest(done["at"], m["end"]).alias("at"), out.alias("out"))
+
+            start = F.struct(base.alias("at"), none.alias("out"))
+            return F.aggregate(chunk, start, step, lambda done: F.struct(done["at"].alias("at"), F.concat(so_far["outs"], F.array(F.array_join(done["out"], ""))).alias("outs")))
 
-    def step(so_far: Column, m: Column) -> Column:
-        new = F.concat(so_far["out"], F.substring(text, (so_far["at"] + 1).cast("int"), (m["start"] - so_far["at"]).cast("int")), label(m))
-        inside = m["start"] < so_far["at"]
-        return F.struct(F.greatest(so_far["at"], m["end"]).alias("at"), F.when(inside, so_far["out"]).otherwise(new).alias("out"))
+        own = F.substring(text, (base + 1).cast("int"), (stop - base).cast("int"))
+        return F.when(F.size(chunk) > 0, F.element_at(F.transform(F.array(own), within), 1)).otherwise(so_far)
 
     def finish(done: Column) -> Column:
-        return F.concat(done["out"], F.substring(text, (done["at"] + 1).cast("int"), 2147483647))
+        return F.concat(F.array_join(done["outs"], ""), F.substring(text, (done["at"] + 1).cast("int"), 2147483647))
 
-    return F.aggregate(ordered, state, step, finish)
+    first = F.struct(F.lit(0).cast("bigint").alias("at"), none.alias("outs"))
+    return F.aggregate(chunks_of(F.array_sort(spans)), first, chunk_step, finish)
 
 
 def sanitised(docs: DataFrame) -> DataFrame:
     """docs with all their columns; in text, entities are generalised to <kind> and revealing terms removed."""
     names = docs.columns
-    found = with_spans(docs.withColumnsRenamed({k: f"_{k}_" for k in (*KINDS, "term", "terms") if k in names}))
+    found = with_spans(docs.withColumnsRenamed({k: f"_{k}_" for k in (*KINDS, "term", "terms", "text_key") if k in names}))
     labelled = F.concat(*[tagged(k) for k in (*KINDS, "term")])
     text = F.when(F.size(labelled) > 0, redacted(F.col("text"), labelled)).otherwise(F.col("text"))
     out = found.withColumn("text", text).drop(*KINDS, "term")
-    return out.withColumnsRenamed({f"_{k}_": k for k in (*KINDS, "term", "terms") if k in names}).select(*names)
+    return out.withColumnsRenamed({f"_{k}_": k for k in (*KINDS, "term", "terms", "text_key") if k in names}).select(*names)
