@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .caches import only
 from .frames import doc_texts
 from .kernels import SHINGLE, grams, shared
 from .words import plain_words, word_hashes
@@ -106,6 +107,7 @@ def contained_items(docs: DataFrame, items: DataFrame, percent: int = 80, block_
         index = spark.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
+            only("words")
             for batch in batches:
                 rows = [
                     (doc_id, *match)
@@ -129,6 +131,7 @@ def clean_documents(docs: DataFrame, items: DataFrame, percent: int = 80, block_
         index = docs.sparkSession.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], index=index) -> Iterator[pa.RecordBatch]:
+            only("words")
             for batch in batches:
                 keep = [not (text.is_valid and index.value.matches(text.as_py())) for text in batch.column(at)]
                 yield batch.filter(pa.array(keep, pa.bool_()))

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import gc
 import os
+import time
 import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
@@ -12,6 +13,9 @@ from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: When release() was last called.
+_released = [0.0]
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -36,15 +40,20 @@ def checkpoint_folder(spark: SparkSession) -> str:
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Cut the lineage in the shared folder of spark.checkpoint.dir."""
+    """Cut the lineage in the shared folder of spark.checkpoint.dir, and now and then let go of what nothing refers to."""
     checkpoint_folder(df.sparkSession)
     done = df.checkpoint(eager=True)
     context = df.sparkSession.sparkContext
     del df
-    release(context)
+    if time.monotonic() - _released[0] > 0.4:
+        release(context)
     return done
 
 
+def some(df: DataFrame) -> bool:
+    return bool(df.limit(1).count())
+
+
 @contextmanager
 def written(df: DataFrame) -> Iterator[DataFrame]:
     """df as a compressed table in the shared checkpoint folder, deleted at the end of the block."""
@@ -67,6 +76,7 @@ def release(context: SparkContext) -> None:
     """Have Spark's cleaner delete shuffles and checkpoints that nothing refers to any more; it acts on the driver's garbage collections."""
     gc.collect()
     context._jvm.System.gc()
+    _released[0] = time.monotonic()
 
 
 @contextmanager

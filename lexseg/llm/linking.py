@@ -5,11 +5,12 @@ Jaccard similarity of t if they share o = ceil(t (n + m) / (1 + t)) elements. In
 first common one then stands among the first n - o + 1 of the one and the first m - o + 1 of the other class. A posting
 (key, cls, n, at) says that an element is the at-th (from 0) of its class; two postings of a key are a candidate pair
 only if both places fit the two sizes (`may_link`), so texts that are close to a common model but too far from each other
-rarely meet. `prefix_links` tests the candidates in two rounds:
+rarely meet. `prefix_links` tests the candidates in rounds, a pair a posting at most in the first two:
 
-1. every class with one pivot: of the lists' most central members (those with the largest share of their postings in
-   lists of several classes) the one met most often. One pair a class; it joins most groups of near copies;
-2. in each list, members outside the list's largest component with members of other components.
+1. every class with the most central member (that with the largest share of its postings in lists of several classes) of
+   each of its lists; this joins most groups of near copies;
+2. in each list, members outside the list's largest component with one of a few random members of it each;
+3. in each list, members outside the largest component with members of other components.
 
 A candidate pair that no round tests has both ends in one component, so components are exactly those of all links.
 `bucket_links` does the same for lists of another kind (bands), where only small lists are paired and crowded ones are
@@ -28,7 +29,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .frames import arrow_batches, checkpointed, release
+from .caches import only
+from .frames import arrow_batches, checkpointed, release, some
 from .graph import Forest, components
 from .kernels import shared
 
@@ -71,6 +73,7 @@ def class_sets(texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], w
     bitmap = texts.sparkSession.sparkContext.broadcast(bitmap_of(wanted))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only(None)
         bits, seen = bitmap.value, set()
         for batch in batches:
             classes, blobs, size = [], [], 0
@@ -79,7 +82,7 @@ def class_sets(texts: DataFrame, sets: Sets, key: Callable[[np.ndarray], int], w
                 if cls in seen or not marked(bits, cls):
                     continue
                 seen.add(cls)
-                if len(seen) > 200_000:
+                if len(seen) > 100_000:
                     seen.clear()
                 classes.append(cls)
                 blobs.append(values.tobytes())
@@ -130,32 +133,62 @@ def may_link(percent: int) -> Column:
     return F.expr(f"{o} <= least(n - at, m - bt)")
 
 
-def prefix_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int) -> DataFrame:
+def prefix_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int, known: DataFrame | None = None) -> DataFrame:
     """lists (key, cls, n, at), each row once -> (cls, component) of every class that is linked with another.
 
-    at < prefix_size(n). fetch: (cls) -> (cls, hashes) of these classes, one row each."""
+    at < prefix_size(n). fetch: (cls) -> (cls, hashes) of these classes, one row each. known: links (a, b) found before."""
     spark = lists.sparkSession
-    several = lists.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key")
+    several = lists.groupBy("key").agg(F.count("*").alias("size")).where("size > 1")
     lists = checkpointed(lists.join(checkpointed(several), "key"))
+    if not some(lists):
+        return lists.select("cls", F.col("cls").alias("component"))
     few = f"max(n) - ({percent} * max(n) + 99) div 100 + 1"
-    rank = lists.groupBy("cls").agg((F.count("*") / F.expr(few)).alias("rank"))
+    rank = lists.groupBy("cls").agg(F.struct(F.count("*") / F.expr(few), F.sum(F.log2("size")) / F.expr(few)).alias("rank"))
+    lists = lists.drop("size")
     pivots = lists.join(rank, "cls").groupBy("key").agg(F.max(F.struct("rank", "cls", "n", "at")).alias("p"))
     pivots = pivots.select("key", F.col("p.cls").alias("b"), F.col("p.n").alias("m"), F.col("p.at").alias("bt"))
     star = lists.join(checkpointed(pivots), "key").where(F.col("cls") != F.col("b")).where(may_link(percent))
-    star = star.groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
-    star = checkpointed(star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select("a", "most.b"))
+    star = checkpointed(star.select(F.least("cls", "b").alias("a"), F.greatest("cls", "b").alias("b")).distinct())
     links = tested(star, fetch(ends(star)), percent)
-    first = components(links).select(F.col("node").alias("cls"), "component")
-
-    members = lists.join(first, "cls", "left").select("key", "cls", "n", "at", F.coalesce("component", "cls").alias("component"))
-    cross = checkpointed(open_pairs(members, may_link(percent)))
-    joined = tested(cross, fetch(ends(cross)), percent).union(links)
-    del members, lists
-    found = checkpointed(joined)
+    if known is not None:
+        links = checkpointed(links.union(known))
+    pairs = checkpointed(random_pairs(with_components(lists, links), may_link(percent)))
+    if some(pairs):
+        links = checkpointed(links.union(tested(pairs, fetch(ends(pairs)), percent)))
+    cross = checkpointed(open_pairs(with_components(lists, links), may_link(percent)))
+    found = checkpointed(links.union(tested(cross, fetch(ends(cross)), percent))) if some(cross) else links
+    del lists, links
     release(spark.sparkContext)
     return components(found).select(F.col("node").alias("cls"), "component")
 
 
+def with_components(lists: DataFrame, links: DataFrame) -> DataFrame:
+    """lists with the component of each class, itself if it has no link."""
+    first = components(links).select(F.col("node").alias("cls"), "component")
+    return checkpointed(lists.join(first, "cls", "left").select("key", "cls", "n", "at", F.coalesce("component", "cls").alias("component")))
+
+
+def largest_parts(members: DataFrame) -> DataFrame:
+    """(key, top): the largest component of each list of several components."""
+    sizes = members.groupBy("key", "component").agg(F.count("*").alias("size"))
+    largest = sizes.groupBy("key").agg(F.max(F.struct("size", "component")).alias("top"), F.count("*").alias("parts"))
+    return largest.where("parts > 1").select("key", F.col("top.component").alias("top"))
+
+
+def random_pairs(members: DataFrame, fits: Column, pivots: int = 8, tries: int = 4) -> DataFrame:
+    """Pairs (a, b) of each member outside its lists' largest components and random members of up to `tries` of these."""
+    largest = checkpointed(largest_parts(members))
+    inside = members.join(largest, "key").where("component = top")
+    drawn = [F.min(F.struct(F.xxhash64("cls", F.lit(p)), "cls", "n", "at")) for p in range(pivots)]
+    drawn = checkpointed(inside.groupBy("key", "top").agg(F.array(*drawn).alias("drawn")))
+    own = F.element_at("drawn", (F.pmod(F.xxhash64("cls", "key"), F.lit(pivots)) + 1).cast("int"))
+    met = members.join(drawn, "key").where("component <> top").withColumn("p", own)
+    met = met.select("cls", "n", "at", F.col("p.cls").alias("b"), F.col("p.n").alias("m"), F.col("p.at").alias("bt")).where(fits)
+    few = W.partitionBy("cls").orderBy(F.xxhash64("cls", "b"), "b")
+    met = met.select("cls", "b").distinct().withColumn("turn", F.row_number().over(few)).where(F.col("turn") <= tries)
+    return met.select(F.least("cls", "b").alias("a"), F.greatest("cls", "b").alias("b")).distinct()
+
+
 def ends(pairs: DataFrame) -> DataFrame:
     """The classes (cls) of pairs (a, b)."""
     return pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
@@ -163,11 +196,7 @@ def ends(pairs: DataFrame) -> DataFrame:
 
 def open_pairs(members: DataFrame, fits: Column) -> DataFrame:
     """members (key, cls, n, at, component) -> pairs (a, b) of a list in different components that fit, each once."""
-    members = checkpointed(members)
-    sizes = members.groupBy("key", "component").agg(F.count("*").alias("size"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("size", "component")).alias("top"), F.count("*").alias("parts"))
-    largest = largest.where("parts > 1").select("key", F.col("top.component").alias("top"))
-    open_lists = members.join(largest, "key")
+    open_lists = members.join(checkpointed(largest_parts(members)), "key")
     fewer = open_lists.where("component <> top").select("key", F.col("cls").alias("x"), F.col("n").alias("m"), F.col("at").alias("bt"), F.col("component").alias("other"))
     cross = open_lists.join(fewer, "key").where("component <> other and (component = top or cls < x)").where(fits)
     return cross.select(F.least("cls", "x").alias("a"), F.greatest("cls", "x").alias("b")).distinct()
@@ -197,7 +226,7 @@ def rarest_first(elements: DataFrame, percent: int) -> DataFrame:
     return placed.select("key", "cls", "n", F.col("at").cast("int").alias("at"))
 
 
-def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int, crowd: int = 4) -> DataFrame:
+def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], percent: int, crowd: int = 2) -> DataFrame:
     """lists (key, cls, n) of buckets, each row once -> (cls, component) of every class that is linked with another.
 
     In buckets of up to `crowd` classes all pairs are tested that their sizes allow. In larger ones every class is tested
@@ -222,9 +251,10 @@ def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], perc
     members = big.join(first, "cls", "left").select("key", "cls", F.coalesce("component", "cls").alias("component"))
     split = members.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
     rest = checkpointed(members.join(split, "key").select("cls").distinct())
+    if not some(rest):
+        return first
     sets = checkpointed(fetch(rest).join(rest, "cls"))
-    more = prefix_links(checkpointed(rarest_first(spelled(sets), percent)), lambda asked: sets.join(asked, "cls"), percent)
-    joined = checkpointed(links.union(more.where("cls <> component").select(F.col("cls").alias("a"), F.col("component").alias("b"))))
-    del lists, small, big, members, sets
+    del lists, small, big, members
     release(spark.sparkContext)
-    return components(joined).select(F.col("node").alias("cls"), "component")
+    more = prefix_links(checkpointed(rarest_first(spelled(sets), percent)), lambda asked: sets.join(asked, "cls"), percent, links)
+    return more.where("component is not null").unionByName(first.join(more.select("cls"), "cls", "left_anti")).distinct()

@@ -26,6 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .caches import only
 from .frames import arrow_batches, checkpointed, doc_texts, release
 from .kernels import BLANK, counted, distinct, groups, set_key, unit_grams, unit_words
 from .linking import class_sets, prefix_links, prefix_size
@@ -46,6 +47,7 @@ def frequent(texts: DataFrame, least: int, buckets: int) -> DataFrame:
     """(bucket, value, n): 32-bit hash classes of shingles that `least` documents or more hold, most frequent first kept."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only(None)
         held, size = [], 0
 
         def packed() -> pa.RecordBatch:
@@ -62,7 +64,7 @@ def frequent(texts: DataFrame, least: int, buckets: int) -> DataFrame:
             for _, _, values in doc_sets(batch.column(1)):
                 held.append((values >> np.uint64(32)).astype(np.uint32))
                 size += len(values)
-                if size > 4_000_000:
+                if size > 2_000_000:
                     yield packed()
                     held, size = [], 0
         if held:
@@ -102,6 +104,7 @@ def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
     sent = texts.sparkSession.sparkContext.broadcast((places.astype(np.uint32), grades[places]))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only(None)
         table, seen = np.zeros(GRADES, dtype=np.uint8), set()
         table[sent.value[0]] = sent.value[1]
         for batch in batches:
@@ -113,7 +116,7 @@ def postings(texts: DataFrame, grades: np.ndarray, percent: int) -> DataFrame:
                 if cls in seen:
                     continue
                 seen.add(cls)
-                if len(seen) > 200_000:
+                if len(seen) > 100_000:
                     seen.clear()
                 few = prefix_size(n, percent)
                 grade = table[(values >> np.uint64(40)).astype(np.int64)]

@@ -25,11 +25,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .caches import kept, only
 from .frames import doc_texts
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 MAX_CACHE, MAX_CHUNK = 700_000, 64  # about 150 MB a worker at most
-_chunk_ids: dict[str, ChunkIds] = {}
+_chunk_ids: dict[str, ChunkIds] = kept("packing", {})
 
 
 class ChunkIds(dict):
@@ -71,6 +72,7 @@ def piece_rows(docs: DataFrame, tokenizer_path: str, capacity: int, end_id: int,
     end = np.array([end_id], dtype="<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only("packing")
         cache = encoder(tokenizer_path)
         for batch in batches:
             out: tuple[list, ...] = ([], [], [], [], [], [])

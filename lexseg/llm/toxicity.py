@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .caches import only
 from .frames import doc_texts
 from .words import plain_words
 
@@ -52,11 +53,11 @@ def fit(rows: list[tuple[int, np.ndarray]], max_words: int, ridge: float, swap_w
     total = Counter(label for label, _ in rows)
     if not total[0] or not total[1]:
         return {"bias": -40.0 if not total[1] else 40.0, "weights": {}}
-    keys = np.concatenate([k for _, k in rows])
-    of = np.repeat(np.arange(len(rows)), [len(k) for _, k in rows])
+    of = np.repeat(np.arange(len(rows), dtype=np.int32), [len(k) for _, k in rows])
     y = np.array([label for label, _ in rows], dtype=float)
-    words, index = np.unique(keys, return_inverse=True)
-    hit = np.bincount(index, weights=y[of], minlength=len(words))
+    words, index = np.unique(np.concatenate([k for _, k in rows]), return_inverse=True)
+    index = index.astype(np.int32)
+    hit = np.bincount(index[y[of] > 0], minlength=len(words)).astype(float)
     seen = np.bincount(index, minlength=len(words))
     rate, n = y.mean(), len(rows)
 
@@ -77,6 +78,7 @@ def fit(rows: list[tuple[int, np.ndarray]], max_words: int, ridge: float, swap_w
     place[kept] = np.arange(len(kept))
     col, row = place[index], of
     row, col = row[col >= 0], col[col >= 0]
+    del index, place, of
     pairs = sorted({(known[int(k)], known[o], i) for i, (_, ks) in enumerate(rows) for k in set(ks.tolist()) & swaps.keys() for o in swaps[k]})
     a, b = (np.array([p[j] for p in pairs], dtype=int) for j in (0, 1))
     m = len(known)
@@ -127,7 +129,7 @@ class Weights(dict):
 
     def __missing__(self, word: bytes) -> float:
         value = self.by_key.get(word_key(word), 0.0)
-        if len(self) > 500_000:
+        if len(self) > 200_000:
             self.clear()
         self[word] = value
         return value
@@ -142,6 +144,7 @@ def scores(docs: DataFrame, model: dict) -> DataFrame:
     """(doc_id, score) of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only(None)
         weights = Weights(model["weights"])
         for batch in batches:
             values = [text_score(t.as_py(), model["bias"], weights) for t in batch.column(1)]
@@ -155,6 +158,7 @@ def accepted(docs: DataFrame, model: dict, threshold: float = 0.5) -> DataFrame:
     at = docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        only(None)
         weights = Weights(model["weights"])
         for batch in batches:
             keep = [text_score(t.as_py(), model["bias"], weights) < threshold for t in batch.column(at)]

@@ -5,6 +5,8 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
+from .caches import kept
+
 MAX_WORDS_KEPT = 600_000
 #: ASCII letters in lower case, digits and all other bytes as they are; every other ASCII byte is a blank.
 WORD_BYTES = bytes(
@@ -22,7 +24,7 @@ class Hashes(dict):
         return value
 
 
-_hashes = Hashes()
+_hashes = kept("words", Hashes())
 
 
 def blank_words(text: str) -> list[bytes]:
