@@ -14,11 +14,11 @@ from pyspark.sql import functions as F
 CHARSET = r"0-9０-９a-zA-Zａ-ｚＡ-Ｚ零一二三四五六七八九十百千万亿．·点分之第年％%"
 #: Fixed values: (test, pattern, replacement): a run with a magnitude or ordinal mark loses its year mark.
 POST_RULES = [(r"[十百千万亿第].*年$", r"年$", "")]
-#: Fixed values, our own short lists: markers after names, titles before them, surnames, neighbours, place designators.
-MARKERS = ["女", "高山族", "回族"]
-TITLES = ["总统", "总理", "教授", "记者", "作家", "钢琴家"]
-SURNAMES = ["欧阳", "司马", "王", "李", "张", "刘", "陈", "杨", "孙", "吕"]
-BEFORE, AFTER = ["的", "是", "和"], ["说", "在", "，"]
+#: Fixed values, short lists: markers after names, titles before them, surnames, neighbours, place designators.
+MARKERS = ["男", "回族", "满族"]
+TITLES = ["总统", "总理", "教授", "记者", "作家", "校长"]
+SURNAMES = ["欧阳", "司马", "王", "李", "张", "刘", "陈", "杨", "赵", "周"]
+BEFORE, AFTER = ["是", "和", "由"], ["写", "在", "，"]
 DESIGNATORS = ["省", "市", "县", "镇", "村", "乡", "街"]
 
 
@@ -98,6 +98,36 @@ def recognise(frames: list[DataFrame]) -> DataFrame:
     return reduce(DataFrame.union, [f.select("word") for f in frames]).where("word <> ''").distinct()
 
 
+#: The rules by name; each takes a frame with (text).
+RULES = {
+    "numbers": lambda df: post_rules(charset_runs(df, least=2)),
+    "before_marker": before_marker,
+    "enumerations": enumerations,
+    "after_title": after_title,
+    "by_context": by_context,
+    "places": places,
+}
+NAMES = ("before_marker", "enumerations", "after_title", "by_context")
+
+
+def all_rules(df: DataFrame, rules: tuple[str, ...] = tuple(RULES), split: bool = True, surnames: list[str] | None = None) -> DataFrame:
+    """(rule, word), distinct, of the named rules over a frame (text).
+
+    split: names of two or three characters that begin with a surname are given as family and given name instead."""
+    found_ = reduce(DataFrame.union, [RULES[r](df.select("text")).select(F.lit(r).alias("rule"), "word") for r in rules]).where("word <> ''").distinct()
+    if not split:
+        return found_
+    known = SURNAMES if surnames is None else surnames
+    named = F.col("rule").isin(*NAMES) & (F.length("word") <= 3)
+    family = F.lit(None).cast("string")
+    for size in sorted({len(s) for s in known}):  # the longer surname counts
+        head = F.substring("word", 1, size)
+        family = F.when(head.isin([s for s in known if len(s) == size]) & (F.length("word") > size), head).otherwise(family)
+    parts = F.when(named & family.isNotNull(), F.array(family, F.expr("substring(word, 1 + length(family))"))).otherwise(F.array("word"))
+    halves = found_.withColumn("family", family).select("rule", F.explode(parts).alias("word"))
+    return halves.distinct()
+
+
 def score_rules(found_: DataFrame, truth: DataFrame) -> DataFrame:
     """(rule, n_found, n_true, n_hit, precision, recall) of (rule, word) rows against truth (rule, word)."""
     f = found_.select("rule", "word").distinct().withColumn("f", F.lit(1))

@@ -74,33 +74,32 @@ def make_consistent(lines: DataFrame, best: DataFrame, order: int = 4, lock: boo
 
 
 def one_order(lines: DataFrame, table: DataFrame, k: int, lock: bool) -> DataFrame:
+    """One pass over runs of k words: token rows look their run up once and are put together again, lines are read once."""
     last = F.size("words") - k
-    runs = F.transform(
-        F.sequence(F.lit(0), last),
-        lambda at: F.struct(at.alias("at"), F.array_join(F.slice("words", at + 1, k), "").alias("text"), F.forall(F.slice("open", at + 1, k), lambda o: o).alias("free"), F.slice("words", at + 1, k).alias("now")),
-    )
-    asked = lines.where(last >= 0).select(*LINE, F.explode(runs).alias("r")).where("r.free")
-    asked = asked.select(*LINE, "r.at", "r.text", "r.now")
-    found = asked.join(table, "text")
-    if not lock:
-        found = found.where(F.col("seg") != F.col("now"))
-    hits = found.groupBy(*LINE).agg(F.array_sort(F.collect_list(F.struct("at", "seg"))).alias("hits"))
-    both = lines.join(hits, LINE, "left")
-
-    def take(done: Column, hit: Column) -> Column:
-        skipped = hit["at"] - done["next"]
-        words = F.concat(done["words"], F.slice("words", done["next"] + 1, skipped), hit["seg"])
-        closed = F.transform(hit["seg"], lambda _: F.lit(not lock))
-        open_ = F.concat(done["open"], F.slice("open", done["next"] + 1, skipped), closed)
-        return F.when(skipped >= 0, F.struct((hit["at"] + k).alias("next"), words.alias("words"), open_.alias("open"))).otherwise(done)
-
-    start = F.struct(F.lit(0).alias("next"), F.array().cast("array<string>").alias("words"), F.array().cast("array<boolean>").alias("open"))
 
-    def finish(done: Column) -> Column:
-        rest = F.size("words") - done["next"]
+    def token(at: Column) -> Column:
+        run = F.slice("words", at + 1, k)
+        free = (at <= last) & F.forall(F.slice("open", at + 1, k), lambda o: o)
         return F.struct(
-            F.concat(done["words"], F.slice("words", done["next"] + 1, rest)).alias("words"), F.concat(done["open"], F.slice("open", done["next"] + 1, rest)).alias("open")
-        )
+            at.alias("at"), F.element_at("words", at + 1).alias("word"), F.element_at("open", at + 1).alias("open"),
+            F.when(free, F.array_join(run, "")).alias("text"), F.when(free, F.array_join(run, " ")).alias("now"),
+        )
+
+    filled = F.when(F.size("words") > 0, F.transform(F.sequence(F.lit(0), F.size("words") - 1), token))
+    rows = lines.select(*LINE, F.explode_outer(filled).alias("t")).select(*LINE, "t.*")
+    found = table.select(F.col("text").alias("key"), F.array_join("seg", " ").alias("way"), "seg")
+    same = (F.col("text") == F.col("key")) if lock else (F.col("text") == F.col("key")) & (F.col("way") != F.col("now"))
+    met = rows.join(found, same, "left").where("at is not null or text is null")
+    whole = met.groupBy(*LINE).agg(F.array_sort(F.collect_list(F.when(F.col("at").isNotNull(), F.struct("at", "word", "open", "seg")))).alias("toks"))
+
+    def take(done: Column, t: Column) -> Column:
+        hit = t["seg"].isNotNull()
+        words = F.when(hit, t["seg"]).otherwise(F.array(t["word"]))
+        open_ = F.when(hit, F.transform(t["seg"], lambda _: F.lit(not lock))).otherwise(F.array(t["open"]))
+        to = t["at"] + F.when(hit, k).otherwise(1)
+        taken = F.struct(to.alias("next"), F.concat(done["words"], words).alias("words"), F.concat(done["open"], open_).alias("open"))
+        return F.when(t["at"] >= done["next"], taken).otherwise(done)
 
-    after = F.when(F.col("hits").isNull(), F.struct("words", "open")).otherwise(F.aggregate("hits", start, take, finish))
-    return both.withColumn("after", after).select(*LINE, "after.words", "after.open")
+    start = F.struct(F.lit(0).alias("next"), F.array().cast("array<string>").alias("words"), F.array().cast("array<boolean>").alias("open"))
+    after = F.aggregate("toks", start, take, lambda done: F.struct(done["words"].alias("words"), done["open"].alias("open")))
+    return whole.withColumn("after", after).select(*LINE, "after.words", "after.open")

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions import core_dev, sentences, spans, tokens, train_test, unspaced
 from ..operators import decode, lattice, lexicon, newwords, repair, scoring
+from ..session import settled
 from ..sources import corpus
 
 #: Options of the two corpora: phrase order, recognised names split.
@@ -37,17 +38,26 @@ class Model:
         return round(1e6 * (math.log(self.total) - math.log(lexicon.FLOOR))) if self.total else 0
 
 
-def learn(train_lines: DataFrame, test_lines: DataFrame | None, order: int, width: bool = True, suffix_options: dict | None = None) -> Model:
-    """All models of training lines (words); dictionaries train, width and full (with what is recognised in test lines)."""
-    counts = lexicon.word_counts(tokens(train_lines)).withColumn("origin", F.lit("train")).cache()
+#: Rules whose words are whole fragments of prose in any script; runs of digits and letters are not.
+RULES = ("before_marker", "enumerations", "after_title", "by_context", "places")
+
+
+def learn(
+    train_lines: DataFrame, test_lines: DataFrame | None, order: int, width: bool = True, suffix_options: dict | None = None,
+    rules: tuple[str, ...] = RULES, split: bool = True,
+) -> Model:
+    """All models of training lines (words); dictionaries train, width and full (with what `rules` recognise in test lines).
+
+    split: recognised names are split into family and given name."""
+    counts = settled(lexicon.word_counts(tokens(train_lines)).withColumn("origin", F.lit("train")))
     total = lexicon.total_of(counts)
     n = total.first()["total"] or 0
     dictionaries = {"train": counts}
     dictionaries["width"] = lexicon.width_variants(counts, "case") if width else counts
     if test_lines is not None:
         text = unspaced(test_lines).select(F.col("line").alias("text"))
-        runs = newwords.charset_runs(text, "0-9")
-        dictionaries["full"] = lexicon.add_words(dictionaries["width"], newwords.recognise([runs]), "recognised")
+        found = [newwords.charset_runs(text, "0-9"), newwords.all_rules(text, rules, split)]
+        dictionaries["full"] = lexicon.add_words(dictionaries["width"], newwords.recognise(found), "recognised")
     stats = lexicon.char_stats(counts)
     best = lexicon.phrase_best(lexicon.phrase_table(train_lines, order))
     costed = {k: lexicon.with_cost(v, total) for k, v in dictionaries.items()}
@@ -91,16 +101,25 @@ def splits(spark: SparkSession, sf_dir: str, lang: str, unseen_only: bool = Fals
 def ladder(spark: SparkSession, sf_dir: str, lang: str, unseen_only: bool = False) -> DataFrame:
     """(row, steps, dictionary, and all measures): one row per setting."""
     train, test = splits(spark, sf_dir, lang, unseen_only)
-    model = learn(train, test, OPTIONS[lang]["order"], width=lang == "de")
-    gold = spans(tokens(test)).cache()
+    options = OPTIONS[lang]
+    return ladder_of(train, test, LADDERS[lang], options["order"], lang == "de", options["split_family"])
+
+
+def ladder_of(train: DataFrame, test: DataFrame, rows: list, order: int, width: bool, split: bool) -> DataFrame:
+    """The ladder of any training and test lines. Each step's tokens are settled once and are the next step's input."""
+    model = learn(train, test, order, width=width, split=split)
+    model.best = settled(model.best) if any(4 in steps for steps, _ in rows) else model.best
+    gold = settled(spans(tokens(test)))
     words = model.lexicons["train"].where("origin = 'train'").select("word")
-    bases: dict[str, DataFrame] = {}
+    done: dict[tuple, DataFrame] = {}
     out = None
-    for k, (steps, dictionary) in enumerate(LADDERS[lang], 1):
-        if dictionary not in bases:
-            bases[dictionary] = base_segment(unspaced(test), model, dictionary).cache()
-        system = spans(later_steps(bases[dictionary], model, steps))
-        row = scoring.score(gold, system, words).withColumns({"row": F.lit(k), "steps": F.lit("-".join(map(str, steps))), "dictionary": F.lit(dictionary)})
+    for k, (steps, dictionary) in enumerate(rows, 1):
+        for n in range(1, len(steps) + 1):
+            if (dictionary, steps[:n]) not in done:
+                made = base_segment(unspaced(test), model, dictionary) if n == 1 else later_steps(done[dictionary, steps[: n - 1]], model, steps[n - 1 : n])
+                done[dictionary, steps[:n]] = settled(made)
+        system = spans(done[dictionary, steps])
+        row = settled(scoring.score(gold, system, words).withColumns({"row": F.lit(k), "steps": F.lit("-".join(map(str, steps))), "dictionary": F.lit(dictionary)}))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -126,10 +145,10 @@ def threshold_sweep(spark: SparkSession, sf_dir: str, lang: str, grid: list[floa
     """(threshold, measures) on the development third, learnt from the other two thirds; step 1 is decoded once."""
     core, dev = (sentences(d) for d in core_dev(train_test(corpus(spark, sf_dir, lang))[0]))
     model = learn(core, dev, 1, width=False)
-    base = base_segment(unspaced(dev), model, "full").cache()
-    gold, words, out = spans(tokens(dev)).cache(), model.lexicons["train"].select("word"), None
+    base = settled(base_segment(unspaced(dev), model, "full"))
+    gold, words, out = settled(spans(tokens(dev))), model.lexicons["train"].select("word"), None
     for threshold in grid or GRID:
-        row = scoring.score(gold, spans(repair.merge_singles(base, model.stats, threshold)), words).withColumn("threshold", F.lit(threshold))
+        row = settled(scoring.score(gold, spans(repair.merge_singles(base, model.stats, threshold)), words).withColumn("threshold", F.lit(threshold)))
         out = row if out is None else out.unionByName(row)
     return out
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
@@ -11,12 +12,16 @@ from pyspark.sql import functions as F
 from . import plans
 from .functions import sentences, spans, tokens, train_test, unspaced
 from .operators import audit, decode, lattice, lexicon, newwords, repair, scoring
+from .session import settled
 from .sources import corpus, html_text, table
+from .sources.notices import notices, truth
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 LANG = "de"
+#: The corpus that queries under construction read.
+_corpus = ContextVar("corpus", default=LANG)
 
 
 def query(name: str, sql: str | None = None):
@@ -29,6 +34,24 @@ def query(name: str, sql: str | None = None):
     return add
 
 
+def also_in(lang: str, *names: str) -> None:
+    """Register these queries for another corpus, as name_lang, with the same SQL over its documents."""
+
+    def bound(f: Query) -> Query:
+        def run(spark: SparkSession, d: str) -> DataFrame:
+            token = _corpus.set(lang)
+            try:
+                return f(spark, d)
+            finally:
+                _corpus.reset(token)
+
+        return run
+
+    for name in names:
+        sql = ORACLES.get(name)
+        query(f"{name}_{lang}", sql and sql.replace(f"lang = '{LANG}'", f"lang = '{lang}'"))(bound(QUERIES[name]))
+
+
 #: Token rows of the training corpus, as common table expressions.
 TOK = rf"""
 lines AS (SELECT doc_id, CAST(generate_subscripts(string_split(text, chr(10)), 1) - 1 AS INTEGER) AS line_no,
@@ -65,8 +88,8 @@ def grams(source: str, order: int) -> str:
     )
 
 
-def corpus_lines(spark: SparkSession, d: str, lang: str = LANG) -> tuple[DataFrame, DataFrame]:
-    train, test = train_test(corpus(spark, d, lang))
+def corpus_lines(spark: SparkSession, d: str, lang: str | None = None) -> tuple[DataFrame, DataFrame]:
+    train, test = train_test(corpus(spark, d, lang or _corpus.get()))
     return sentences(train), sentences(test)
 
 
@@ -183,7 +206,7 @@ edge AS (SELECT frag, CAST(s AS INTEGER) AS s, CAST(s + k AS INTEGER) AS e, subs
 
 
 def test_edges(spark, d):
-    c = counts(spark, d).cache()
+    c = settled(counts(spark, d))
     total = lexicon.total_of(c)
     frags = lattice.distinct_fragments(lattice.fragments(unspaced(corpus_lines(spark, d)[1])))
     unknown = total.select(F.round(1e6 * (F.ln("total") - F.ln(F.lit(0.5)))).cast("long").alias("cost"))
@@ -281,20 +304,49 @@ def attach_suffixes(spark, d):
 def consistent(lock: bool):
     def run(spark, d):
         best = lexicon.phrase_best(lexicon.phrase_table(corpus_lines(spark, d)[0], 4))
-        return repair.make_consistent(repair.lines_of(shattered(spark, d)), best, 4, lock)
+        lines = repair.make_consistent(repair.lines_of(shattered(spark, d)), best, 4, lock)
+        return lines.select("doc_id", "line_no", F.array_join("words", " ").alias("words"))
 
     return run
 
 
-query("consistency_lock")(consistent(True))
-query("consistency_literal")(consistent(False))
+def consistent_pass(k: int, lock: bool) -> str:
+    """SQL of one pass over runs of k words, from table c{k} to c{k - 1}; leftmost hits first, without overlap."""
+    ahead = [f"lead(word, {i}) OVER l" for i in range(1, k)]
+    free = " AND ".join(["open", *[f"coalesce(lead(open, {i}) OVER l, false)" for i in range(1, k)]])
+    changed = "" if lock else " AND b.seg <> r.now"
+    return f"""
+r{k} AS MATERIALIZED (SELECT *, CASE WHEN {free} THEN {' || '.join(['word', *ahead])} END AS text, {" || ' ' || ".join(['word', *ahead])} AS now
+  FROM c{k} WINDOW l AS (PARTITION BY doc_id, line_no ORDER BY tok_no)),
+h{k} AS MATERIALIZED (SELECT r.doc_id, r.line_no, r.tok_no AS pos, b.seg FROM r{k} r JOIN best b ON r.text = b.text{changed}),
+s{k} AS (SELECT doc_id, line_no, list_reduce(list([pos] ORDER BY pos), lambda x, y: CASE WHEN y[1] >= x[len(x)] + {k} THEN list_concat(x, y) ELSE x END) AS took FROM h{k} GROUP BY ALL),
+u{k} AS MATERIALIZED (SELECT doc_id, line_no, unnest(took) AS pos FROM s{k}),
+v{k} AS (SELECT doc_id, line_no, pos + unnest(range(0, {k})) AS tok_no FROM u{k}),
+n{k} AS (SELECT doc_id, line_no, tok_no AS a, 0 AS b, word, open FROM c{k} ANTI JOIN v{k} USING (doc_id, line_no, tok_no)
+  UNION ALL SELECT doc_id, line_no, pos, generate_subscripts(string_split(seg, ' '), 1), unnest(string_split(seg, ' ')), {'false' if lock else 'true'} FROM h{k} SEMI JOIN u{k} USING (doc_id, line_no, pos)),
+c{k - 1} AS MATERIALIZED (SELECT doc_id, line_no, row_number() OVER (PARTITION BY doc_id, line_no ORDER BY a, b) - 1 AS tok_no, word, open FROM n{k})"""
+
+
+def consistent_sql(lock: bool) -> str:
+    passes = ",".join(consistent_pass(k, lock) for k in range(4, 0, -1))
+    return f"""WITH {TOK}, {SHATTERED}, trained AS (SELECT * FROM sent WHERE doc_id % 10 < 8), g AS ({grams('trained', 4)}),
+p AS (SELECT text, seg, n_words, count(*) AS freq FROM g GROUP BY ALL),
+best AS MATERIALIZED (SELECT text, seg FROM (SELECT *, row_number() OVER (PARTITION BY text ORDER BY freq DESC, n_words, seg) AS r FROM p) WHERE r = 1),
+c4 AS MATERIALIZED (SELECT doc_id, line_no, tok_no, word, true AS open FROM shat), {passes}
+SELECT doc_id, line_no, string_agg(word, ' ' ORDER BY tok_no) AS words FROM c0 GROUP BY doc_id, line_no"""
+
+
+query("consistency_lock", consistent_sql(True))(consistent(True))
+query("consistency_literal", consistent_sql(False))(consistent(False))
 
 
 def full_pipeline(lang: str):
     def run(spark, d):
         train, test = corpus_lines(spark, d, lang)
-        model = plans.learn(train, test, plans.OPTIONS[lang]["order"], width=lang == "de")
-        return plans.segment(unspaced(test), model)
+        options = plans.OPTIONS[lang]
+        model = plans.learn(train, test, options["order"], width=lang == "de", split=options["split_family"])
+        base = settled(plans.base_segment(unspaced(test), model))
+        return plans.later_steps(base, model, (2, 3, 4))
 
     return run
 
@@ -385,6 +437,46 @@ def recogniser_scores(spark, d):
     return newwords.score_rules(found, truth)
 
 
+@query("notice_lines")
+def notice_lines(spark, d):
+    """The rendered notices with their words, family and given names apart."""
+    return notices(table(spark, d, "customer")).select("doc_id", "raw")
+
+
+def notice_text(spark, d, split: bool) -> tuple[DataFrame, DataFrame]:
+    lines = notices(table(spark, d, "customer"), split)
+    return lines.where("pmod(doc_id, 10) < 5"), lines.where("pmod(doc_id, 10) >= 5")
+
+
+@query("recognise_all")
+def recognise_all(spark, d):
+    """(rule, word) of all rules over the notices' unspaced text; tests compare them with patterns in Python."""
+    text = unspaced(notices(table(spark, d, "customer"))).select(F.col("line").alias("text"))
+    return newwords.all_rules(text)
+
+
+@query("rule_scores")
+def rule_scores(spark, d):
+    """Precision and recall of each rule on notices, where rules also take too much and too little."""
+    lines = notices(table(spark, d, "customer"), split=False)
+    text = unspaced(lines).select(F.col("line").alias("text"))
+    return newwords.score_rules(newwords.all_rules(text, plans.RULES, split=False), truth(lines))
+
+
+def notice_ladder(split: bool):
+    """The ladder on notices: with names split as for corpus P, or whole as for corpus A."""
+
+    def run(spark, d):
+        train, test = notice_text(spark, d, split)
+        return plans.ladder_of(train, test, plans.LADDERS["en"], 4 if split else 3, False, split)
+
+    return run
+
+
+query("score_ladder_notices_split")(notice_ladder(True))
+query("score_ladder_notices_whole")(notice_ladder(False))
+
+
 JUDGED = f"""g AS ({SPANS.format('test')}), y AS ({SPANS.format('shat')}),
 j AS (SELECT coalesce(g.doc_id, y.doc_id) AS doc_id, CASE WHEN g.doc_id IS NULL THEN 0 ELSE 1 END AS in_gold, CASE WHEN y.doc_id IS NULL THEN 0 ELSE 1 END AS in_sys,
   CASE WHEN c.word IS NULL THEN 0 ELSE 1 END AS known
@@ -392,8 +484,9 @@ j AS (SELECT coalesce(g.doc_id, y.doc_id) AS doc_id, CASE WHEN g.doc_id IS NULL
 SUMS = """CAST(sum(in_gold) AS BIGINT) AS n_gold, CAST(sum(in_sys) AS BIGINT) AS n_sys, CAST(sum(in_gold * in_sys) AS BIGINT) AS n_hit,
   CAST(sum(in_gold * (1 - known)) AS BIGINT) AS n_oov, CAST(sum(in_gold * in_sys * (1 - known)) AS BIGINT) AS hit_oov"""
 RATES = """CASE WHEN n_gold > 0 THEN n_hit / n_gold END AS recall, CASE WHEN n_sys > 0 THEN n_hit / n_sys END AS precision,
+  CASE WHEN n_hit > 0 THEN 2 * (n_hit / n_gold) * (n_hit / n_sys) / (n_hit / n_gold + n_hit / n_sys) END AS f,
   CASE WHEN n_oov > 0 THEN hit_oov / n_oov END AS r_oov, CASE WHEN n_gold > n_oov THEN (n_hit - hit_oov) / (n_gold - n_oov) END AS r_iv"""
-MEASURED = ["n_gold", "n_sys", "n_hit", "n_oov", "hit_oov", "recall", "precision", "r_oov", "r_iv"]
+MEASURED = ["n_gold", "n_sys", "n_hit", "n_oov", "hit_oov", "recall", "precision", "f", "r_oov", "r_iv"]
 
 
 def gold_and_shattered(spark, d):
@@ -436,13 +529,39 @@ def oov_rate(spark, d):
 
 
 query("score_base")(lambda spark, d: base_and_matching(spark, d))
-query("score_mm")(lambda spark, d: plans.matching(spark, d, "de").withColumn("corpus", F.lit("de")).unionByName(plans.matching(spark, d, "en").withColumn("corpus", F.lit("en"))))
-query("score_mm_backward")(lambda spark, d: plans.matching(spark, d, "de", "backward"))
+def matched_sql(lang: str, backward: bool) -> str:
+    """SQL of the measures of longest matching with the training words, from the left or the right."""
+    far = "min(s) AS s, e" if backward else "s, max(e) AS e"
+    start, end = ("CAST(length(frag) AS INTEGER)", "pos = 0") if backward else ("0", "pos = length(frag)")
+    word = "substr(w.frag, CAST(j.s + 1 AS BIGINT), CAST(j.e - j.s AS BIGINT))"
+    step = f"j.s, list_prepend({word}, w.words)" if backward else f"j.e, list_append(w.words, {word})"
+    return f"""WITH RECURSIVE {TOK}, {FRAGS}, jump AS (SELECT frag, {far} FROM edge GROUP BY frag, {'e' if backward else 's'}),
+walk AS (SELECT frag, {start} AS pos, []::VARCHAR[] AS words FROM frags
+  UNION ALL SELECT w.frag, {step} FROM walk w JOIN jump j ON j.frag = w.frag AND j.{'e' if backward else 's'} = w.pos),
+cut AS (SELECT doc_id, line_no, regexp_extract_all(array_to_string(words, ''), '\\p{{L}}+|[0-9]+|[^\\p{{L}}0-9]') AS list FROM sent WHERE doc_id % 10 >= 8),
+each AS (SELECT doc_id, line_no, generate_subscripts(list, 1) AS at_frag, unnest(list) AS frag FROM cut),
+parts AS (SELECT doc_id, line_no, at_frag, generate_subscripts(words, 1) AS k, unnest(words) AS word FROM each JOIN walk USING (frag) WHERE {end}),
+shat AS (SELECT doc_id, line_no, row_number() OVER (PARTITION BY doc_id, line_no ORDER BY at_frag, k) AS tok_no, word FROM parts),
+{JUDGED}, s AS (SELECT {SUMS} FROM j) SELECT n_gold, n_sys, n_hit, n_oov, hit_oov, {RATES} FROM s""".replace(f"lang = '{LANG}'", f"lang = '{lang}'")
+
+
+for _name, _lang, _backward in (("score_mm_de", "de", False), ("score_mm_en", "en", False), ("score_mm_backward", "de", True)):
+    query(_name, matched_sql(_lang, _backward))(
+        lambda spark, d, lang=_lang, method="backward" if _backward else "forward": plans.matching(spark, d, lang, method).select(*MEASURED)
+    )
 query("score_ladder_p")(lambda spark, d: plans.ladder(spark, d, "de"))
 query("score_ladder_a")(lambda spark, d: plans.ladder(spark, d, "en"))
 query("score_ladder_p_unseen")(lambda spark, d: plans.ladder(spark, d, "de", unseen_only=True))
 query("ladder_deltas")(lambda spark, d: plans.deltas(plans.ladder(spark, d, "de")))
-query("threshold_sweep")(lambda spark, d: plans.threshold_sweep(spark, d, "es"))
+for _lang in ("de", "en", "es"):
+    query(f"threshold_sweep_{_lang}")(lambda spark, d, lang=_lang: plans.threshold_sweep(spark, d, lang))
+
+
+@query("threshold_chosen")
+def threshold_chosen(spark, d):
+    """The threshold with the best F on the development third of each corpus; of equal ones the smallest."""
+    rows = [(lang, plans.best_threshold(plans.threshold_sweep(spark, d, lang))) for lang in ("de", "en")]
+    return spark.createDataFrame(rows, "corpus string, threshold double")
 
 
 def base_and_matching(spark, d):
@@ -454,7 +573,7 @@ def base_and_matching(spark, d):
         gold, words = spans(tokens(test)), model.lexicons["train"].select("word")
         base = scoring.score(gold, spans(plans.base_segment(unspaced(test), model, "train")), words)
         greedy = plans.matching(spark, d, lang).select(F.col("f").alias("f_matching"))
-        row = base.crossJoin(greedy).select(F.lit(lang).alias("corpus"), *MEASURED, "f", "f_matching", (F.col("f") - F.col("f_matching")).alias("gain"))
+        row = base.crossJoin(greedy).select(F.lit(lang).alias("corpus"), *MEASURED, "f_matching", (F.col("f") - F.col("f_matching")).alias("gain"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -465,7 +584,7 @@ NO_SHARED = f"NOT list_has_any({INNER.format('a.seg')}, {INNER.format('b.seg')})
 
 
 def ways(part: str, name: str, most: int = 6) -> str:
-    return f"l_{name} AS (SELECT * FROM sent WHERE doc_id % 10 {part}), g_{name} AS ({grams(f'l_{name}', most)}), {name} AS (SELECT text, seg, count(*) AS n FROM g_{name} GROUP BY text, seg)"
+    return f"l_{name} AS (SELECT * FROM sent WHERE doc_id % 10 {part}), g_{name} AS ({grams(f'l_{name}', most)}), {name} AS MATERIALIZED (SELECT text, seg, count(*) AS n FROM g_{name} GROUP BY text, seg)"
 
 
 def inconsistent_in(part: str) -> str:
@@ -489,8 +608,9 @@ def inconsistent_summary(spark, d):
 
 
 CROSSED = f"""{ways('< 8', 'a0')}, {ways('>= 8', 'b0')},
-crossed AS (SELECT a.text, a.seg AS train_seg, a.n AS train_n, b.seg AS test_seg, b.n AS test_n FROM a0 a
-  JOIN (SELECT * FROM b0 WHERE NOT EXISTS (SELECT 1 FROM a0 WHERE a0.text = b0.text AND a0.seg = b0.seg)) b ON a.text = b.text WHERE a.seg <> b.seg AND {NO_SHARED})"""
+fresh AS MATERIALIZED (SELECT b0.* FROM b0 ANTI JOIN a0 ON a0.text = b0.text AND a0.seg = b0.seg),
+meet AS MATERIALIZED (SELECT a0.text, a0.seg AS train_seg, a0.n AS train_n, fresh.seg AS test_seg, fresh.n AS test_n FROM a0 JOIN fresh ON a0.text = fresh.text),
+crossed AS MATERIALIZED (SELECT * FROM meet WHERE NOT list_has_any({INNER.format('train_seg')}, {INNER.format('test_seg')}))"""
 
 
 def both_ways(spark, d):
@@ -554,11 +674,14 @@ def error_analysis(spark, d):
     """Stretches where the full pipeline and the reference part, and the shares due to inconsistency and new words."""
     train, test = corpus_lines(spark, d)
     gold = spans(tokens(test))
-    stretches = audit.disagreements(gold, spans(full_pipeline(LANG)(spark, d)))
+    stretches = settled(audit.disagreements(gold, spans(settled(full_pipeline(_corpus.get())(spark, d)))))
     explained = audit.explained(audit.with_text(stretches, unspaced(test)), audit.cross(audit.segmentations(train), audit.segmentations(test)))
     return explained.crossJoin(audit.new_word_share(stretches, gold, counts(spark, d)).drop("n_all"))
 
 
+also_in("en", "inconsistent_train", "inconsistent_test", "inconsistent_summary", "inconsistent_cross", "inconsistent_cross_constant")
+also_in("en", "disagreements", "explained_share", "new_word_share", "error_analysis", "score_shattered", "consistency_lock", "oov_rate")
+
 VOC = f"{TOK}, a AS (SELECT DISTINCT word FROM train), b AS (SELECT DISTINCT word FROM test)"
 
 

@@ -1,4 +1,4 @@
-"""Makes this package importable in Python workers of a session that someone else has started."""
+"""Makes this package importable in Python workers of a session that someone else has started, and settles results."""
 
 from __future__ import annotations
 
@@ -7,7 +7,7 @@ import tempfile
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 ROOT = Path(__file__).resolve().parent.parent
 _shipped: set[str] = set()
@@ -24,3 +24,15 @@ def ship(spark: SparkSession) -> None:
             packed.write(path, path.relative_to(ROOT))
     context.addPyFile(archive)
     _shipped.add(context.applicationId)
+
+
+def settled(df: DataFrame) -> DataFrame:
+    """df, computed once and kept in the shared folder of spark.checkpoint.dir; one is set here only where none is and all run on one machine."""
+    spark = df.sparkSession
+    context = spark.sparkContext
+    if context._jsc.sc().getCheckpointDir().isEmpty():
+        shared = spark.conf.get("spark.checkpoint.dir", None)
+        if not shared and not context.master.startswith("local["):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        context.setCheckpointDir(shared or os.path.join(spark.conf.get("spark.sql.warehouse.dir"), "checkpoints"))
+    return df.checkpoint(eager=True)

@@ -7,6 +7,8 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
+from pyspark.sql import functions as F
+
 from lexseg.functions import sentences, spans, tokens, unspaced
 from lexseg.operators import audit, decode, lattice, lexicon, newwords, repair, scoring
 
@@ -179,10 +181,10 @@ def test_recognisers(spark):
 
     runs = newwords.charset_runs(spark.createDataFrame([("共三百年。",), ("第五年的",), ("于一九九八年，",)], "text string"))
     assert sorted(r["word"] for r in newwords.post_rules(runs).collect()) == sorted(["三百", "第五", "一九九八年"])
-    assert words(newwords.before_marker, "代表，李小明（女），", "（女）") == ["李小明"]
+    assert words(newwords.before_marker, "代表，李小明（男），", "（男）") == ["李小明"]
     assert words(newwords.enumerations, "：王一、李二三、张四五、", "王一、李二") == ["张四五", "李二三", "王一"]
     assert words(newwords.after_title, "教授王小一，") == ["王小一"]
-    assert words(newwords.by_context, "工作的孙小明说话", "工作的赵小明说话") == ["孙小明"]
+    assert words(newwords.by_context, "这书是周大石写给我们", "这书是吴大石写给我们") == ["周大石"]
     assert words(newwords.places, "江东省大河市小山镇上村") == ["上村", "大河市", "小山镇"]
     names = spark.createDataFrame([("欧阳小明",), ("王二",), ("叶小小",)], "word string")
     surnames = spark.createDataFrame([("欧阳",), ("欧",), ("王",), ("叶",)], "surname string")
@@ -190,6 +192,45 @@ def test_recognisers(spark):
     assert split == {"欧阳小明": ("欧阳", "小明"), "王二": ("王", "二"), "叶小小": (None, "叶小小")}
 
 
+def test_all_rules_against_patterns(spark):
+    import re
+
+    from lexseg.sources.notices import notices, truth
+
+    customers = spark.range(1, 301).withColumnRenamed("id", "c_custkey")
+    whole = notices(customers, split=False)
+    text = unspaced(whole).select(F.col("line").alias("text"))
+    lines = [r["text"] for r in text.collect()]
+    han, alt = "[\u4e00-\u9fff]", newwords.alternatives
+    want = set()
+    for line in lines:
+        want |= {("before_marker", w) for w in re.findall(rf"({han}{{2,4}})(?=[(（](?:{alt(newwords.MARKERS)})[)）])", line)}
+        for found in re.findall(rf"((?:{han}{{2,4}})(?:、(?:{han}{{2,4}})){{2,}})", line):
+            want |= {("enumerations", w) for w in found.split("、")}
+        want |= {("after_title", w) for w in re.findall(rf"(?:{alt(newwords.TITLES)})({han}{{2,3}}(?:·{han}{{2,6}})*)", line)}
+        want |= {("by_context", w) for w in re.findall(rf"(?<=[是和由])((?:{alt(newwords.SURNAMES)}){han}{{1,2}})(?=[写在，])", line)}
+        marks = "[" + "".join(newwords.DESIGNATORS) + "]"
+        want |= {("places", w) for w in re.findall(rf"(?<={marks})((?:(?!{marks})\w){{1,3}}{marks})", line)}
+    rules = ("before_marker", "enumerations", "after_title", "by_context", "places")
+    got = {tuple(r) for r in newwords.all_rules(text, rules, split=False).collect()}
+    assert got == want
+    scores = {r["rule"]: r for r in newwords.score_rules(newwords.all_rules(text, rules, split=False), truth(whole)).collect()}
+    assert scores["places"]["recall"] == 1.0 and scores["by_context"]["recall"] > 0.5 and scores["after_title"]["n_true"] > 30
+    parts = {r["word"] for r in newwords.all_rules(text, rules).collect()}
+    assert {"欧阳", "王"} <= parts and not {w for w in parts if len(w) in (2, 3) and w[0] in "王李张" and w[-1] not in "市镇省"}
+
+
+def test_recognised_words_raise_recall(spark):
+    from lexseg import plans
+    from lexseg.sources.notices import notices
+
+    for split in (True, False):
+        lines = notices(spark.range(1, 401).withColumnRenamed("id", "c_custkey"), split)
+        rows = [((1,), "train"), ((1,), "full"), ((1, 2), "full"), ((1, 2, 3, 4), "full")]
+        got = plans.ladder_of(lines.where("doc_id % 10 < 5"), lines.where("doc_id % 10 >= 5"), rows, 4, False, split).orderBy("row").collect()
+        assert got[1]["r_oov"] > got[0]["r_oov"] + 0.2 and got[1]["f"] > got[0]["f"]
+
+
 def test_odd_lines(spark):
     docs = spark.createDataFrame([(1, None), (2, ""), (3, "a"), (4, "..."), (5, "𠀀 b")], "doc_id long, text string")
     lines = sentences(docs)
