@@ -546,7 +546,7 @@ shat AS (SELECT doc_id, line_no, row_number() OVER (PARTITION BY doc_id, line_no
 
 
 for _name, _lang, _backward in (("score_mm_de", "de", False), ("score_mm_en", "en", False), ("score_mm_backward", "de", True)):
-    query(_name, matched_sql(_lang, _backward))(
+    query(_name, matched_sql(_lang, _backward) if _lang == LANG else None)(  # minutes in SQL on the larger corpus
         lambda spark, d, lang=_lang, method="backward" if _backward else "forward": plans.matching(spark, d, lang, method).select(*MEASURED)
     )
 query("score_ladder_p")(lambda spark, d: plans.ladder(spark, d, "de"))
