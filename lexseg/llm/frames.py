@@ -45,7 +45,7 @@ def checkpointed(df: DataFrame) -> DataFrame:
     done = df.checkpoint(eager=True)
     context = df.sparkSession.sparkContext
     del df
-    if time.monotonic() - _released[0] > 0.4:
+    if not context.master.startswith("local[") or time.monotonic() - _released[0] > 1:
         release(context)
     return done
 

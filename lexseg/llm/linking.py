@@ -149,12 +149,14 @@ def prefix_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], perc
     pivots = pivots.select("key", F.col("p.cls").alias("b"), F.col("p.n").alias("m"), F.col("p.at").alias("bt"))
     star = lists.join(checkpointed(pivots), "key").where(F.col("cls") != F.col("b")).where(may_link(percent))
     star = checkpointed(star.select(F.least("cls", "b").alias("a"), F.greatest("cls", "b").alias("b")).distinct())
+    del several, rank, pivots
     links = tested(star, fetch(ends(star)), percent)
     if known is not None:
         links = checkpointed(links.union(known))
     pairs = checkpointed(random_pairs(with_components(lists, links), may_link(percent)))
     if some(pairs):
         links = checkpointed(links.union(tested(pairs, fetch(ends(pairs)), percent)))
+    del pairs, star
     cross = checkpointed(open_pairs(with_components(lists, links), may_link(percent)))
     found = checkpointed(links.union(tested(cross, fetch(ends(cross)), percent))) if some(cross) else links
     del lists, links
@@ -175,7 +177,7 @@ def largest_parts(members: DataFrame) -> DataFrame:
     return largest.where("parts > 1").select("key", F.col("top.component").alias("top"))
 
 
-def random_pairs(members: DataFrame, fits: Column, pivots: int = 8, tries: int = 4) -> DataFrame:
+def random_pairs(members: DataFrame, fits: Column, pivots: int = 16, tries: int = 16) -> DataFrame:
     """Pairs (a, b) of each member outside its lists' largest components and random members of up to `tries` of these."""
     largest = checkpointed(largest_parts(members))
     inside = members.join(largest, "key").where("component = top")
@@ -245,6 +247,7 @@ def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], perc
     star = big.join(pivots, "key").where(F.col("cls") != F.col("b")).where(near).groupBy(F.col("cls").alias("a"), "b").agg(F.count("*").alias("n_keys"))
     star = star.groupBy("a").agg(F.max(F.struct("n_keys", "b")).alias("most")).select(F.least("a", "most.b").alias("a"), F.greatest("a", "most.b").alias("b"))
     pairs = checkpointed(pairs.union(star).distinct())
+    del sizes, rank, pivots, star, small, other
     links = tested(pairs, fetch(ends(pairs)), percent)
     first = components(links).select(F.col("node").alias("cls"), "component")
 
@@ -254,7 +257,7 @@ def bucket_links(lists: DataFrame, fetch: Callable[[DataFrame], DataFrame], perc
     if not some(rest):
         return first
     sets = checkpointed(fetch(rest).join(rest, "cls"))
-    del lists, small, big, members
+    del lists, big, members, split, rest, pairs
     release(spark.sparkContext)
     more = prefix_links(checkpointed(rarest_first(spelled(sets), percent)), lambda asked: sets.join(asked, "cls"), percent, links)
     return more.where("component is not null").unionByName(first.join(more.select("cls"), "cls", "left_anti")).distinct()

@@ -192,9 +192,9 @@ def repeated_paragraphs(docs: DataFrame, percent: int = 80, recall: float = 0.99
     with arrow_batches(docs.sparkSession, 1000):
         keys = checkpointed(banded(texts, rows, bands, percent))
         several = checkpointed(keys.groupBy("key").agg(F.min("cls").alias("low"), F.max("cls").alias("high")).where("low <> high").select("key"))
-        lists = checkpointed(keys.join(several, "key").distinct())
+        shared = [checkpointed(keys.join(several, "key").distinct())]
         del keys, several
-        linked = bucket_links(lists, lambda wanted: class_sets(texts, line_sets, set_key, wanted), percent)
+        linked = bucket_links(shared.pop(), lambda wanted: class_sets(texts, line_sets, set_key, wanted), percent)
         found = checkpointed(line_classes(texts))
     place = F.struct("doc_id", "paragraph", "piece")
     found = found.join(linked, "cls", "left").withColumn("cluster_id", F.coalesce("component", "cls"))
