@@ -14,6 +14,13 @@ def segmentations(lines: DataFrame, max_words: int = 6) -> DataFrame:
     return word_ngrams(lines, max_words).groupBy("text", "seg").agg(F.count("*").alias("n"))
 
 
+def at_cap(lines: DataFrame, max_words: int = 6) -> DataFrame:
+    """(size, n_texts, at_cap): texts cut in several ways, by the words of their longest way."""
+    ways = word_ngrams(lines, max_words).groupBy("text", "seg").agg(F.max("n_words").alias("size"))
+    several = ways.groupBy("text").agg(F.max("size").cast("int").alias("size"), F.count("*").alias("ways")).where("ways > 1")
+    return several.groupBy("size").agg(F.count("*").alias("n_texts")).withColumn("at_cap", F.col("size") == max_words)
+
+
 def inner(seg: str):
     """Inner boundaries of a segmentation, as offsets in its text."""
     words = F.split(F.col(seg), " ")

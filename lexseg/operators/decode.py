@@ -7,11 +7,16 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from heapq import nsmallest
 
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .lattice import edges as lattice_edges
+from .lattice import fragments_of
+
 
 def best_path(edges: DataFrame) -> DataFrame:
     """(frag, words), by higher-order functions over a fragment's edges; for fragments of any length.
@@ -29,7 +34,25 @@ def best_path(edges: DataFrame) -> DataFrame:
         return F.concat(state, F.array(F.array_min(F.transform(end["into"], way))))
 
     zero = F.struct(F.lit(0).alias("cost"), F.lit(0).alias("words"), F.lit(0).alias("start")).cast(fields)
-    reached = lists.withColumn("state", F.aggregate("ends", F.array(zero), reach))
+    return traced(lists.withColumn("state", F.aggregate("ends", F.array(zero), reach)))
+
+
+def best_path_sql(edges: DataFrame, max_len: int = 16) -> DataFrame:
+    """(frag, words) of fragments of up to max_len letters, by recursive SQL: a level a letter, a row a fragment and level.
+
+    The session's spark.sql.cteRecursionLevelLimit and RowLimit (100 and a million unless set) bound it: a baseline."""
+    by_end = edges.where(F.length("frag") <= max_len).groupBy("frag", "e").agg(F.collect_list(F.struct("s", "cost")).alias("ins"))
+    sql = """WITH RECURSIVE reach(frag, at, state) AS (
+  SELECT DISTINCT frag, 0, CAST(array(named_struct('cost', 0L, 'words', 0, 'start', 0)) AS array<struct<cost: bigint, words: int, start: int>>) FROM {by_end}
+  UNION ALL
+  SELECT r.frag, r.at + 1, concat(r.state, array(array_min(transform(b.ins, w -> named_struct('cost', r.state[w.s].cost + w.cost, 'words', r.state[w.s].words + 1, 'start', w.s)))))
+  FROM reach r JOIN {by_end} b ON b.frag = r.frag AND b.e = r.at + 1)
+SELECT frag, state FROM reach WHERE at = length(frag)"""
+    return traced(edges.sparkSession.sql(sql, by_end=by_end))
+
+
+def traced(reached: DataFrame) -> DataFrame:
+    """(frag, words), back from the state of every prefix (cost, words, start)."""
 
     def back(done: Column, _: Column) -> Column:
         at = done["at"]
@@ -64,16 +87,61 @@ def cheapest(frag: str, costs: dict[str, int], longest: int, unknown: int) -> li
 
 
 def k_cheapest(frag: str, costs: dict[str, int], longest: int, unknown: int, k: int) -> list[tuple[int, list[str]]]:
-    """The k cheapest paths with their costs; ties: fewer words, then the words themselves."""
-    best: list[list[tuple[int, int, list[str]]]] = [[(0, 0, [])]]
+    """The k cheapest paths with their costs; ties as for the cheapest one, then by the ways before the last word."""
+    best: list[list[tuple[int, int, int, int]]] = [[(0, 0, 0, 0)]]  # cost, words, start of the last word, rank there
     for e in range(1, len(frag) + 1):
         ways = []
         for s in range(max(0, e - longest), e):
             cost = costs.get(frag[s:e], unknown if e - s == 1 else None)
             if cost is not None:
-                ways += [(c + cost, m + 1, [*w, frag[s:e]]) for c, m, w in best[s]]
-        best.append(sorted(ways)[:k])
-    return [(c, w) for c, _, w in best[-1]]
+                ways += [(c + cost, m + 1, s, r) for r, (c, m, _, _) in enumerate(best[s])]
+        best.append(nsmallest(k, ways))
+    found = []
+    for r, way in enumerate(best[-1]):
+        words, e = [], len(frag)
+        while e:
+            _, _, s, r = best[e][r]
+            words.append(frag[s:e])
+            e = s
+        found.append((way[0], words[::-1]))
+    return found
+
+
+def k_best(frags: DataFrame, lexicon: DataFrame, unknown: int, k: int, most_words: int = 5_000_000) -> DataFrame:
+    """(frag, rank, words, cost): the k cheapest paths of distinct fragments, or all if they have fewer.
+
+    A lexicon of more than `most_words` words is refused: it doesn't fit a broadcast."""
+    sent = checked_lexicon(lexicon, most_words)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        costs, longest = sent.value
+        for batch in batches:
+            rows = [(t, r, w, c) for t in batch.column(0).to_pylist() for r, (c, w) in enumerate(k_cheapest(t, costs, longest, unknown, k), 1)]
+            columns = list(zip(*rows)) or [(), (), (), ()]
+            types = [pa.string(), pa.int32(), pa.list_(pa.string()), pa.int64()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types)], names=["frag", "rank", "words", "cost"])
+
+    return frags.select("frag").mapInArrow(run, "frag string, rank int, words array<string>, cost long")
+
+
+def register(spark: SparkSession, lexicon: DataFrame, unknown: int, most_words: int = 5_000_000) -> None:
+    """Functions of the session: segment(text) -> array<string>, and segment_lines(text) -> rows (tok_no, word) in FROM."""
+    sent = checked_lexicon(lexicon, most_words)
+
+    def cut(line: str | None) -> list[str]:
+        costs, longest = sent.value
+        return [w for frag in fragments_of(line or "") for w in cheapest(frag, costs, longest, unknown)]
+
+    @F.pandas_udf("array<string>")
+    def segment(lines: pd.Series) -> pd.Series:
+        return lines.map(cut)
+
+    class SegmentLines:
+        def eval(self, line: str):
+            yield from enumerate(cut(line))
+
+    spark.udf.register("segment", segment)
+    spark.udtf.register("segment_lines", F.udtf(SegmentLines, returnType="tok_no int, word string"))
 
 
 def longest_words(frag: str, words: set[str] | dict, longest: int, backward: bool = False) -> list[str]:
@@ -97,17 +165,22 @@ def sent_lexicon(lexicon: DataFrame, most_words: int = 5_000_000):
     return lexicon.sparkSession.sparkContext.broadcast((costs, max(map(len, costs), default=1)))
 
 
+def checked_lexicon(lexicon: DataFrame, most_words: int):
+    sent = sent_lexicon(lexicon, most_words)
+    if sent is None:
+        raise ValueError(f"a lexicon of more than {most_words} words isn't sent to the workers; segmented_fragments joins it")
+    return sent
+
+
 def segmented_fragments(frags: DataFrame, lexicon: DataFrame, unknown: int, method: str = "cheapest", most_words: int = 5_000_000) -> DataFrame:
     """(frag, words) of distinct fragments of any length. method: cheapest, forward or backward.
 
     A lexicon of more than `most_words` words takes the join path (edges and best_path)."""
     sent = sent_lexicon(lexicon, most_words)
     if sent is None:
-        from .lattice import edges
-
         longest = lexicon.agg(F.max(F.length("word"))).first()[0] or 1
         cost = lexicon.sparkSession.range(1).select(F.lit(unknown).cast("long").alias("cost"))
-        lattice = edges(frags, lexicon, longest, cost, broadcast=False)
+        lattice = lattice_edges(frags, lexicon, longest, cost, broadcast=False)
         return best_path(lattice) if method == "cheapest" else greedy_path(lattice, method == "backward")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

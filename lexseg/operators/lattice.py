@@ -18,6 +18,20 @@ def fragments(unspaced: DataFrame) -> DataFrame:
     return unspaced.select("doc_id", "line_no", F.posexplode(found).alias("frag_no", "frag"))
 
 
+def fragments_of(line: str) -> list[str]:
+    """The fragments of one line, as the pattern cuts them."""
+    out: list[str] = []
+    kind = None
+    for c in line:
+        now = "letter" if c.isalpha() else "digit" if "0" <= c <= "9" else None
+        if now and now == kind:
+            out[-1] += c
+        else:
+            out.append(c)
+        kind = now
+    return out
+
+
 def distinct_fragments(frags: DataFrame) -> DataFrame:
     return frags.select("frag").distinct()
 

@@ -2,14 +2,20 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import sentences, tokens, unspaced
+from ..operators.decode import cheapest
+from ..operators.lattice import fragments_of
 
 
 def late(events: DataFrame, watermark: str | None) -> DataFrame:
-    return events.withWatermark("ts", watermark) if watermark and events.isStreaming else events
+    """Streams get a watermark, on timestamps of the session's zone; batches stay as they are."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", watermark) if watermark and events.isStreaming else events
 
 
 def windowed(events: DataFrame, size: str, slide: str | None = None, watermark: str | None = "2 hours") -> DataFrame:
@@ -25,6 +31,15 @@ def sessions(events: DataFrame, gap: str, watermark: str | None = "2 hours") ->
     return counted.select("user_id", F.col("w.start").alias("start"), "n")
 
 
+def followed(events: DataFrame, first: str, second: str, within: str, watermark: str | None = "2 hours") -> DataFrame:
+    """(user_id, first_id, second_id): a user's events of one type and of another up to `within` later.
+
+    In a stream, rows wait no longer than the watermark and `within`; pairs are given as soon as they meet."""
+    a = late(events, watermark).where(F.col("event_type") == first).select("user_id", F.col("ts").alias("first_ts"), F.col("event_id").alias("first_id"))
+    b = late(events, watermark).where(F.col("event_type") == second).select(F.col("user_id").alias("user"), F.col("ts").alias("second_ts"), F.col("event_id").alias("second_id"))
+    return a.join(b, F.expr(f"user_id = user and second_ts >= first_ts and second_ts <= first_ts + interval {within}")).select("user_id", "first_id", "second_id")
+
+
 def numbered(conversations: DataFrame) -> DataFrame:
     """Turns as documents: the id is conv_id * 1000 + turn."""
     return conversations.select((F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text")
@@ -37,20 +52,11 @@ def word_counts(docs: DataFrame) -> DataFrame:
 
 def segmented(docs: DataFrame, costs, unknown: int) -> DataFrame:
     """(doc_id, line_no, words): step 1 of each line by itself, without shuffle or state. costs: decode.sent_lexicon()."""
-    from collections.abc import Iterator
-    from re import findall
-
-    import pyarrow as pa
-
-    from ..operators.decode import cheapest
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table, longest = costs.value
         for batch in batches:
-            words = [
-                [w for frag in findall(r"[^\W\d_]+|[0-9]+|.", line, flags=16) for w in cheapest(frag, table, longest, unknown)]
-                for line in batch.column(2).to_pylist()
-            ]
+            words = [[w for frag in fragments_of(line) for w in cheapest(frag, table, longest, unknown)] for line in batch.column(2).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(words, pa.list_(pa.string()))], names=["doc_id", "line_no", "words"])
 
     return unspaced(sentences(docs)).mapInArrow(run, "doc_id long, line_no int, words array<string>")

@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 
 from lexseg.functions import sentences, spans, tokens, unspaced
 from lexseg.operators import audit, decode, lattice, lexicon, newwords, repair, scoring
+from lexseg.streaming import followed, segmented, windowed
 
 LATTICE3 = {"研究": 6, "研究生": 2, "生命": 5, "生": 1, "命": 1}
 
@@ -255,3 +256,80 @@ def test_stream_equals_batch(spark, tmp_path):
     query = stream.writeStream.format("memory").queryName("counted").outputMode("complete").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck")).start()
     query.awaitTermination(120)
     assert {tuple(r) for r in spark.table("counted").collect()} == {tuple(r) for r in word_counts(docs).collect()}
+
+
+def test_late_rows_are_dropped(spark, tmp_path):
+    """A row two hours behind the watermark doesn't change a window that has been given out."""
+    from datetime import datetime
+
+    path, out = tmp_path / "in", str(tmp_path / "out")
+    schema = "event_id long, ts timestamp, user_id long, event_type string"
+
+    def arrive(k, rows):
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(str(path))
+        stream = windowed(spark.readStream.schema(schema).parquet(str(path)), "1 hour", watermark="1 hour")
+        run = stream.writeStream.format("parquet").outputMode("append").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck")).start(out)
+        run.awaitTermination(120)
+
+    arrive(1, [(1, datetime(2024, 1, 1, 0, 10), 1, "a"), (2, datetime(2024, 1, 1, 5, 0), 1, "a")])
+    arrive(2, [(3, datetime(2024, 1, 1, 0, 20), 1, "a"), (4, datetime(2024, 1, 1, 5, 30), 1, "a"), (5, datetime(2024, 1, 1, 9, 0), 1, "a")])
+    got = {(r["start"].hour, r["n"]) for r in spark.read.parquet(out).collect()}
+    assert got == {(0, 1), (5, 2)}  # the row of 0:20 came too late, that of 5:30 in time; the window of 9:00 is open
+
+
+def test_streams_equal_batches(spark, tmp_path):
+    from datetime import datetime, timedelta
+
+    lex = spark.createDataFrame([("ab", 10), ("c", 7)], "word string, cost long")
+    docs = spark.createDataFrame([(1, "abc½c\nab 12 ab"), (2, None), (3, "")], "doc_id long, text string")
+    docs.write.parquet(str(tmp_path / "docs"))
+    costs = decode.sent_lexicon(lex)
+    run = segmented(spark.readStream.schema(docs.schema).parquet(str(tmp_path / "docs")), costs, 9).writeStream.format("memory").queryName("cut_lines").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck1")).start()
+    run.awaitTermination(120)
+    batch = decoded_lines(spark, docs, lex)
+    assert {(r["doc_id"], r["line_no"], tuple(r["words"])) for r in spark.table("cut_lines").collect() if r["words"]} == batch
+    start = datetime(2024, 1, 1)
+    events = spark.createDataFrame([(k, start + timedelta(minutes=17 * k), k % 3, "click" if k % 2 else "purchase") for k in range(40)], "event_id long, ts timestamp, user_id long, event_type string")
+    events.write.parquet(str(tmp_path / "events"))
+    stream = followed(spark.readStream.schema(events.schema).parquet(str(tmp_path / "events")), "click", "purchase", "1 hour")
+    run = stream.writeStream.format("memory").queryName("pairs").trigger(availableNow=True).option("checkpointLocation", str(tmp_path / "ck2")).start()
+    run.awaitTermination(120)
+    assert {tuple(r) for r in spark.table("pairs").collect()} == {tuple(r) for r in followed(events, "click", "purchase", "1 hour").collect()} != set()
+
+
+def decoded_lines(spark, docs, lex):
+    """Lines of docs cut fragment by fragment, as the batch decoder does it."""
+    frags = lattice.fragments(unspaced(sentences(docs)))
+    cut = decode.segmented_fragments(lattice.distinct_fragments(frags), lex, 9)
+    out = {}
+    for r in frags.join(cut, "frag").orderBy("doc_id", "line_no", "frag_no").collect():
+        out.setdefault((r["doc_id"], r["line_no"]), []).extend(r["words"])
+    return {(*k, tuple(v)) for k, v in out.items()}
+
+
+@settings(max_examples=50, deadline=None)
+@given(st.text(alphabet="ab1 é½漢-𠀀", max_size=12))
+def test_fragments_of_one_line(line):
+    import regex
+
+    assert lattice.fragments_of(line) == regex.findall(r"\p{L}+|[0-9]+|[^\p{L}0-9]", line)
+
+
+def test_sql_functions(spark):
+    lex = spark.createDataFrame([("ab", 10), ("c", 7)], "word string, cost long")
+    decode.register(spark, lex, 9)
+    assert spark.sql("SELECT segment('abca') AS w").first()["w"] == ["ab", "c", "a"]
+    assert [tuple(r) for r in spark.sql("SELECT tok_no, word FROM segment_lines('ab12') ORDER BY tok_no").collect()] == [(0, "ab"), (1, "1"), (2, "2")]
+    with pytest.raises(ValueError):
+        decode.register(spark, lex, 9, most_words=1)
+
+
+@settings(max_examples=30, deadline=None)
+@given(st.text(alphabet="abc", min_size=1, max_size=7), st.dictionaries(st.text(alphabet="abc", min_size=1, max_size=3), st.integers(1, 4), max_size=6))
+def test_k_best_is_brute_force(text, costs):
+    ways = []
+    for words in cuts(text):
+        if all(w in costs or len(w) == 1 for w in words):
+            starts = [0, *itertools.accumulate(map(len, words))][:-1]
+            ways.append((sum(costs.get(w, 5) for w in words), len(words), starts[::-1], words))
+    assert decode.k_cheapest(text, costs, 3, 5, 4) == [(c, w) for c, _, _, w in sorted(ways)[:4]]
