@@ -2,7 +2,7 @@
 
 Tokens: `tokenizers` run once per distinct blank-separated chunk and worker. The normaliser and the splitter of the
 word-level BPE never look across a blank, so a document's ids are its chunks' ids joined; a chunk's packed ids are
-kept in a bounded cache.
+kept in a bounded cache of two generations: a full one becomes the older one, whose chunks return when they are met.
 
 Packing: every piece is dealt by a hash to one of many shards of about `shard_items` pieces; a shard is packed by the
 sum-of-squares rule, larger pieces first: a piece goes to the open gap (or a new bin) after which the sum over gaps of
@@ -29,7 +29,7 @@ from .caches import kept, only
 from .frames import doc_texts
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-MAX_CACHE, MAX_CHUNK = 700_000, 64  # about 150 MB a worker at most
+MAX_CACHE, MAX_CHUNK = 200_000, 64  # chunks of a generation; about 80 MB a worker at most
 _chunk_ids: dict[str, ChunkIds] = kept("packing", {})
 
 
@@ -41,9 +41,14 @@ class ChunkIds(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self[""] = b""
+        self.older: dict[str, bytes] = {}
 
     def __missing__(self, chunk: str) -> bytes:
+        if not chunk:
+            return b""
+        if (ids := self.older.get(chunk)) is not None:
+            self[chunk] = ids
+            return ids
         if chunk[-1] in ",." and chunk[-2:-1].isalpha():  # a word ends where its letters end
             ids = self[chunk[:-1]] + self[chunk[-1]]
         else:
@@ -52,6 +57,12 @@ class ChunkIds(dict):
             self[chunk] = ids
         return ids
 
+    def bound(self) -> None:
+        """Before the cache outgrows its bound, its chunks become the older generation and the one before goes."""
+        if len(self) > MAX_CACHE:
+            self.older = dict(self)
+            self.clear()
+
 
 def encoder(path: str) -> ChunkIds:
     if path not in _chunk_ids:
@@ -63,8 +74,7 @@ def encoded(text: str, ids: ChunkIds) -> bytes:
     if "\u03a3" not in text and "\u0130" not in text and "<|" not in text and unicodedata.is_normalized("NFC", text):
         text = text.lower()  # what the normaliser does to each character; fewer distinct chunks
     packed = b"".join(map(ids.__getitem__, text.replace("\n", " ").split(" ")))
-    if len(ids) > MAX_CACHE:
-        ids.clear()
+    ids.bound()
     return packed
 
 

@@ -57,6 +57,16 @@ def test_packing(spark):
     assert packing.pack_documents(empty(spark), TOKENIZER).count() == 0
 
 
+def test_packing_with_full_cache(monkeypatch):
+    from tokenizers import Tokenizer
+
+    monkeypatch.setattr(packing, "MAX_CACHE", 3)
+    tokenizer, cache = Tokenizer.from_file(TOKENIZER), packing.ChunkIds(TOKENIZER)
+    for text in ("one two three four five", "a  b\n\nc, ", "", "one  six two  seven. eight  nine", "one  ten"):
+        assert packing.encoded(text, cache) == np.array(tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
+        assert len(cache) <= 3 + len(text.split()) * 2
+
+
 def test_sum_of_squares_by_hand():
     rng = np.random.default_rng(1)
     sizes = rng.integers(1, 21, 200)
