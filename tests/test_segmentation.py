@@ -1,6 +1,7 @@
 """The steps on small hand-made fixtures, and properties against brute force."""
 
 import itertools
+import random
 from fractions import Fraction
 
 import pytest
@@ -10,7 +11,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from lexseg.functions import sentences, spans, tokens, unspaced
-from lexseg.operators import audit, decode, lattice, lexicon, newwords, repair, scoring
+from lexseg.operators import audit, contested, decode, lattice, lexicon, newwords, repair, scoring
 from lexseg.streaming import followed, segmented, windowed
 
 LATTICE3 = {"研究": 6, "研究生": 2, "生命": 5, "生": 1, "命": 1}
@@ -176,6 +177,25 @@ def test_audit(spark):
     assert [(r["c_start"], r["c_end"], r["n_gold"], r["n_sys"]) for r in stretch] == [(0, 3, 2, 2)]
 
 
+def test_contested_texts_are_all_that_audits_need(spark):
+    rng = random.Random(5)
+    words = ["a", "b", "ab", "ba", "aba", "é", "éa", "aé", "1", "12", "2", ".", "’", "ab" * 40_000, "b" + "ab" * 39_999 + "a"]
+    weights = [9] * 13 + [0.05] * 2
+    docs = [(k, "\n".join(" ".join(rng.choices(words, weights, k=rng.randrange(12))) for _ in range(3))) for k in range(60)] + [(60, None), (61, "")]
+    docs += [(62, "unlike others"), (63, "these are cut in one way")]
+    lines = sentences(spark.createDataFrame(docs, "doc_id long, text string")).cache()
+    train, test = lines.where("doc_id % 3 > 0"), lines.where("doc_id % 3 = 0")
+    whole, few = [audit.segmentations(p) for p in (train, test)], contested.contested(train, test)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    for f in (audit.cross, audit.cross_constant):
+        assert rows(f(*few)) == rows(f(*whole)) != []
+    assert rows(audit.inconsistent(*contested.contested(train))) == rows(audit.inconsistent(whole[0])) != []
+    kept = {r["text"] for p in few for r in p.select("text").collect()}
+    assert not kept & {"unlike", "unlikeothers", "thesearecut", ".", "’"}
+    nothing = lines.where("1 = 0")
+    assert [p.count() for p in contested.contested(nothing, nothing)] == [0, 0]
+
+
 def test_recognisers(spark):
     def words(f, *rows, **options):
         return sorted(r["word"] for r in f(spark.createDataFrame([(x,) for x in rows], "text string"), **options).collect())
