@@ -1,6 +1,7 @@
 """The steps on small hand-made fixtures, and properties against brute force."""
 
 import itertools
+import pickle
 import random
 from fractions import Fraction
 
@@ -70,6 +71,23 @@ def test_cheapest_path_is_brute_force(text, counts):
         assert sum(costs.get(w, unknown) for w in way) >= best[0][0]
 
 
+def test_cheapest_path_tries_only_lengths_that_words_have():
+    costs = decode.Costs({"ab": 3, "abcd": 5, "abcdefgh": 6, "z" * 500: 1, "b": 2})
+    assert costs.lengths == {"abcd": (1, 2, 4, 8), "zzzz": (1, 500)}
+    tried = []
+
+    class Watched(decode.Costs):
+        def get(self, word, default=None):
+            tried.append(word)
+            return super().get(word, default)
+
+    watched, text = Watched(costs), "abcdefghab" * 20
+    assert decode.cheapest(text, watched, 500, 9) == ["abcdefgh", "ab"] * 20
+    assert len(tried) < 4 * len(text)
+    again = pickle.loads(pickle.dumps(costs))
+    assert again == costs and again.lengths == costs.lengths
+
+
 def test_join_path_decodes_long_fragments(spark):
     counts = {"a": 5, "ab": 3, "b": 2, "bab": 1, "c": 4}
     costs = costs_of(counts, 20)
