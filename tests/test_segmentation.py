@@ -119,6 +119,21 @@ def test_native_and_arrow_decoders_agree(spark):
     assert greedy == {r["frag"]: r["words"] for r in decode.segmented_fragments(frags, lex, unknown, "backward").collect()}
 
 
+def test_recursive_decoder_beyond_the_row_limit(spark):
+    key = "spark.sql.cteRecursionRowLimit"
+    before = spark.conf.get(key)
+    lex = spark.createDataFrame([("ab", 1, 5), ("b", 1, 9), ("abc", 1, 30)], "word string, n long, cost long")
+    frags = spark.createDataFrame([("ab" * k + "c",) for k in range(8)], "frag string")
+    edges = lattice.edges(frags, lex, 3, spark.createDataFrame([(20,)], "cost long"))
+    want = {r["frag"]: r["words"] for r in decode.best_path(edges).collect()}
+    try:
+        spark.conf.set(key, "10")
+        assert {r["frag"]: r["words"] for r in decode.best_path_sql(edges).collect()} == want and len(want) == 8
+        assert spark.conf.get(key) == "10"
+    finally:
+        spark.conf.set(key, before)
+
+
 def toks(spark, *lines):
     rows = [(1, i, k, w) for i, line in enumerate(lines) for k, w in enumerate(line.split())]
     return spark.createDataFrame(rows, "doc_id long, line_no int, tok_no int, word string")
