@@ -1,4 +1,7 @@
-"""Connected components by alternating large-star and small-star joins."""
+"""Connected components by alternating large-star and small-star joins.
+
+Up to `FEW` links (1.6 MB, whatever the input) are joined on the driver instead: the star rounds of so few cost far more in
+the files and tasks of their exchanges than in their rows. The result is the same."""
 
 from __future__ import annotations
 
@@ -8,6 +11,8 @@ from pyspark.sql import functions as F
 
 from .frames import checkpointed
 
+FEW = 100_000
+
 
 class Forest:
     """Links seen so far by one task, as (node, smallest node known to be linked with it)."""
@@ -39,9 +44,20 @@ def checksum(edges: DataFrame) -> tuple:
     return tuple(edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
 
 
+def joined(edges: pa.Table) -> pa.Table:
+    """(node, component) of links (a, b)."""
+    found = Forest()
+    for a, b in zip(edges["a"].to_pylist(), edges["b"].to_pylist()):
+        found.link(a, b)
+    nodes = list(found.parent)
+    return pa.table({"node": pa.array(nodes, pa.int64()), "component": pa.array(map(found.root, nodes), pa.int64())})
+
+
 def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
-    """edges (a, b) of longs -> (node, component), for every node with an edge; component is its smallest node."""
+    """edges (a, b) of longs, which are read twice -> (node, component), for every node with an edge; component is its smallest node."""
     now = edges.select(F.col("a").cast("long").alias("a"), F.col("b").cast("long").alias("b")).where("a <> b")
+    if now.count() <= FEW:
+        return F.broadcast(edges.sparkSession.createDataFrame(joined(now.toArrow())))
     now = checkpointed(now.distinct())
     known = checksum(now)
     for _ in range(max_rounds):

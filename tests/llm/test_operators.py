@@ -163,6 +163,21 @@ def test_ngram_join(spark):
     assert sorted(r["doc_id"] or 0 for r in kept.collect()) == [0, 1, 4, 5, 6, 7, 9, 10, 11, 12, 12]
 
 
+def test_components_of_few_links_need_no_exchange(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    edges = spark.createDataFrame(rng.integers(-40, 40, (30, 2)).tolist() + [[5, 5], [None, 1]], "a long, b long")
+    few = graph.components(edges)
+    assert "Exchange" not in few._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(graph, "FEW", 0)
+    assert sorted(few.collect()) == sorted(graph.components(edges).collect())
+
+
+@pytest.mark.parametrize("few", [0, 1000])
+def test_components_both_ways(spark, monkeypatch, few):
+    monkeypatch.setattr(graph, "FEW", few)
+    test_components(spark)
+
+
 def test_components(spark):
     edges = [(k, k + 1) for k in range(1, 40)] + [(100, k) for k in range(101, 130)] + [(7, 7), (200, 90)]
     got = {r["node"]: r["component"] for r in graph.components(spark.createDataFrame(edges, "a long, b long")).collect()}
