@@ -2,7 +2,9 @@
 
 Tokens: `tokenizers` run once per distinct blank-separated chunk and worker. The normaliser and the splitter of the
 word-level BPE never look across a blank, so a document's ids are its chunks' ids joined; a chunk's packed ids are
-kept in a bounded cache of two generations: a full one becomes the older one, whose chunks return when they are met.
+kept in a bounded cache of two generations: a full one becomes the older one, whose chunks return when they are met. A
+new chunk of lower-case letters, with or without marks behind them, is given to the BPE alone, as neither normaliser nor
+splitter change it; any other one goes through the whole tokeniser.
 
 Packing: every piece is dealt by a hash to one of many shards of about `shard_items` pieces; a shard is packed by the
 sum-of-squares rule, larger pieces first: a piece goes to the open gap (or a new bin) after which the sum over gaps of
@@ -17,6 +19,7 @@ from __future__ import annotations
 
 import unicodedata
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,9 +33,19 @@ from .frames import doc_texts
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 MAX_CACHE, MAX_CHUNK = 200_000, 64  # chunks of a generation; about 80 MB a worker at most
+#: Marks that are one token of the splitter, whatever stands before; not those of 's and the like or of special tokens.
+MARKS = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
+#: Byte -> the character that stands for it in the vocabulary.
+BYTES = {b: chr(b) for b in (*range(33, 127), *range(161, 173), *range(174, 256))}
+BYTES |= {b: chr(256 + k) for k, b in enumerate(b for b in range(256) if b not in BYTES)}
 _chunk_ids: dict[str, ChunkIds] = kept("packing", {})
 
 
+def plain(chunk: str) -> bool:
+    """Whether a chunk is one word that the normaliser leaves as it is; only scripts whose letters are long settled."""
+    return chunk.isalpha() and (chunk.isascii() or max(chunk) < "\u0250") and chunk.lower() == chunk
+
+
 class ChunkIds(dict):
     """chunk -> its ids as little-endian unsigned 32-bit bytes."""
 
@@ -41,6 +54,7 @@ class ChunkIds(dict):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.older: dict[str, bytes] = {}
 
     def __missing__(self, chunk: str) -> bytes:
@@ -49,8 +63,12 @@ class ChunkIds(dict):
         if (ids := self.older.get(chunk)) is not None:
             self[chunk] = ids
             return ids
-        if chunk[-1] in ",." and chunk[-2:-1].isalpha():  # a word ends where its letters end
-            ids = self[chunk[:-1]] + self[chunk[-1]]
+        letters = chunk.rstrip(MARKS)
+        if letters != chunk and letters.isalpha():  # a word ends where its letters end
+            ids = self[letters] + self[chunk[len(letters) :]]
+        elif plain(chunk):
+            text = chunk if chunk.isascii() else chunk.encode().decode("latin-1").translate(BYTES)
+            ids = array("I", [token.id for token in self.model.tokenize(text)]).tobytes()
         else:
             ids = np.array(self.tokenizer.encode(chunk, add_special_tokens=False).ids, dtype="<u4").tobytes()
         if len(chunk) <= MAX_CHUNK:
@@ -145,7 +163,8 @@ def pack_documents(
     texts = doc_texts(docs)
     size = texts.agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).alias("b")).first()
     shards = max(1, -(-(size["n"] + (size["b"] or 0) // (4 * capacity)) // shard_items))
-    pieces = piece_rows(docs, tokenizer_path, capacity, end_id, keep_ids).withColumn(
+    pieces = piece_rows(docs, tokenizer_path, capacity, end_id, keep_ids)
+    pieces = pieces.withColumn(
         "shard", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(shards))
     )
     fields = ["doc_id", "piece", "start", "length", "ids_crc32", "sequence_id", "offset"] + ["ids"] * keep_ids

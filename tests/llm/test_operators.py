@@ -67,6 +67,26 @@ def test_packing_with_full_cache(monkeypatch):
         assert len(cache) <= 3 + len(text.split()) * 2
 
 
+def test_packing_of_new_words_without_the_whole_tokeniser():
+    from tokenizers import Tokenizer
+
+    tokenizer, cache, met = Tokenizer.from_file(TOKENIZER), packing.ChunkIds(TOKENIZER), []
+
+    class Noted:
+        def encode(self, text, **options):
+            met.append(text)
+            return tokenizer.encode(text, **options)
+
+    cache.tokenizer = Noted()
+    odd = "Äöü ŉa ſt ǆ ßß ªº ñandú*** élan?! naïve-ish can't. don'ts, 'll x'll a<|endoftext|>. a<|b ok|> 1st 2.5 αβγ. слово! e\u0301a. ａｂ ʰa ɐb İI ... $%& ΑΣ"
+    for text in (odd, odd.upper(), odd.title(), odd.replace(" ", ""), odd.lower()):
+        assert packing.encoded(text, cache) == np.array(tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
+    met.clear()
+    text = "zorbing quexly, flúmpe*** wöbbel. splörk"
+    assert packing.encoded(text, cache) == np.array(tokenizer.encode(text, add_special_tokens=False).ids, dtype="<u4").tobytes()
+    assert not [chunk for chunk in met if chunk.isalpha()]
+
+
 def test_sum_of_squares_by_hand():
     rng = np.random.default_rng(1)
     sizes = rng.integers(1, 21, 200)
