@@ -29,10 +29,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .caches import kept, only
-from .frames import doc_texts
+from .frames import arrow_batches, checkpointed, doc_texts
 
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
-MAX_CACHE, MAX_CHUNK = 200_000, 64  # chunks of a generation; about 80 MB a worker at most
+MAX_CACHE, MAX_CHUNK = 50_000, 64  # chunks of a generation; about 20 MB a worker at most
 #: Marks that are one token of the splitter, whatever stands before; not those of 's and the like or of special tokens.
 MARKS = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"
 #: Byte -> the character that stands for it in the vocabulary.
@@ -164,6 +164,9 @@ def pack_documents(
     size = texts.agg(F.count("*").alias("n"), F.sum(F.octet_length("text")).alias("b")).first()
     shards = max(1, -(-(size["n"] + (size["b"] or 0) // (4 * capacity)) // shard_items))
     pieces = piece_rows(docs, tokenizer_path, capacity, end_id, keep_ids)
+    if not keep_ids:  # rows without ids are few bytes a text; texts are read in small batches, as they are held twice
+        with arrow_batches(docs.sparkSession, 500):
+            pieces = checkpointed(pieces)
     pieces = pieces.withColumn(
         "shard", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(shards))
     )

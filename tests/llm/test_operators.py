@@ -3,6 +3,7 @@
 import collections
 import hashlib
 import re
+import sys
 import zlib
 
 import numpy as np
@@ -87,6 +88,14 @@ def test_packing_of_new_words_without_the_whole_tokeniser():
     assert not [chunk for chunk in met if chunk.isalpha()]
 
 
+def test_packing_cache_stays_small():
+    cache = packing.ChunkIds(TOKENIZER)
+    for k in range(0, 450_000, 1000):
+        packing.encoded(" ".join("".join(chr(97 + n // 26**p % 26) for p in range(5)) for n in range(k, k + 1000)), cache)
+    held = sum(sys.getsizeof(x) + sum(map(sys.getsizeof, [*x, *x.values()])) for x in (cache, cache.older))
+    assert held < 30_000_000
+
+
 def test_sum_of_squares_by_hand():
     rng = np.random.default_rng(1)
     sizes = rng.integers(1, 21, 200)
