@@ -134,6 +134,21 @@ def test_recursive_decoder_beyond_the_row_limit(spark):
         spark.conf.set(key, before)
 
 
+def test_recursive_decoder_takes_any_length(spark):
+    key = "spark.sql.cteRecursionLevelLimit"
+    before = spark.conf.get(key)
+    lex = spark.createDataFrame([("ab", 1, 5), ("b", 1, 9), ("bca", 1, 12), ("abc", 1, 30)], "word string, n long, cost long")
+    frags = spark.createDataFrame([("abc" * 400)[:k] for k in (1, 16, 17, 63, 64, 65, 128, 129, 1200)], "string").toDF("frag")
+    edges = lattice.edges(frags, lex, 3, spark.createDataFrame([(20,)], "cost long"))
+    want = {r["frag"]: r["words"] for r in decode.best_path(edges).collect()}
+    try:
+        spark.conf.set(key, "3")
+        assert {r["frag"]: r["words"] for r in decode.best_path_sql(edges).collect()} == want and len(want) == 9
+        assert spark.conf.get(key) == "3"
+    finally:
+        spark.conf.set(key, before)
+
+
 def toks(spark, *lines):
     rows = [(1, i, k, w) for i, line in enumerate(lines) for k, w in enumerate(line.split())]
     return spark.createDataFrame(rows, "doc_id long, line_no int, tok_no int, word string")
