@@ -12,7 +12,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from lexseg.functions import sentences, spans, tokens, unspaced
-from lexseg.operators import audit, contested, decode, lattice, lexicon, newwords, repair, scoring
+from lexseg.operators import audit, contested, decode, lattice, lexicon, newwords, phrases, repair, scoring
 from lexseg.streaming import followed, segmented, windowed
 
 LATTICE3 = {"研究": 6, "研究生": 2, "生命": 5, "生": 1, "命": 1}
@@ -204,6 +204,34 @@ def test_consistency(spark):
     assert locked[1] == "zz a b"  # the majority decides: 12 times two words, 10 times one
 
 
+def test_restoring_looks_all_runs_up_at_once(spark):
+    rng = random.Random(7)
+    docs = [(k, "\n".join(" ".join(rng.choices(["a", "b", "ab", "ba", "aba", "é", "𠀀", "."], k=rng.randrange(9))) for _ in range(4))) for k in range(40)]
+    lines = sentences(spark.createDataFrame(docs, "doc_id long, text string"))
+    train, test = lines.where("doc_id % 2 = 0"), lines.where("doc_id % 2 = 1").select("doc_id", "line_no", "words")
+    for order in (1, 3, 4):
+        best = lexicon.phrase_best(lexicon.phrase_table(train, order))
+        table = {r["text"]: r["seg"].split(" ") for r in best.collect()}
+        ways = phrases.phrase_ways(train, order)
+        assert sorted(r["seg"] for r in ways.collect()) == sorted(" ".join(seg) for seg in table.values())
+        got = {(r["doc_id"], r["line_no"]): r["words"] for r in phrases.restored(test, ways, order).collect()}
+        given_ = {(r["doc_id"], r["line_no"]): r["words"] for r in test.collect()}
+        assert got == {k: consistent(w, table, order, True) for k, w in given_.items()}
+        assert (got == given_) == (order == 1)
+
+
+def test_steps_of_lines_are_those_of_tokens(spark):
+    stats = spark.createDataFrame([("a", 0.9), ("b", 0.95), ("c", 0.85), ("s", 0.1), (".", 1.0)], "ch string, p_inword double")
+    suffixes = spark.createDataFrame([("s",), ("t",)], "ch string")
+    given_ = toks(spark, "xx a b c d yy", "a b . . s", "s ab s t", "12 s a t t", "b a a")
+    lines = repair.lines_of(given_)
+    letters, none = repair.inword_letters(stats, [0.85, 1.0])
+    assert letters == {"a", "b"} and not none
+    rows = lambda df: {r["line_no"]: r["words"] for r in df.collect()}
+    assert rows(repair.repaired_lines(lines, letters, None)) == rows(repair.lines_of(repair.merge_singles(given_, stats)))
+    assert rows(repair.repaired_lines(lines, None, {"s", "t"})) == rows(repair.lines_of(repair.attach_suffixes(given_, suffixes)))
+
+
 def test_scores(spark):
     gold, system = spans(toks(spark, "ab c d", "e")), spans(toks(spark, "ab cd", "e"))
     words = spark.createDataFrame([("ab",), ("c",)], "word string")
