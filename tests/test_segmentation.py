@@ -232,6 +232,19 @@ def test_steps_of_lines_are_those_of_tokens(spark):
     assert rows(repair.repaired_lines(lines, None, {"s", "t"})) == rows(repair.lines_of(repair.attach_suffixes(given_, suffixes)))
 
 
+def test_scores_of_lines_are_those_of_spans(spark):
+    gold, base = toks(spark, "ab c d", "e", "abc d"), toks(spark, "a b c d", "e", "a b c d")
+    words = spark.createDataFrame([("ab",), ("c",)], "word string")
+    lines = repair.lines_of(gold)
+    settings = {0: {"a", "b"}, 1: {"a", "b", "c"}, 2: set()}
+    got = {r["setting"]: r[1:] for r in scoring.score_lines(lines, {0: repair.lines_of(base)}, words, settings).collect()}
+    for k, letters in settings.items():
+        stats = spark.createDataFrame([(c, 1.0) for c in letters], "ch string, p_inword double")
+        assert got[k] == tuple(scoring.score(spans(gold), spans(repair.merge_singles(base, stats)), words).first())
+    both = scoring.score_lines(lines, {1: lines, 2: lines.where("line_no = 1"), 3: lines.where("line_no > 9")}, words).collect()
+    assert [(r["setting"], r["n_gold"], r["n_sys"], r["n_hit"], r["n_oov"], r["hit_oov"]) for r in both] == [(1, 6, 6, 6, 4, 4), (2, 6, 1, 1, 4, 1), (3, 6, 0, 0, 4, 0)]
+
+
 def test_scores(spark):
     gold, system = spans(toks(spark, "ab c d", "e")), spans(toks(spark, "ab cd", "e"))
     words = spark.createDataFrame([("ab",), ("c",)], "word string")
